@@ -2,12 +2,16 @@
 
 from __future__ import annotations
 
-from . import chat, decontamination, mixing, token_counts
+from . import chat, decontamination, language, mixing, near_dedup, quality, token_counts, toxicity
 
 QUERIES = {
     "op1_mixing": mixing.query,
+    "op2_toxicity": toxicity.query,
+    "op3_quality": quality.query,
     "op4_decontamination": decontamination.query,
     "op5_token_counts": token_counts.query,
     "op6_chat": chat.query,
+    "op7_language": language.query,
+    "op9_near_dedup": near_dedup.query,
 }
-ORACLES = {"op1_mixing": mixing.SQL, "op4_decontamination": decontamination.SQL, "op6_chat": chat.SQL}
+ORACLES = {"op1_mixing": mixing.SQL, "op4_decontamination": decontamination.SQL, "op6_chat": chat.SQL, "op9_near_dedup": near_dedup.SQL}
