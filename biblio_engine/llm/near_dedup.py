@@ -226,9 +226,9 @@ e AS (
   JOIN n na ON na.doc_id = a.doc_id JOIN n nb ON nb.doc_id = b.doc_id
   GROUP BY a.doc_id, b.doc_id, na.n, nb.n HAVING 100 * count(*) >= 80 * (na.n + nb.n - count(*))
 ), r AS (
-  SELECT doc_id AS node, doc_id AS at FROM documents
-  UNION SELECT r.node, e.b FROM r JOIN e ON r.at = e.a
+  SELECT doc_id AS node, doc_id AS seen FROM documents
+  UNION SELECT r.node, e.b FROM r JOIN e ON r.seen = e.a
 )
 SELECT d.doc_id, coalesce(n.n, 0)::BIGINT AS n_shingles, c.component_id, d.doc_id = c.component_id AS kept
-FROM documents d LEFT JOIN n USING (doc_id) JOIN (SELECT node, min(at) AS component_id FROM r GROUP BY node) c ON c.node = d.doc_id
+FROM documents d LEFT JOIN n USING (doc_id) JOIN (SELECT node, min(seen) AS component_id FROM r GROUP BY node) c ON c.node = d.doc_id
 """
