@@ -140,6 +140,8 @@ class ConvNet:
             gw = np.zeros_like(p[f"w{w}"])
             for f in range(self.filters):
                 live = np.flatnonzero(d[:, f])
+                if not len(live):
+                    continue
                 for k in range(w):
                     at_k = best[i][live, f] + k
                     gw[k, :, f] = e[at_k].T @ d[live, f]
@@ -147,9 +149,9 @@ class ConvNet:
                     rows.append(own.ravel())
                     parts.append(np.repeat(d[live, f], own.shape[1])[:, None] * p[f"w{w}"][k, :, f])
             g[f"w{w}"] = gw
-        touched, inverse = np.unique(np.concatenate(rows), return_inverse=True)
+        touched, inverse = np.unique(np.concatenate(rows or [np.zeros(1, np.int64)]), return_inverse=True)
         ge = np.zeros((len(touched), self.embed), np.float32)
-        np.add.at(ge, inverse, np.concatenate(parts))
+        np.add.at(ge, inverse, np.concatenate(parts or [np.zeros((1, self.embed), np.float32)]))
         return g | {"emb": ge, "rows": touched}
 
     def tables(self) -> dict[tuple[int, int], np.ndarray]:
