@@ -17,7 +17,7 @@ import pyarrow as pa
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
-from .common import load, running_before
+from .common import cut, load, running_before
 
 TOKENIZER = "/opt/tokenizers/byte_bpe_50k.tiktoken"
 #: How the byte-level vocabulary cuts text before merging (a fixed format of that public tokenizer).
@@ -59,7 +59,8 @@ def histogram(lengths: DataFrame) -> DataFrame:
     quantile: share of documents no longer than this.
     """
     flat = lengths.groupBy("n_tokens").agg(F.count("*").alias("n_docs")).withColumn("tokens", F.col("n_tokens") * F.col("n_docs"))
-    flat = flat.withColumn("bucket", F.floor(F.col("n_tokens") / LENGTHS_A_BUCKET))
+    # Written once, so that texts are encoded once for the prefix sums and the totals.
+    flat = cut(flat.withColumn("bucket", F.floor(F.col("n_tokens") / LENGTHS_A_BUCKET)))
     out = running_before(flat, [], "bucket", ["n_tokens"], {"n_docs": "_docs", "tokens": "_tokens"})
     every = flat.agg(F.sum("n_docs").alias("all_docs"), F.sum("tokens").alias("all_tokens"))
     out = out.join(F.broadcast(every)).withColumn("docs_up_to", F.col("_docs") + F.col("n_docs")).withColumn("tokens_up_to", F.col("_tokens") + F.col("tokens"))
