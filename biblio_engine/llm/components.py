@@ -7,12 +7,27 @@ one task's list: its minimum is a partial aggregate, joined back to its edges.
 
 from __future__ import annotations
 
+import numpy as np
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from .common import Table
 
 
+def rooted(n: int, a: np.ndarray, b: np.ndarray) -> np.ndarray:
+    """The least connected position of each position, by repeated minima."""
+    root = np.arange(n)
+    while len(a):
+        low = np.minimum(root[a], root[b])
+        before = root.copy()
+        np.minimum.at(root, a, low)
+        np.minimum.at(root, b, low)
+        root = root[root]
+        if (root == before).all():
+            break
+    return root
+
+
 def _star(edges: DataFrame, large: bool) -> Table:
     """Both stars: point a node's neighbours (the larger ones, or all smaller ones and itself) at the least of them.
 

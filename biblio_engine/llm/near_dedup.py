@@ -8,8 +8,9 @@
    by signature, then exactly on full sets made anew from the texts.
 4. Components of the links by large-star and small-star rounds.
 5. Buckets that still hold several components are the rest: there, all pairs of
-   different components are compared, in square tiles of bounded size, so that
-   no link is lost and none but a few pairs leave a tile.  Then components again.
+   different components are compared, in square tiles of bounded size that hold
+   the texts, so that no link is lost and only a spanning set of links leaves a
+   tile.  Then components again.
 
 With 20 bands of 3 rows a pair of similarity 0.8 meets in no band with chance
 (1 - 0.8^3)^20, below one in a million.
@@ -30,7 +31,7 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from .common import Table, load
-from .components import components
+from .components import components, rooted
 from .textnp import distinct, mixed, pieces, shingles, small_batches, table, words
 
 BANDS, ROWS = 20, 3
@@ -85,9 +86,9 @@ def sketches(docs: DataFrame, width: int) -> DataFrame:
 
 
 def buckets(reps: DataFrame) -> DataFrame:
-    """One row a representative and band: key (64-bit hash of band number and minima), rep."""
+    """One row a representative and band: rep, band, key (64-bit hash of band number and minima)."""
     keys = F.array(*[F.xxhash64(F.lit(i), *[F.get("minima", F.lit(i * ROWS + j)) for j in range(ROWS)]) for i in range(BANDS)])
-    return reps.select("rep", F.explode(keys).alias("key"))
+    return reps.select("rep", F.posexplode(keys).alias("band", "key"))
 
 
 def alike(pairs: DataFrame, reps: DataFrame) -> DataFrame:
@@ -139,32 +140,74 @@ def tiles(rows: DataFrame, sizes: DataFrame, key: str, tile: int) -> DataFrame:
     return cut.withColumn("ci", F.least("c", "j")).withColumn("cj", F.greatest("c", "j")).drop("j", "g")
 
 
-def leftover(links: DataFrame, comp: DataFrame, reps: DataFrame, shared: DataFrame) -> DataFrame:
-    """Pairs of different components that share a bucket and whose signatures agree."""
+def common(h: np.ndarray, at: np.ndarray, some: np.ndarray) -> np.ndarray:
+    """Intersection sizes of all pairs of the chosen sets, by products of slices of their 0/1 matrix."""
+    n = len(some)
+    of = np.repeat(np.arange(n), (at[1:] - at[:-1])[some])
+    mine = np.concatenate([h[at[i] : at[i + 1]] for i in some])
+    _, place, times = np.unique(mine, return_inverse=True, return_counts=True)
+    keep = times[place] > 1
+    of, place = of[keep], (np.cumsum(times > 1) - 1)[place[keep]]
+    out = np.zeros((n, n), np.float32)
+    order = np.argsort(place, kind="stable")
+    of, place = of[order], place[order]
+    for first in range(0, int(place[-1]) + 1 if len(place) else 0, 4096):
+        i, j = np.searchsorted(place, [first, first + 4096])
+        part = np.zeros((n, 4096), np.float32)
+        part[of[i:j], place[i:j] - first] = 1
+        out += part @ part.T
+    return out.round().astype(np.int64)
+
+
+def leftover(comp: DataFrame, docs: DataFrame, reps: DataFrame, shared: DataFrame, width: int) -> DataFrame:
+    """Links (a, b) between different components inside buckets that hold several: a spanning set for each tile.
+
+    A tile has the texts of its members and confirms on full sets itself, so that
+    pairs never leave it.  A pair is looked at in the first band that it shares only.
+    """
+    small_batches(docs.sparkSession)
     placed = shared.join(comp.withColumnRenamed("node", "rep"), "rep", "left").withColumn("component", F.coalesce("component", "rep"))
-    open_ = placed.groupBy("key").agg(F.min("component").alias("lo"), F.max("component").alias("hi"), F.count("*").alias("size")).filter("lo <> hi")
+    placed = Table(placed)
+    open_ = placed.df.groupBy("key").agg(F.min("component").alias("lo"), F.max("component").alias("hi"), F.count("*").alias("size")).filter("lo <> hi")
     sizes = Table(open_)
-    rows = placed.join(sizes.df.select("key"), "key", "left_semi").join(reps.select("rep", "minima"), "rep")
-    laid = tiles(rows, sizes.df, "key", TILE)
+    rows = Table(placed.df.join(sizes.df.select("key"), "key", "left_semi"))
+    wanted = Table(reps.join(rows.df.select("rep").distinct(), "rep", "left_semi").select("rep", "text_key", "minima"))
+    slim = docs.select(F.col("doc_id").alias("rep"), F.xxhash64("text").alias("text_key"), "text")
+    texts = Table(slim.join(wanted.df, ["rep", "text_key"]).dropDuplicates(["rep"]).select("rep", "minima", "text"))
+    laid = tiles(rows.df, sizes.df, "key", TILE).join(texts.df, "rep")
 
     def run(key, t):  # without type hints, or Spark tries to read the form from their text
         ci, cj = key[1].as_py(), key[2].as_py()
-        rep, comp, c = (t[x].to_numpy() for x in ("rep", "component", "c"))
-        sig = np.array(t["minima"].to_pylist(), np.int32).reshape(len(rep), -1)
+        rep, comp, c, band = (t[x].to_numpy() for x in ("rep", "component", "c", "band"))
+        n = len(rep)
+        sig = np.array(t["minima"].to_pylist(), np.int32).reshape(n, BANDS, ROWS)
         left, right = np.flatnonzero(c == ci), np.flatnonzero(c == cj)
-        a, b = [], []
+        hit = np.zeros((n, n), bool)
         for i in left:
             other = right[comp[right] != comp[i]]
-            if ci == cj:
-                other = other[other > i]
-            near = other[(sig[other] == sig[i]).mean(1) >= SIGNATURE] if len(other) else other
-            a.append(np.full(len(near), rep[i]))
-            b.append(rep[near])
-        x, y = (np.concatenate(z or [np.zeros(0, np.int64)]).astype(np.int64) for z in (a, b))
-        return pa.table({"a": np.maximum(x, y), "b": np.minimum(x, y)})
+            other = other[other > i] if ci == cj else other
+            same = sig[other] == sig[i]
+            first = same.all(2).argmax(1) == band[i]
+            hit[i, other[first & (same.mean((1, 2)) >= SIGNATURE)]] = True
+        some = np.flatnonzero(hit.any(0) | hit.any(1))
+        if not len(some):
+            return pa.table({"a": pa.array([], pa.int64()), "b": pa.array([], pa.int64())})
+        hs, sizes = [], []
+        for _, _, data, offsets in pieces(t["text"].combine_chunks()):
+            h, at = sets_of(data, offsets, width)
+            hs.append(h)
+            sizes.append(np.diff(at))
+        h, size = np.concatenate(hs), np.concatenate(sizes)
+        both = common(h, np.concatenate([[0], np.cumsum(size)]), some)
+        s = size[some]
+        linked = hit[np.ix_(some, some)] & (100 * both >= PERCENT * (s[:, None] + s[None, :] - both))
+        root = rooted(len(some), *np.nonzero(linked))
+        moved = np.flatnonzero(root != np.arange(len(some)))
+        return pa.table({"a": rep[some[moved]].astype(np.int64), "b": rep[some[root[moved]]].astype(np.int64)})
 
     out = Table(laid.groupBy("key", "ci", "cj").applyInArrow(run, "a long, b long").distinct())
-    sizes.drop()
+    for x in (placed, sizes, rows, wanted, texts):
+        x.drop()
     return out.df
 
 
@@ -179,11 +222,9 @@ def near_duplicates(docs: DataFrame, width: int = 5) -> DataFrame:
     pairs = Table(alike(shared.df.filter("rep <> center").select(F.col("rep").alias("a"), F.col("center").alias("b")).distinct(), reps))
     links = confirmed(pairs.df, docs, reps, width)
     comp = Table(components(links))
-    rest = leftover(links, comp.df, reps, shared.df.select("rep", "key"))
-    if not rest.isEmpty():
-        more = confirmed(rest, docs, reps, width)
-        if not more.isEmpty():
-            comp = Table(components(links.unionByName(more)))
+    more = leftover(comp.df, docs, reps, shared.df.select("rep", "band", "key"), width)
+    if not more.isEmpty():
+        comp = Table(components(links.unionByName(more)))
     owner = reps.select("d1", "d2", "rep").join(comp.df, F.col("rep") == F.col("node"), "left")
     owner = Table(owner.select("d1", "d2", F.coalesce("component", "rep").alias("component_id"))).df
     slim = rows.select("doc_id", "text_key", "n_shingles", "d1", "d2")

@@ -31,7 +31,7 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from .common import Table, load
-from .components import components
+from .components import components, rooted
 from .near_dedup import tiles
 
 COSINE = 0.95
@@ -61,20 +61,6 @@ def matrix(column: pa.ChunkedArray | pa.Array) -> np.ndarray:
     return x / np.linalg.norm(x, axis=1, keepdims=True)
 
 
-def rooted(n: int, a: np.ndarray, b: np.ndarray) -> np.ndarray:
-    """The least connected position of each position, by repeated minima."""
-    root = np.arange(n)
-    while len(a):
-        low = np.minimum(root[a], root[b])
-        before = root.copy()
-        np.minimum.at(root, a, low)
-        np.minimum.at(root, b, low)
-        root = root[root]
-        if (root == before).all():
-            break
-    return root
-
-
 def hashed(reps: DataFrame, numbers: list[int]) -> DataFrame:
     """Every vector once for each pass: pass, dims, key (bytes of the concatenated hashes)."""
 
