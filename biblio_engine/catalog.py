@@ -2,10 +2,525 @@
 
 from __future__ import annotations
 
+from collections.abc import Callable
 
-def queries() -> dict:
-    return {}
+from pyspark.sql import DataFrame, SparkSession
+from pyspark.sql import functions as F
 
+from . import oracles as q
+from .functions import metrics, text
+from .operators import relational
+from .plans import blocking, evaluate, fixtures, learn, mixed, split, textjoin
+from .sources import tables, views
 
-def oracles() -> dict:
-    return {}
+Builder = Callable[[SparkSession, str], DataFrame]
+_queries: dict[str, Builder] = {}
+_sql: dict[str, str] = {}
+
+
+def add(name: str, build: Builder, sql: str | None = None) -> None:
+    _queries[name] = build
+    if sql:
+        _sql[name] = sql
+
+
+def queries() -> dict[str, Builder]:
+    return dict(_queries)
+
+
+def oracles() -> dict[str, str]:
+    return dict(_sql)
+
+
+def flagship(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """Top-5 variants of the 100 busiest names by two steps: sampled names, then coauthors."""
+    c = split_case(spark, sf_dir, "cs")
+    return split.top_k(split.two_step(c.x, c.y, c.bib), 5)
+
+
+def split_case(spark, d, kind, mix="mix2"):
+    return fixtures.split_case(views.planted_bib(spark, d, kind), mix)
+
+
+def _six(df: DataFrame, *cols: str) -> DataFrame:
+    return df.withColumns({c: F.round(c, 6) for c in cols})
+
+
+# --- text model -------------------------------------------------------------------
+
+bench = lambda s, d: tables.load(s, d, "benchmark")
+BENCH = q.words("benchmark", "item_id", "text")
+add("t1_words", lambda s, d: text.counted(text.words(bench(s, d), "item_id", "text"), "item_id"), q.ctes(BENCH, final="SELECT item_id, token, count(*) AS tf FROM tok GROUP BY 1, 2"))
+add(
+    "t1_words_documents",
+    lambda s, d: text.words(tables.load(s, d, "documents", ["doc_id", "text"]), "doc_id", "text").groupBy("doc_id").agg(F.count("*").alias("n"), F.count_distinct("token").alias("n_distinct")),
+    q.ctes(q.words("documents", "doc_id", "text"), final="SELECT doc_id, count(*) AS n, count(DISTINCT token) AS n_distinct FROM tok GROUP BY 1"),
+)
+add(
+    "t2_qgrams",
+    lambda s, d: text.counted(text.qgrams(tables.load(s, d, "supplier", ["s_suppkey", "s_name"]), "s_suppkey", "s_name"), "s_suppkey"),
+    q.ctes([("p", "SELECT s_suppkey, '##' || lower(s_name) || '$$' AS p FROM supplier"), ("g", "SELECT s_suppkey, substr(p, i, 3) AS token FROM (SELECT s_suppkey, p, unnest(generate_series(1, length(p) - 2)) AS i FROM p)")], final="SELECT s_suppkey, token, count(*) AS tf FROM g GROUP BY 1, 2"),
+)
+add("t3_stopwords", lambda s, d: text.counted(text.drop_stopwords(text.words(bench(s, d), "item_id", "text")), "item_id"), q.ctes(BENCH, final=f"SELECT item_id, token, count(*) AS tf FROM tok WHERE token NOT IN ({q.STOP}) GROUP BY 1, 2"))
+add("t4_entities", lambda s, d: mixed.strip_owner(views.planted_bib(s, d, "med")), q.ctes(q.bib("med"), final="SELECT citation_id, author_id FROM co"))
+for m in ("set", "bag"):
+    add(f"t5_{m}", lambda s, d, m=m: text.counted(text.words(bench(s, d), "item_id", "text"), "item_id", m), q.ctes(BENCH, q.counted("tok", "item_id", "t", m), final="SELECT item_id, token, tf::BIGINT AS tf FROM t"))
+add(
+    "t6_idf_documents",
+    lambda s, d: _six(text.idf(text.counted(text.words(tables.load(s, d, "documents", ["doc_id", "text"]), "doc_id", "text"), "doc_id", "set"), "doc_id"), "idf"),
+    q.ctes(q.words("documents", "doc_id", "text"), q.idf("tok", "doc_id"), final="SELECT token, df, round(idf, 6) AS idf FROM idf"),
+)
+for scheme, norm in (("raw", "l2"), ("log", "l2"), ("raw", "printed"), ("log", "printed"), ("raw", None)):
+
+    def _weights(s, d, scheme=scheme, norm=norm):
+        tf = text.counted(text.words(bench(s, d), "item_id", "text"), "item_id")
+        return _six(text.tfidf(tf, text.idf(tf, "item_id"), "item_id", scheme, norm), "w")
+
+    add(f"t7_tfidf_{scheme}_{norm or 'none'}", _weights, q.ctes(BENCH, q.counted("tok", "item_id", "t"), q.idf("t", "item_id"), q.tfidf("t", "item_id", "idf", "v", scheme, norm), final="SELECT item_id, token, round(w, 6) AS w FROM v"))
+add("t8_fused", lambda s, d: _six(mixed.weights(views.planted_bib(s, d, "med"))[0], "w"), q.ctes(q.bib("med"), q.vectors(), final="SELECT query, token, round(w, 6) AS w FROM vx"))
+
+# --- text join --------------------------------------------------------------------
+
+
+def _names(s, d, kind="cs", tokenizer="word"):
+    c = split_case(s, d, kind)
+    return split.name_vectors(c.x, c.y, tokenizer)
+
+
+NAMES = q.split("cs") + q.name_vectors()
+add("s1_exact", lambda s, d: _six(textjoin.exact(*_names(s, d)), "score"), q.ctes(NAMES, q.exact(), final="SELECT query, id, round(score, 6) AS score FROM ex"))
+add("s1_exact_qgram", lambda s, d: _six(textjoin.exact(*_names(s, d, tokenizer="qgram"), 0.3), "score"), q.ctes(q.split("cs"), q.name_vectors("qgram"), q.exact(0.3), final="SELECT query, id, round(score, 6) AS score FROM ex"))
+for r in ("hash", "floor"):
+
+    def _sample(s, d, r=r):
+        vy = _names(s, d)[1]
+        return textjoin.sample_once(vy, textjoin.token_mass(vy), rounding=r)
+
+    add(f"s3_sample_{r}", _sample, q.ctes(NAMES, q.sampled(rounding=r), final="SELECT id, token, c FROM smp"))
+    add(f"s3_estimate_{r}", lambda s, d, r=r: _six(textjoin.candidates(*_names(s, d), rounding=r), "est"), q.ctes(NAMES, q.sampled(rounding=r), final="SELECT query, id, round(est, 6) AS est FROM est"))
+add("s3_estimate_bernoulli", lambda s, d: _six(textjoin.candidates(*_names(s, d), rounding="bernoulli"), "est"))
+add("s3_estimate_qgram", lambda s, d: _six(textjoin.candidates(*_names(s, d, tokenizer="qgram")), "est"), q.ctes(q.split("cs"), q.name_vectors("qgram"), q.sampled(), final="SELECT query, id, round(est, 6) AS est FROM est"))
+add("s2_per_query", lambda s, d: _six(textjoin.sample_per_query(*_names(s, d)), "est"))
+add("s4_total_mass", lambda s, d: _six(textjoin.total_mass((v := _names(s, d))[0], textjoin.token_mass(v[1])), "tv"), q.ctes(NAMES, q.sampled(), final="SELECT query, round(sum(w * mass), 6) AS tv FROM vx JOIN mass USING (token) GROUP BY 1"))
+add("s5_threshold", lambda s, d: _six(textjoin.candidates(*_names(s, d), theta=0.3), "est"), q.ctes(NAMES, q.sampled(theta=0.3), final="SELECT query, id, round(est, 6) AS est FROM est"))
+for mode, need in (("chernoff", "2.0::DOUBLE * ln(20.0::DOUBLE) * sum(w * mass) / (0.25::DOUBLE * 0.1::DOUBLE)"), ("additive", "sum(w * mass) / (0.5::DOUBLE * 0.1::DOUBLE)")):
+    add(f"s6_plan_{mode}", lambda s, d, mode=mode: textjoin.plan_sample_size((v := _names(s, d))[0], textjoin.token_mass(v[1]), mode=mode), q.ctes(NAMES, q.sampled(), final=f"SELECT query, ceil(round({need}, 6))::BIGINT AS s FROM vx JOIN mass USING (token) GROUP BY 1"))
+add(
+    "s7_both",
+    lambda s, d: _six(textjoin.sample_both(*_names(s, d)), "est"),
+    q.ctes(
+        NAMES,
+        q.sampled(theta=0.0),
+        [
+            ("mass2", "SELECT token, sum(w) AS mass FROM vx GROUP BY 1"),
+            ("smp2", f"SELECT * FROM (SELECT r.query, r.token, floor(round(64 * r.w / m.mass, 9) + {q.u('''concat_ws('|', '42', query::VARCHAR, r.token)''')})::BIGINT AS c FROM vx r JOIN mass2 m ON m.token = r.token) WHERE c > 0"),
+            ("e2", "SELECT query, id, sum(a.w * m.mass / 64 * c) AS e2 FROM vy a JOIN mass2 m ON m.token = a.token JOIN smp2 ON smp2.token = a.token GROUP BY 1, 2"),
+        ],
+        final="SELECT query, id, round((coalesce(est, 0) + coalesce(e2, 0)) / 2, 6) AS est FROM est FULL JOIN e2 USING (query, id) WHERE round((coalesce(est, 0) + coalesce(e2, 0)) / 2, 9) >= 0.1",
+    ),
+)
+add("s8_verify", lambda s, d: _six(textjoin.verify(textjoin.candidates(*(v := _names(s, d))), *v), "score"), q.ctes(NAMES, q.sampled(), final="SELECT query, id, round(sum(a.w * b.w), 6) AS score FROM est JOIN vx a USING (query) JOIN vy b USING (id, token) GROUP BY 1, 2"))
+
+
+def _blocking(s, d, kind="cs", size=64, theta=0.1):
+    c = split_case(s, d, kind)
+    v = split.name_vectors(c.x, c.y)
+    return evaluate.blocking(textjoin.candidates(*v, size, theta), textjoin.exact(*v, theta), c.x, c.y)
+
+
+BLOCKING = "SELECT count(e.id) AS kept, count(x.id) AS exact_pairs, count(*) FILTER (WHERE e.id IS NOT NULL AND x.id IS NOT NULL) AS shared, round(count(*) FILTER (WHERE e.id IS NOT NULL AND x.id IS NOT NULL)::DOUBLE / count(x.id), 6) AS recall, round(1 - count(e.id)::DOUBLE / ((SELECT count(*) FROM qx) * (SELECT count(*) FROM yy)), 6) AS reduction, round(count(e.id)::DOUBLE / (SELECT count(*) FROM qx), 6) AS mean_block FROM est e FULL JOIN ex x ON x.query = e.query AND x.id = e.id"
+add("s9_blocking", _blocking, q.ctes(NAMES, q.sampled(), q.exact(), final=BLOCKING))
+
+
+def _by_key(s, d):
+    c = split_case(s, d, "cs")
+    return blocking.by_key(c.x, c.y, F.element_at(F.split("name", " "), -1))
+
+
+add("s10_by_key", _by_key, q.ctes(q.split("cs"), final="SELECT query, id FROM qx JOIN yy ON split_part(qx.name, ' ', -1) = split_part(yy.name, ' ', -1)"))
+add("s10_canopies", lambda s, d: _checkpointed(s) or blocking.canopies(_names(s, d, "med")[0].withColumnRenamed("query", "id"), 0.1, 0.4))
+
+
+def _checkpointed(spark: SparkSession) -> None:
+    """Iterative plans cut their lineage in the shared folder; only where none is set one is chosen."""
+    if spark.sparkContext._jsc.sc().getCheckpointDir().isEmpty():
+        import tempfile
+
+        given = spark.conf.get("spark.checkpoint.dir", None)
+        spark.sparkContext.setCheckpointDir(given or tempfile.mkdtemp(prefix="biblio-checkpoint-"))
+
+
+# --- mixed collections ---------------------------------------------------------------
+
+planted = views.planted_bib
+add("m1_strip_owner", lambda s, d: mixed.strip_owner(fixtures.inject_false(planted(s, d, "econ"))), q.ctes(q.injected("econ"), final="SELECT co.citation_id, author_id FROM co JOIN cit USING (citation_id) WHERE author_id <> collection_id"))
+for m in ("set", "bag"):
+    V = q.bib("med") + q.vectors(m)
+    add(f"m2_citation_vectors_{m}", lambda s, d, m=m: mixed.citation_vectors(planted(s, d, "med"), m), q.ctes(V, final="SELECT citation_id, field, token, tf::BIGINT AS tf FROM cv"))
+    add(f"m3_author_profiles_{m}", lambda s, d, m=m: mixed.author_profiles(b := planted(s, d, "med"), mixed.citation_vectors(b, m), m), q.ctes(V, final="SELECT author_id, field, token, tf::BIGINT AS tf, m FROM pf"))
+    add(f"m4_similarity_{m}", lambda s, d, m=m: _six(mixed.own_scores(b := planted(s, d, "med"), *mixed.weights(b, m)), "sim"), q.ctes(V, q.OWN, final="SELECT citation_id, collection_id, round(sim, 6) AS sim FROM own"))
+    add(f"m5_label_naive_{m}", lambda s, d, m=m: _six(mixed.label_naive(*mixed.weights(planted(s, d, "med"), m)), "score"), q.ctes(V, q.exact(0.0), q.best("ex"), final="SELECT query, label, round(score, 6) AS score FROM lab"))
+    add(f"m6_label_sampled_{m}", lambda s, d, m=m: _six(mixed.label_sampled(*mixed.weights(planted(s, d, "med"), m)), "score"), q.ctes(V, q.sampled(), [("ver", "SELECT query, id, sum(a.w * b.w) AS score FROM est JOIN vx a USING (query) JOIN vy b USING (id, token) GROUP BY 1, 2")], q.best("ver"), final="SELECT query, label, round(score, 6) AS score FROM lab"))
+add("m6_label_estimate", lambda s, d: _six(mixed.label_sampled(*mixed.weights(planted(s, d, "med")), score="estimate"), "score"), q.ctes(q.bib("med"), q.vectors(), q.sampled(), q.best("est", "est"), final="SELECT query, label, round(score, 6) AS score FROM lab"))
+MED = q.injected("med") + q.vectors()
+
+
+def _detected(s, d):
+    b = fixtures.inject_false(planted(s, d, "med"))
+    return b, mixed.detect(b, mixed.label_sampled(*mixed.weights(b)))
+
+
+DETECT = q.sampled() + [("ver", "SELECT query, id, sum(a.w * b.w) AS score FROM est JOIN vx a USING (query) JOIN vy b USING (id, token) GROUP BY 1, 2")] + q.best("ver") + [("det", "SELECT cit.citation_id, collection_id AS owner, label AS guess, coalesce(label <> collection_id, false) AS is_false FROM cit LEFT JOIN lab ON query = citation_id")]
+add("m7_detect", lambda s, d: _detected(s, d)[1], q.ctes(MED, DETECT, final="SELECT * FROM det"))
+add("m7_clean", lambda s, d: mixed.clean(*_detected(s, d)).citations.select("citation_id", "collection_id"), q.ctes(MED, DETECT, final="SELECT citation_id, owner AS collection_id FROM det WHERE NOT is_false"))
+
+
+def _threshold(s, d):
+    b = fixtures.inject_false(planted(s, d, "med"))
+    return _six(mixed.detect_threshold(b, textjoin.exact(*mixed.weights(b), 0.3), 0.4), "score")
+
+
+add("m8_threshold", _threshold, q.ctes(MED, q.exact(0.3), [("oth", "SELECT query, id, collection_id AS owner, score FROM ex JOIN cit ON citation_id = query WHERE id <> collection_id AND round(score, 9) >= 0.4")], final="SELECT query AS citation_id, owner, id AS guess, round(score, 6) AS score FROM oth QUALIFY row_number() OVER (PARTITION BY query ORDER BY round(score, 9) DESC, id) = 1"))
+
+
+def _scores(b, model: str, m: str, share=(0.5, 0.3, 0.2)):
+    if model == "loo":
+        return mixed.own_scores_loo(b, m, *share)
+    w = mixed.weights(b, m, *share)
+    return mixed.own_scores(b, *w) if model == "naive" else mixed.own_scores_sampled(b, *w)
+
+
+def _ranked_sql(base, model: str, m: str, share=(0.5, 0.3, 0.2)):
+    src = {"naive": ("own", q.OWN), "sampled": ("own_s", q.own_sampled()), "loo": ("own_l", q.own_loo(m, share))}[model]
+    return base + q.vectors(m, share) + src[1] + q.ranked(src[0])
+
+
+FALSE = "SELECT citation_id FROM cit WHERE citation_id >= 100000000"
+for m in ("set", "bag"):
+    for model in ("naive", "sampled", "loo"):
+        base = q.injected("econ")
+        add(f"m9_rank_{m}_{model}", lambda s, d, m=m, model=model: mixed.rank_collection(_scores(fixtures.inject_false(planted(s, d, "econ")), model, m)), q.ctes(_ranked_sql(base, model, m), final="SELECT * FROM rk"))
+
+        def _curve(s, d, m=m, model=model):
+            b = fixtures.inject_false(planted(s, d, "econ"))
+            return evaluate.rank_curve(mixed.rank_collection(_scores(b, model, m)), b.citations.filter(F.col("citation_id") >= fixtures.INJECTED))
+
+        add(f"w3_rank_{model}_{m}", _curve, q.ctes(_ranked_sql(base, model, m), final=q.curve(FALSE)))
+for label, share in (("coauthor", (1.0, 0.0, 0.0)), ("title", (0.0, 1.0, 0.0)), ("venue", (0.0, 0.0, 1.0)), ("even", (0.34, 0.33, 0.33))):
+
+    def _swept(s, d, share=share):
+        b = fixtures.inject_false(planted(s, d, "econ"))
+        return evaluate.rank_curve(mixed.rank_collection(_scores(b, "loo", "bag", share)), b.citations.filter(F.col("citation_id") >= fixtures.INJECTED))
+
+    add(f"m11_weights_{label}", _swept, q.ctes(_ranked_sql(q.injected("econ"), "loo", "bag", share), final=q.curve(FALSE)))
+add("m12_homonyms", lambda s, d: fixtures.homonyms(planted(s, d, "cs").authors), q.ctes(q.bib("cs"), q.homonym_groups("lower(name)"), final="SELECT key, size, author_id, nth::INTEGER AS nth FROM grp"))
+for label, least, most, key, sql_key in (("mix2", 2, 2, None, "lower(name)"), ("mix3", 3, 99, fixtures.coarse, q.COARSE)):
+    for model in ("naive", "sampled", "loo"):
+
+        def _mixture(s, d, least=least, most=most, key=key, model=model):
+            b = fixtures.merge_homonyms(planted(s, d, "cs"), least, most, key() if key else None)
+            return evaluate.rank_curve(mixed.rank_collection(_scores(b, model, "bag")), fixtures.minority(b))
+
+        add(f"w4_{label}_{model}", _mixture, q.ctes(_ranked_sql(q.merged("cs", least, most, sql_key), model, "bag"), final=q.curve("SELECT citation_id FROM minor")))
+add("m13_components", lambda s, d: _checkpointed(s) or mixed.components(fixtures.merge_homonyms(planted(s, d, "cs"), 2, 2)))
+
+# --- split collections -----------------------------------------------------------------
+
+
+def _naive(metric, mix="mix2", kind="cs"):
+    return lambda s, d: split.naive((c := split_case(s, d, kind, mix)).x, c.y, metric)
+
+
+def _two(step2, metric, mix="mix2", kind="cs", **more):
+    def build(s, d):
+        c = split_case(s, d, kind, mix)
+        return split.two_step(c.x, c.y, c.bib, step2, metric, **more)
+
+    return build
+
+
+def _two_sql(step2, metric):
+    return {"name": (q.measure_names(metric), "sn"), "coauthor": (q.measure(metric), "sc"), "hybrid": (q.hybrid(metric), "hy")}[step2]
+
+
+CS = q.split("cs")
+for metric in ("tfidf", "jaccard", "jaro"):
+    add(f"p1_1n_{metric}", lambda s, d, f=_naive(metric): split.top_k(f(s, d), 5), q.ctes(CS, q.EVERY, q.measure_names(metric, "every"), final=q.topk("sn", 5)))
+for tokenizer in ("word", "qgram"):
+    add(f"p2_blocks_{tokenizer}", lambda s, d, t=tokenizer: split.blocks((c := split_case(s, d, "cs")).x, c.y, tokenizer=t), q.ctes(CS, q.blocks(tokenizer=tokenizer), final="SELECT x AS query, y AS id FROM blk"))
+for p, code, step2 in (("p3", "2nn", "name"), ("p4", "2nc", "coauthor"), ("p5", "2nh", "hybrid")):
+    for metric in ("tfidf", "jaccard", "jaro", "jaro_winkler", "cosine"):
+        frag, src = _two_sql(step2, metric)
+        add(f"{p}_{code}_{metric}", lambda s, d, f=_two(step2, metric): split.top_k(f(s, d), 5), q.ctes(CS, q.blocks(), frag, final=q.topk(src, 5)))
+add("p6_threshold", lambda s, d: _six(split.beyond(_two("coauthor", "jaccard")(s, d), 0.2), "score"), q.ctes(CS, q.blocks(), q.measure("jaccard"), final="SELECT x, y, round(score, 6) AS score FROM sc WHERE round(score, 9) >= 0.2"))
+for k in (1, 5, 10):
+    add(f"p7_top{k}", lambda s, d, k=k: split.top_k(_two("coauthor", "cosine")(s, d), k), q.ctes(CS, q.blocks(), q.measure("cosine"), final=q.topk("sc", k)))
+TITLES = [("pt", "SELECT id, token, sum(tf) AS tf FROM ti JOIN held USING (citation_id) GROUP BY 1, 2")]
+VENUES = [("pt", "SELECT id, venue AS token, count(*) AS tf FROM held GROUP BY 1, 2")]
+add("p8_title", lambda s, d: split.top_k(_two("title", "cosine")(s, d), 5), q.ctes(CS, q.blocks(), TITLES, q.cosine("blk", "pt", "pt"), final=q.topk("sc", 5)))
+add("p8_venue", lambda s, d: split.top_k(_two("venue", "cosine")(s, d), 5), q.ctes(CS, q.blocks(), VENUES, q.cosine("blk", "pt", "pt"), final=q.topk("sc", 5)))
+add("p8_all", lambda s, d: split.top_k(_two("all", "cosine")(s, d), 5))
+add("p9_consolidate", lambda s, d: _checkpointed(s) or split.consolidate(split.beyond(_two("coauthor", "jaccard")(s, d), 0.4)))
+for shape in ("set", "bag", "words"):
+    add(f"p10_profile_{shape}", lambda s, d, k=shape: split.coauthor_profile(split_case(s, d, "med").bib, k), q.ctes(q.split("med"), q.profile_tokens(shape), final="SELECT id, token, tf::BIGINT AS tf FROM pt"))
+
+# --- measures ---------------------------------------------------------------------------
+
+
+def _pairs(s, d, kind="med"):
+    c = split_case(s, d, kind)
+    return split.blocks(c.x, c.y).select(F.col("query").alias("x"), F.col("id").alias("y")), split.coauthor_profile(c.bib), c
+
+
+MEDS = q.split("med") + q.blocks() + q.profile_tokens()
+SCORE = "SELECT x, y, round(score, 6) AS score FROM sc"
+for kind in ("jaccard", "dice", "overlap", "containment"):
+    add(f"d{1 if kind == 'jaccard' else 8}_{kind}", lambda s, d, k=kind: _six(metrics.jaccard(*_pairs(s, d)[:2], kind=k), "score"), q.ctes(MEDS, q.jaccard("blk", "pt", "pt", kind=kind), final=SCORE))
+add("d2_tfidf", lambda s, d: _six(split.measure(*_pairs(s, d)[:2], "tfidf"), "score"), q.ctes(MEDS, q.idf("pt", "id", "pi"), q.tfidf("pt", "id", "pi", "pv", "log"), q.dot("blk", "pv", "pv"), final=SCORE))
+add("d5_cosine", lambda s, d: _six(metrics.cosine(*_pairs(s, d)[:2]), "score"), q.ctes(MEDS, q.cosine("blk", "pt", "pt"), final=SCORE))
+add("d5_cosine_binary", lambda s, d: _six(metrics.cosine(*_pairs(s, d)[:2], weight="binary"), "score"), q.ctes(MEDS, q.cosine("blk", "pt", "pt", tf="1"), final=SCORE))
+for number, metric in ((3, "jaro"), (4, "jaro_winkler"), (8, "levenshtein")):
+    frag = q.measure_names(metric)
+    add(f"d{number}_{metric}_names", lambda s, d, m=metric: _six(split.measure_names((p := _pairs(s, d))[0], p[2].x, p[2].y, m), "score"), q.ctes(q.split("med"), q.blocks(), frag, final="SELECT x, y, round(score, 6) AS score FROM sn"))
+    add(f"d{number}_{metric}_coauthors", lambda s, d, m=metric: _six(split.measure((p := _pairs(s, d))[0], split.coauthor_profile(p[2].bib, "words"), m), "score"), q.ctes(q.split("med"), q.blocks(), q.measure(metric), final=SCORE))
+
+
+def _name_pairs(s, d):
+    c = split_case(s, d, "cs", "mix6")
+    return c.truth.join(c.x, "query").join(c.y.withColumnRenamed("name", "other"), "id")
+
+
+PAIRED = q.split("cs", "mix6") + [("np", "SELECT query, tru.id, qx.name AS name, yy.name AS other FROM tru JOIN qx USING (query) JOIN yy ON yy.id = tru.id")]
+add("d3_jaro_in_jvm", lambda s, d: _name_pairs(s, d).select("query", F.round(metrics.jaro_expr(F.col("name"), F.col("other")), 6).alias("score")), q.ctes(PAIRED, final="SELECT query, round(jaro_similarity(name, other), 6) AS score FROM np"))
+add("d3_jaro_printed", lambda s, d: _name_pairs(s, d).select("query", F.round(metrics.jaro_printed_udf("name", "other"), 6).alias("score")))
+add("d4_jaro_winkler_printed", lambda s, d: _name_pairs(s, d).withColumn("j", metrics.jaro_udf("name", "other")).select("query", F.round(metrics.boosted(F.col("j"), F.col("name"), F.col("other"), "printed"), 6).alias("score")), q.ctes(PAIRED, final=f"SELECT query, round(jaro_similarity(name, other) + greatest({q.prefix('name', 'other')}, 4) / 10.0::DOUBLE * (1 - jaro_similarity(name, other)), 6) AS score FROM np"))
+add("d8_qgram_jaccard", lambda s, d: _six(metrics.jaccard(_name_pairs(s, d).select(F.col("query").alias("x"), F.col("id").alias("y")), text.qgrams((c := split_case(s, d, "cs", "mix6")).x, "query", "name").withColumnRenamed("query", "id"), text.qgrams(c.y, "id", "name")), "score"), q.ctes(q.split("cs", "mix6"), q.name_vectors("qgram"), [("tp", "SELECT query AS x, id AS y FROM tru"), ("qa", "SELECT query AS id, token FROM tx0")], q.jaccard("tp", "qa", "ty0"), final=SCORE))
+add("d9_blend", lambda s, d: _six(_two("hybrid", "jaccard")(s, d), "score"), q.ctes(CS, q.blocks(), q.hybrid("jaccard"), final="SELECT x, y, round(score, 6) AS score FROM hy"))
+add("d10_distance", lambda s, d: _six(metrics.as_distance(metrics.jaccard(*_pairs(s, d)[:2])), "score"), q.ctes(MEDS, q.jaccard("blk", "pt", "pt"), final="SELECT x, y, round(1 - score, 6) AS score FROM sc"))
+
+
+def _bayes(kind="cs", mix="mix2", **more):
+    def build(s, d):
+        c = split_case(s, d, kind, mix)
+        return learn.nb_score(c.bib, split.blocks(c.x, c.y).select(F.col("query").alias("x"), F.col("id").alias("y")), **more)
+
+    return build
+
+
+def nb_sql(mixture="coauthor", support="all", model="y", tested="x"):
+    solo = "coalesce(solo::DOUBLE / works, 0)"
+    freq = "coalesce(n_freq::DOUBLE / nullif(n_freq + n_inf, 0), 0)"
+    third = solo if mixture == "printed" else f"(1 - {solo})"
+    p = f"CASE WHEN n >= 2 THEN coalesce(n::DOUBLE / nullif(n_freq, 0), 0) * {freq} * (1 - {solo}) ELSE coalesce((coalesce(n, 0) + 0.5::DOUBLE) / nullif(n_inf + 0.5::DOUBLE * v, 0), 0) * (1 - {freq}) * {third} END"
+    known = "AND n IS NOT NULL" if support == "shared" else ""
+    return [
+        ("tt", "SELECT id, citation_id, row_number() OVER (PARTITION BY id ORDER BY md5(citation_id::VARCHAR), citation_id) <= count(*) OVER (PARTITION BY id) // 2 AS train FROM held"),
+        ("tc", "SELECT tt.id, tt.citation_id, train, author_id AS a FROM tt JOIN co ON co.citation_id = tt.citation_id WHERE author_id <> tt.id"),
+        ("joint", "SELECT id, a, count(*) AS n FROM tc WHERE train GROUP BY 1, 2"),
+        ("st", """SELECT t.id, t.works, t.works - coalesce(w.c, 0) AS solo, coalesce(f.n_freq, 0) AS n_freq, coalesce(f.n_inf, 0) AS n_inf
+          FROM (SELECT id, count(*) AS works FROM tt WHERE train GROUP BY 1) t
+          LEFT JOIN (SELECT id, count(DISTINCT citation_id) AS c FROM tc WHERE train GROUP BY 1) w ON w.id = t.id
+          LEFT JOIN (SELECT id, coalesce(sum(n) FILTER (WHERE n >= 2), 0) AS n_freq, coalesce(sum(n) FILTER (WHERE n < 2), 0) AS n_inf FROM joint GROUP BY 1) f ON f.id = t.id"""),
+        ("bs", f"SELECT x, y, coalesce(works, 0) AS works, coalesce(solo, 0) AS solo, coalesce(n_freq, 0) AS n_freq, coalesce(n_inf, 0) AS n_inf, sum(coalesce(works, 0)) OVER (PARTITION BY x) AS bw FROM blk LEFT JOIN st ON st.id = {model}"),
+        ("vo", f"SELECT x, count(DISTINCT a) AS v FROM blk JOIN joint ON joint.id = {model} GROUP BY 1"),
+        ("ask", "SELECT DISTINCT id, a FROM tc WHERE NOT train"),
+        ("nb", f"""SELECT bs.x, bs.y, sum(CASE WHEN ask.a IS NOT NULL {known} THEN ln(greatest({p}, 1e-12::DOUBLE)) ELSE 0 END) + max(ln(greatest(coalesce(works::DOUBLE / nullif(bw, 0), 0), 1e-12::DOUBLE))) AS score
+          FROM (SELECT bs.*, coalesce(v, 0) AS v FROM bs LEFT JOIN vo ON vo.x = bs.x) bs
+          LEFT JOIN ask ON ask.id = bs.{tested} LEFT JOIN joint j ON j.id = bs.{model} AND j.a = ask.a GROUP BY 1, 2"""),
+    ]
+
+
+for name, more, frag in (
+    ("d6_bayes", {}, nb_sql()),
+    ("d6_bayes_printed", {"mixture": "printed"}, nb_sql("printed")),
+    ("d6_bayes_shared", {"support": "shared"}, nb_sql(support="shared")),
+    ("d6_bayes_query", {"trained_on": "query"}, nb_sql(model="x", tested="y")),
+):
+    add(name, lambda s, d, m=more: _six(_bayes(**m)(s, d), "score"), q.ctes(CS, q.blocks(), frag, final="SELECT x, y, round(score, 6) AS score FROM nb"))
+
+
+def _svm(kind="cs", mix="mix2", engine="block", shape="rbf"):
+    def build(s, d):
+        c = split_case(s, d, kind, mix)
+        pairs = split.blocks(c.x, c.y).select(F.col("query").alias("x"), F.col("id").alias("y"))
+        return learn.svm_score(c.bib, pairs, kind=shape) if engine == "block" else learn.svm_score_rff(c.bib, pairs)
+
+    return build
+
+
+for kernel in ("rbf", "linear", "poly", "sigmoid"):
+    add(f"d7_svm_{kernel}", lambda s, d, k=kernel: split.top_k(_svm(shape=k)(s, d), 5))
+add("d7_svm_rff", lambda s, d: split.top_k(_svm(engine="rff")(s, d), 5))
+
+# --- fixtures ----------------------------------------------------------------------------
+
+add("g1_heavy", lambda s, d: fixtures.pick_heavy(planted(s, d, "cs")), q.ctes(CS, final="SELECT * FROM x"))
+for mix in ("mix2", "mix6"):
+    add(f"g2_variants_{mix}", lambda s, d, m=mix: fixtures.variants(b := planted(s, d, "cs"), fixtures.pick_heavy(b), m), q.ctes(q.split("cs", mix), final="SELECT * FROM va"))
+    add(f"g{3 if mix == 'mix6' else 4}_error_{mix}", lambda s, d, m=mix: planted(s, d, "cs").authors.select(text.error_kind(F.col("author_id").cast("string"), m).alias("kind")).groupBy("kind").count(), q.ctes(q.bib("cs"), final=f"SELECT kind, count(*) AS count FROM (SELECT {q.kind_of('author_id::VARCHAR', mix)} AS kind FROM nm) GROUP BY 1"))
+add("g5_halves", lambda s, d: fixtures.halve(b := planted(s, d, "cs"), fixtures.pick_heavy(b)), q.ctes(CS, final="SELECT * FROM halves"))
+add("g6_name_lists", lambda s, d: split_case(s, d, "cs").y, q.ctes(CS, final="SELECT id, name FROM yy"))
+add("g7_injected", lambda s, d: fixtures.inject_false(planted(s, d, "econ")).citations.filter(F.col("citation_id") >= fixtures.INJECTED), q.ctes(q.injected("econ"), final="SELECT * FROM cit WHERE citation_id >= 100000000"))
+for label, least, most, key, sql_key in (("mix2", 2, 2, None, "lower(name)"), ("mix3", 3, 99, fixtures.coarse, q.COARSE)):
+    add(f"g8_{label}", lambda s, d, a=least, b=most, k=key: fixtures.minority(fixtures.merge_homonyms(planted(s, d, "cs"), a, b, k() if k else None)), q.ctes(q.merged("cs", least, most, sql_key), final="SELECT * FROM minor"))
+add("g9_train_test", lambda s, d: fixtures.train_test(planted(s, d, "cs")).groupBy("author_id", "part").agg(F.count("*").alias("n"), F.sum("citation_id").alias("ids")), q.ctes(q.bib("cs"), [("p", "SELECT collection_id AS author_id, citation_id, CASE WHEN row_number() OVER (PARTITION BY collection_id ORDER BY md5(citation_id::VARCHAR), citation_id) <= count(*) OVER (PARTITION BY collection_id) // 2 THEN 0 ELSE 1 END AS part FROM cit")], final="SELECT author_id, part::INTEGER AS part, count(*) AS n, sum(citation_id)::BIGINT AS ids FROM p GROUP BY 1, 2"))
+
+
+def _ladder(s, d):
+    b, out = planted(s, d, "econ"), None
+    for i in range(1, 11):
+        one = fixtures.ladder(b, i / 10).citations.agg(F.lit(i).alias("tenths"), F.count_distinct("collection_id").alias("collections"), F.count("*").alias("works"))
+        out = one if out is None else out.unionByName(one)
+    return out
+
+
+LADDER = [("l", f"SELECT collection_id, {q.u('''concat_ws('|', 'ladder', collection_id::VARCHAR)''')} AS u FROM cit")]
+add("g10_ladder", _ladder, q.ctes(q.bib("econ"), LADDER, final="SELECT i::INTEGER AS tenths, count(DISTINCT collection_id) AS collections, count(*) AS works FROM (SELECT unnest(generate_series(1, 10)) AS i), l WHERE u < i / 10.0::DOUBLE GROUP BY 1"))
+
+# --- measures of accuracy and cost ----------------------------------------------------------
+
+
+def _accuracy(build, kind="cs", mix="mix2"):
+    return lambda s, d: evaluate.topk_accuracy(build(s, d), split_case(s, d, kind, mix).truth)
+
+
+add("e2_topk_cs", _accuracy(_two("coauthor", "jaccard")), q.ctes(CS, q.blocks(), q.measure("jaccard"), final=q.accuracy("sc")))
+
+
+def _comparisons(s, d):
+    c = split_case(s, d, "cs")
+    return evaluate.comparisons(c.x, c.y, textjoin.candidates(*split.name_vectors(c.x, c.y)))
+
+
+SIZES = "SELECT 'naive' AS method, (SELECT count(*) FROM {a}) * (SELECT count(*) FROM {b}) AS pairs UNION ALL SELECT 'sampled', (SELECT count(*) FROM {a}) + (SELECT count(*) FROM {b}) + (SELECT count(*) FROM est)"
+add("e5_comparisons_split", _comparisons, q.ctes(NAMES, q.sampled(), final=SIZES.format(a="qx", b="yy")))
+
+
+def _comparisons_mixed(s, d):
+    b = planted(s, d, "med")
+    w, a = mixed.weights(b)
+    return evaluate.comparisons(b.citations, b.authors, textjoin.candidates(w, a))
+
+
+add("w2_comparisons", _comparisons_mixed, q.ctes(q.bib("med"), q.vectors(), q.sampled(), final=SIZES.format(a="cit", b="nm")))
+add("e9_prf", lambda s, d: evaluate.prf(_detected(s, d)[1].filter("is_false"), fixtures.inject_false(planted(s, d, "med")).citations.filter(F.col("citation_id") >= fixtures.INJECTED), ["citation_id"]), q.ctes(MED, DETECT, final="SELECT count(*) FILTER (WHERE is_false) AS n_found, count(*) FILTER (WHERE citation_id >= 100000000) AS n_true, count(*) FILTER (WHERE is_false AND citation_id >= 100000000) AS n_right, round(count(*) FILTER (WHERE is_false AND citation_id >= 100000000)::DOUBLE / nullif(count(*) FILTER (WHERE is_false), 0), 6) AS precision, round(count(*) FILTER (WHERE is_false AND citation_id >= 100000000)::DOUBLE / count(*) FILTER (WHERE citation_id >= 100000000), 6) AS recall, round(2.0::DOUBLE * count(*) FILTER (WHERE is_false AND citation_id >= 100000000) / (count(*) FILTER (WHERE is_false) + count(*) FILTER (WHERE citation_id >= 100000000)), 6) AS f1 FROM det"))
+add("e10_estimator_error", lambda s, d: evaluate.estimator_error(textjoin.candidates(*(v := _names(s, d)), theta=0.0), textjoin.exact(*v, 0.0)), q.ctes(NAMES, q.sampled(theta=0.0), q.exact(0.0), final="SELECT count(*) AS pairs, round(avg(abs(coalesce(est, 0) - coalesce(score, 0))), 6) AS mean_abs, round(max(abs(coalesce(est, 0) - coalesce(score, 0))), 6) AS max_abs, round(avg(coalesce(est, 0) - coalesce(score, 0)), 6) AS bias FROM est FULL JOIN ex USING (query, id)"))
+
+# --- experiment workloads ------------------------------------------------------------------
+
+PROFILE = """SELECT count(*) AS n_authors, round(avg(n), 4) AS coauthors_avg, round(median(n), 4) AS coauthors_med, round(stddev(n), 4) AS coauthors_std, round(avg(t), 4) AS tokens_avg, round(median(t), 4) AS tokens_med, round(stddev(t), 4) AS tokens_std, (SELECT count(*) FROM cit) AS n_works
+FROM (SELECT a.id, count(p.author_id) AS n, coalesce(sum(len(string_split(name, ' '))), 0) AS t FROM (SELECT DISTINCT collection_id AS id FROM cit) a LEFT JOIN (SELECT DISTINCT collection_id AS id, author_id FROM co JOIN cit USING (citation_id) WHERE author_id <> collection_id) p ON p.id = a.id LEFT JOIN nm ON nm.author_id = p.author_id GROUP BY 1)"""
+OVERLAP = """SELECT round(avg(w), 4) AS works, round(avg(c), 4) AS coauthors, round(round(avg(w), 4) * round(avg(c), 4), 4) AS expected,
+  (SELECT count(DISTINCT query) FROM tru JOIN prof a ON a.id = query JOIN prof b ON b.id = tru.id AND b.author_id = a.author_id) AS hit,
+  round((SELECT count(DISTINCT query) FROM tru JOIN prof a ON a.id = query JOIN prof b ON b.id = tru.id AND b.author_id = a.author_id)::DOUBLE / (SELECT count(*) FROM tru), 6) AS share_common
+FROM (SELECT h.id, h.w, coalesce(p.c, 0) AS c FROM (SELECT id, count(*) AS w FROM held GROUP BY 1) h LEFT JOIN (SELECT id, count(*) AS c FROM prof GROUP BY 1) p ON p.id = h.id)"""
+METRICS = ("jaccard", "tfidf", "cosine", "jaro", "jaro_winkler")
+for kind in views.SETS:
+    add(f"w1_profile_{kind}", lambda s, d, k=kind: evaluate.profile(planted(s, d, k)), q.ctes(q.bib(kind), final=PROFILE))
+    add(f"w11_overlap_{kind}", lambda s, d, k=kind: evaluate.overlap((c := split_case(s, d, k)).bib, c.truth), q.ctes(q.split(kind), final=OVERLAP))
+    for metric in METRICS:
+        add(f"w9_{metric}_{kind}", _accuracy(_two("coauthor", metric, kind=kind), kind), q.ctes(q.split(kind), q.blocks(), q.measure(metric), final=q.accuracy("sc")))
+    add(f"w9_bayes_{kind}", _accuracy(_bayes(kind), kind), q.ctes(q.split(kind), q.blocks(), nb_sql(), final=q.accuracy("nb")))
+    add(f"w9_svm_{kind}", _accuracy(_svm(kind), kind))
+for label, mix in (("w5", "mix6"), ("w6", "mix2")):
+    for metric in METRICS:
+        add(f"{label}_{mix}_{metric}", _accuracy(_two("coauthor", metric, mix), mix=mix), q.ctes(q.split("cs", mix), q.blocks(), q.measure(metric), final=q.accuracy("sc")))
+    add(f"{label}_{mix}_bayes", _accuracy(_bayes(mix=mix), mix=mix), q.ctes(q.split("cs", mix), q.blocks(), nb_sql(), final=q.accuracy("nb")))
+    add(f"{label}_{mix}_svm", _accuracy(_svm(mix=mix), mix=mix))
+for metric in ("tfidf", "jaccard", "jaro"):
+    add(f"w7_1n_{metric}", _accuracy(_naive(metric)), q.ctes(CS, q.EVERY, q.measure_names(metric, "every"), final=q.accuracy("sn")))
+    for code, step2 in (("2nn", "name"), ("2nc", "coauthor"), ("2nh", "hybrid")):
+        frag, src = _two_sql(step2, metric)
+        add(f"w7_{code}_{metric}", _accuracy(_two(step2, metric)), q.ctes(CS, q.blocks(), frag, final=q.accuracy(src)))
+
+
+def _initials(kind):
+    def build(s, d):
+        y = split_case(s, d, kind).y
+        idfs = text.idf(text.counted(text.words(y, "id", "name"), "id", "set"), "id")
+        return idfs.groupBy(F.when(F.length("token") == 1, "initial").otherwise("word").alias("kind")).agg(F.count("*").alias("tokens"), F.round(F.avg("idf"), 6).alias("mean_idf"), F.round(F.min("idf"), 6).alias("least_idf"))
+
+    return build
+
+
+for kind in ("cs", "phys"):
+    add(f"w12_idf_of_initials_{kind}", _initials(kind), q.ctes(q.split(kind), q.words("yy", "id", "name"), q.idf("tok", "id"), final="SELECT CASE WHEN length(token) = 1 THEN 'initial' ELSE 'word' END AS kind, count(*) AS tokens, round(avg(idf), 6) AS mean_idf, round(min(idf), 6) AS least_idf FROM idf GROUP BY 1"))
+
+
+def _by_length(s, d):
+    c = split_case(s, d, "cs")
+    strings = metrics.as_strings(split.coauthor_profile(c.bib, "words"))
+    pairs = c.truth.select(F.col("query").alias("x"), F.col("id").alias("y"))
+    scores = metrics.string_measure(pairs, strings, None, "jaro").join(strings.select(F.col("id").alias("x"), F.length("s").alias("n")), "x")
+    return scores.groupBy(F.floor(F.col("n") / 100).alias("hundreds")).agg(F.count("*").alias("pairs"), F.round(F.avg("score"), 6).alias("jaro"))
+
+
+add("w13_jaro_by_length", _by_length, q.ctes(CS, [("blk", "SELECT query AS x, id AS y FROM tru")], q.measure("jaro"), final="SELECT length(a.s) // 100 AS hundreds, count(*) AS pairs, round(avg(score), 6) AS jaro FROM sc JOIN sc_sa a ON a.id = sc.x GROUP BY 1"))
+for size in (16, 64, 256):
+    for theta in (0.05, 0.1, 0.2):
+        add(f"w14_s{size}_theta{str(theta).replace('.', '')}", lambda s, d, a=size, t=theta: _blocking(s, d, "cs", a, t), q.ctes(NAMES, q.sampled(size, theta), q.exact(theta), final=BLOCKING))
+
+
+def _passages(s, d, approximate=False):
+    docs, items = tables.load(s, d, "documents", ["doc_id", "text"]), bench(s, d)
+    ty = text.counted(text.words(docs, "doc_id", "text"), "doc_id")
+    idfs = text.idf(ty, "doc_id")
+    vy = text.tfidf(ty, idfs, "doc_id").withColumnRenamed("doc_id", "id")
+    vx = text.tfidf(text.counted(text.words(items, "item_id", "text"), "item_id"), idfs, "item_id").withColumnRenamed("item_id", "query")
+    return _six(textjoin.candidates(vx, vy), "est") if approximate else _six(textjoin.exact(vx, vy, 0.2), "score")
+
+
+PASSAGES = q.words("documents", "doc_id", "text", "dt0") + q.counted("dt0", "doc_id", "dt") + q.idf("dt", "doc_id", "di") + q.tfidf("dt", "doc_id", "di", "dv") + q.words("benchmark", "item_id", "text", "bt0") + q.counted("bt0", "item_id", "bt") + q.tfidf("bt", "item_id", "di", "bv") + [("vx", "SELECT item_id AS query, token, w FROM bv"), ("vy", "SELECT doc_id AS id, token, w FROM dv")]
+add("w16_passage_join", _passages, q.ctes(PASSAGES, q.exact(0.2), final="SELECT query, id, round(score, 6) AS score FROM ex"))
+add("w16_passage_sampled", lambda s, d: _passages(s, d, True), q.ctes(PASSAGES, q.sampled(), final="SELECT query, id, round(est, 6) AS est FROM est"))
+
+
+def _titles(s, d):
+    p = tables.segment_pages(tables.load(s, d, "pages"))
+    tf = text.counted(text.words(p, "page_id", "title"), "page_id")
+    v = text.tfidf(tf, text.idf(tf, "page_id"), "page_id")
+    return _six(textjoin.exact(v.withColumnRenamed("page_id", "query"), v.withColumnRenamed("page_id", "id"), 0.8).filter("query < id"), "score")
+
+
+add("w16_neardup", _titles, q.ctes([("pg", "SELECT page_id, trim(regexp_extract(html, '(?is)<title>(.*?)</title>', 1)) AS title FROM pages")], q.words("pg", "page_id", "title"), q.counted("tok", "page_id", "pt"), q.idf("pt", "page_id", "pi"), q.tfidf("pt", "page_id", "pi", "pv"), [("vx", "SELECT page_id AS query, token, w FROM pv"), ("vy", "SELECT page_id AS id, token, w FROM pv")], q.exact(0.8), final="SELECT query, id, round(score, 6) AS score FROM ex WHERE query < id"))
+
+
+def _nearest(s, d):
+    v = tables.load(s, d, "embeddings")
+    asked = F.broadcast(v.filter("vec_id < 10").select(F.col("vec_id").alias("query"), F.col("embedding").alias("q")))
+    scored = v.join(asked, F.col("vec_id") != F.col("query")).withColumn("score", metrics.vector_cosine(F.col("q"), F.col("embedding")))
+    return split.top_k(scored.select(F.col("query").alias("x"), F.col("vec_id").alias("y"), "score"), 5)
+
+
+add("w17_cosine_topk", _nearest, q.ctes([("v", "SELECT vec_id, list_transform(embedding, lambda e: e::DOUBLE) AS v FROM embeddings"), ("sc", "SELECT a.vec_id AS x, b.vec_id AS y, list_cosine_similarity(a.v, b.v) AS score FROM v a, v b WHERE a.vec_id < 10 AND a.vec_id <> b.vec_id")], final=q.topk("sc", 5)))
+
+
+def _svm_labels(s, d):
+    """A linear machine over the cluster tells labels of documents from hashed words: held-out confusion counts."""
+    from pyspark.ml.classification import LinearSVC
+    from pyspark.ml.feature import HashingTF
+
+    docs = tables.load(s, d, "documents", ["doc_id", "text"]).join(tables.load(s, d, "labels"), "doc_id")
+    rows = docs.select("doc_id", F.col("quality").cast("double").alias("label"), F.split(F.lower("text"), r"\s+").alias("words"), text.uniform(F.lit("split"), F.col("doc_id").cast("string")).alias("u"))
+    rows = HashingTF(inputCol="words", outputCol="features", numFeatures=4096, binary=True).transform(rows)
+    model = LinearSVC(regParam=0.01, maxIter=20).fit(rows.filter("u < 0.5"))
+    return model.transform(rows.filter("u >= 0.5")).groupBy("label", "prediction").count()
+
+
+add("w17_svm_labels", _svm_labels)
+
+for view in ("order_bib", "supplier_bib", "document_bib", "page_bib", "conversation_bib", "event_bib"):
+
+    def _view(s, d, view=view):
+        b = getattr(views, view)(s, d)
+        parts = {"citations": b.citations, "authorship": b.authorship, "titles": b.titles, "authors": b.authors}
+        out = None
+        for name, df in parts.items():
+            one = df.agg(F.lit(name).alias("part"), F.count("*").alias("n"))
+            out = one if out is None else out.unionByName(one)
+        return out
+
+    add(f"view_{view}", _view)
+
+for name, build, sql in relational.QUERIES:
+    add(name, build, sql)
