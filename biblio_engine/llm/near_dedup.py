@@ -213,21 +213,25 @@ def leftover(comp: DataFrame, docs: DataFrame, reps: DataFrame, shared: DataFram
 
 def near_duplicates(docs: DataFrame, width: int = 5) -> DataFrame:
     """One row a document: doc_id, text_key, n_shingles, component_id, kept."""
-    rows = Table(sketches(docs, width)).df
+    every = Table(sketches(docs, width))
     least = F.min(F.struct("doc_id", "text_key", "minima"))
-    reps = Table(rows.filter("n_shingles > 0 and doc_id is not null").groupBy("d1", "d2").agg(least.alias("least")).select("d1", "d2", F.col("least.doc_id").alias("rep"), "least.text_key", "least.minima")).df
+    reps = Table(every.df.filter("n_shingles > 0 and doc_id is not null").groupBy("d1", "d2").agg(least.alias("least")).select("d1", "d2", F.col("least.doc_id").alias("rep"), "least.text_key", "least.minima")).df
+    slim = Table(every.df.drop("minima")).df
+    every.drop()
     keyed = buckets(reps)
     centers = Table(keyed.groupBy("key").agg(F.min("rep").alias("center"), F.count("*").alias("n")).filter("n > 1").select("key", "center"))
     shared = Table(keyed.join(centers.df, "key"))
+    centers.drop()
     pairs = Table(alike(shared.df.filter("rep <> center").select(F.col("rep").alias("a"), F.col("center").alias("b")).distinct(), reps))
     links = confirmed(pairs.df, docs, reps, width)
+    pairs.drop()
     comp = Table(components(links))
     more = leftover(comp.df, docs, reps, shared.df.select("rep", "band", "key"), width)
+    shared.drop()
     if not more.isEmpty():
         comp = Table(components(links.unionByName(more)))
     owner = reps.select("d1", "d2", "rep").join(comp.df, F.col("rep") == F.col("node"), "left")
     owner = Table(owner.select("d1", "d2", F.coalesce("component", "rep").alias("component_id"))).df
-    slim = rows.select("doc_id", "text_key", "n_shingles", "d1", "d2")
     full = slim.filter("n_shingles > 0 and doc_id is not null").join(owner, ["d1", "d2"])
     bare = slim.filter("n_shingles = 0 or doc_id is null").withColumn("component_id", F.col("doc_id"))
     out = full.select("doc_id", "text_key", "n_shingles", "component_id").unionByName(bare.select("doc_id", "text_key", "n_shingles", "component_id"))
