@@ -293,7 +293,7 @@ def _name_pairs(s, d):
 PAIRED = q.split("cs", "mix6") + [("np", "SELECT query, tru.id, qx.name AS name, yy.name AS other FROM tru JOIN qx USING (query) JOIN yy ON yy.id = tru.id")]
 add("d3_jaro_in_jvm", lambda s, d: _name_pairs(s, d).select("query", F.round(metrics.jaro_expr(F.col("name"), F.col("other")), 6).alias("score")), q.ctes(PAIRED, final="SELECT query, round(jaro_similarity(name, other), 6) AS score FROM np"))
 add("d3_jaro_printed", lambda s, d: _name_pairs(s, d).select("query", F.round(metrics.jaro_printed_udf("name", "other"), 6).alias("score")))
-add("d4_jaro_winkler_printed", lambda s, d: _name_pairs(s, d).withColumn("j", metrics.jaro_udf("name", "other")).select("query", F.round(metrics.boosted(F.col("j"), F.col("name"), F.col("other"), "printed"), 6).alias("score")), q.ctes(PAIRED, final=f"SELECT query, round(jaro_similarity(name, other) + greatest({q.prefix('name', 'other')}, 4) / 10.0::DOUBLE * (1 - jaro_similarity(name, other)), 6) AS score FROM np"))
+add("d4_jaro_winkler_printed", lambda s, d: _name_pairs(s, d).withColumn("j", metrics.jaro_udf("name", "other")).select("query", F.round(metrics.boosted(F.col("j"), F.col("name"), F.col("other"), "printed"), 6).alias("score")), q.ctes(PAIRED, final=f"SELECT query, round(jaro_similarity(name, other) + greatest({q.whole_prefix('name', 'other')}, 4) / 10.0::DOUBLE * (1 - jaro_similarity(name, other)), 6) AS score FROM np"))
 add("d8_qgram_jaccard", lambda s, d: _six(metrics.jaccard(_name_pairs(s, d).select(F.col("query").alias("x"), F.col("id").alias("y")), text.qgrams((c := split_case(s, d, "cs", "mix6")).x, "query", "name").withColumnRenamed("query", "id"), text.qgrams(c.y, "id", "name")), "score"), q.ctes(q.split("cs", "mix6"), q.name_vectors("qgram"), [("tp", "SELECT query AS x, id AS y FROM tru"), ("qa", "SELECT query AS id, token FROM tx0")], q.jaccard("tp", "qa", "ty0"), final=SCORE))
 add("d9_blend", lambda s, d: _six(_two("hybrid", "jaccard")(s, d), "score"), q.ctes(CS, q.blocks(), q.hybrid("jaccard"), final="SELECT x, y, round(score, 6) AS score FROM hy"))
 add("d10_distance", lambda s, d: _six(metrics.as_distance(metrics.jaccard(*_pairs(s, d)[:2])), "score"), q.ctes(MEDS, q.jaccard("blk", "pt", "pt"), final="SELECT x, y, round(1 - score, 6) AS score FROM sc"))

@@ -180,6 +180,10 @@ def prefix(a: str, b: str) -> str:
     return f"({same})"
 
 
+def whole_prefix(a: str, b: str) -> str:
+    return f"len(list_filter(generate_series(1, least(length({a}), length({b}))), lambda i: substr({a}, 1, i) = substr({b}, 1, i)))"
+
+
 def edit(metric: str, a: str, b: str) -> str:
     if metric == "levenshtein":
         return f"1 - levenshtein({a}, {b})::DOUBLE / greatest(length({a}), length({b}), 1)"

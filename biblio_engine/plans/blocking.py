@@ -21,7 +21,7 @@ def canopies(vectors: DataFrame, loose: float, tight: float) -> DataFrame:
     all open ids that are the least among their tight, open neighbours; the result is
     that of the greedy pass in order of id.
     """
-    pairs = textjoin.exact(vectors.withColumnRenamed("id", "query"), vectors, loose).filter("query <> id").cache()
+    pairs = textjoin.exact(vectors.withColumnRenamed("id", "query"), vectors, loose).filter("query <> id").checkpoint()
     near = pairs.filter(F.col("score") >= tight).select(F.col("query").alias("a"), F.col("id").alias("b"))
     open_, centers = vectors.select("id").distinct(), None
     while True:

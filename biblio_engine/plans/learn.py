@@ -147,7 +147,8 @@ def svm_score_rff(b: Bibliography, pairs: DataFrame, gamma: float = 1.0, dims: i
         return packed.select(*keys, mapped(full).alias("z"))
 
     diff = lambda p, q: array_to_vector(F.zip_with(p, q, lambda s, t: F.abs(s - t)))
-    half = dense(cells, ["id", "part"])
+    pairs, cells = pairs.persist(), cells.persist()  # read many times below; recomputed where an executor is lost
+    half = dense(cells, ["id", "part"]).persist()
     names = pairs.select(F.col("y").alias("id")).distinct()
     one = half.filter("part = 0").join(names, "id", "left_semi").select("id", F.col("z").alias("z0"))
     two = half.filter("part = 1").select(F.col("id").alias("id2"), F.col("z").alias("z1"))
@@ -155,7 +156,7 @@ def svm_score_rff(b: Bibliography, pairs: DataFrame, gamma: float = 1.0, dims: i
     wrong = pairs.groupBy("x").agg(F.min("y").alias("y"))
     no = pairs.join(wrong.select("x", F.col("y").alias("o")), "x").filter("y <> o").select(F.col("y").alias("id"), F.col("o").alias("id2")).distinct()
     no = no.join(one, "id").join(two, "id2").select(F.lit(0.0).alias("label"), diff("z0", "z1").alias("features"))
-    model = LinearSVC(regParam=reg, maxIter=30).fit(yes.unionByName(no))
+    model = LinearSVC(regParam=reg, maxIter=30).fit(yes.unionByName(no).persist())
     whole = dense(cells, ["id"])
     test = pairs.join(whole.select(F.col("id").alias("x"), F.col("z").alias("zx")), "x").join(whole.select(F.col("id").alias("y"), F.col("z").alias("zy")), "y")
     from pyspark.ml.functions import vector_to_array

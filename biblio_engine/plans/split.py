@@ -110,6 +110,7 @@ def beyond(scores: DataFrame, phi: float) -> DataFrame:
 
 def consolidate(pairs: DataFrame) -> DataFrame:
     """(id, canonical): names linked as variants share their least id; minima are passed on until none changes."""
+    pairs = pairs.select("x", "y").checkpoint()
     both = pairs.select(F.col("x").alias("a"), F.col("y").alias("b")).union(pairs.select(F.col("y"), F.col("x")))
     now = both.select(F.col("a").alias("id")).distinct().withColumn("canonical", F.col("id"))
     while True:
