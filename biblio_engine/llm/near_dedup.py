@@ -7,10 +7,10 @@
    bucket all are compared with the least one (a star, linear in the bucket), first
    by signature, then exactly on full sets made anew from the texts.
 4. Components of the links by large-star and small-star rounds.
-5. Buckets that still hold several components are the rest: there, all pairs of
-   different components are compared, in square tiles of bounded size that hold
-   the texts, so that no link is lost and only a spanning set of links leaves a
-   tile.  Then components again.
+5. Clusters of connected buckets that still hold several components are the rest:
+   there, all pairs of different components that share a band are compared, in
+   square tiles of bounded size that hold the texts, so that no link is lost and
+   only a spanning set of links leaves a tile.  Then components again.
 
 With 20 bands of 3 rows a pair of similarity 0.8 meets in no band with chance
 (1 - 0.8^3)^20, below one in a million.
@@ -86,9 +86,9 @@ def sketches(docs: DataFrame, width: int) -> DataFrame:
 
 
 def buckets(reps: DataFrame) -> DataFrame:
-    """One row a representative and band: rep, band, key (64-bit hash of band number and minima)."""
+    """One row a representative and band: rep, key (64-bit hash of band number and minima)."""
     keys = F.array(*[F.xxhash64(F.lit(i), *[F.get("minima", F.lit(i * ROWS + j)) for j in range(ROWS)]) for i in range(BANDS)])
-    return reps.select("rep", F.posexplode(keys).alias("band", "key"))
+    return reps.select("rep", F.explode(keys).alias("key"))
 
 
 def alike(pairs: DataFrame, reps: DataFrame) -> DataFrame:
@@ -98,11 +98,17 @@ def alike(pairs: DataFrame, reps: DataFrame) -> DataFrame:
     return pairs.join(sig("a"), "a").join(sig("b"), "b").filter(same >= SIGNATURE * BANDS * ROWS).select("a", "b")
 
 
-def confirmed(pairs: DataFrame, docs: DataFrame, reps: DataFrame, width: int) -> DataFrame:
+def texts_of(nodes: DataFrame, docs: DataFrame, reps: DataFrame) -> Table:
+    """rep, minima, text of the given representatives: the one time that texts are shuffled."""
+    wanted = Table(reps.join(nodes, "rep", "left_semi").select("rep", "text_key", "minima"))
+    slim = docs.select(F.col("doc_id").alias("rep"), F.xxhash64("text").alias("text_key"), "text")
+    out = Table(slim.join(wanted.df, ["rep", "text_key"]).dropDuplicates(["rep"]).select("rep", "minima", "text"))
+    wanted.drop()
+    return out
+
+
+def confirmed(pairs: DataFrame, texts: Table, width: int) -> DataFrame:
     """The pairs whose full sets have 100 * intersection >= PERCENT * union."""
-    nodes = pairs.select(F.col("a").alias("rep")).union(pairs.select("b")).distinct()
-    wanted = Table(reps.join(nodes, "rep").select("rep", "text_key"))
-    texts = Table(docs.select(F.col("doc_id").alias("rep"), "text", F.xxhash64("text").alias("text_key")).join(wanted.df, ["rep", "text_key"], "left_semi").dropDuplicates(["rep"]))
     side = lambda c: texts.df.select(F.col("rep").alias(c), F.col("text").alias(f"t{c}"))
     both = pairs.join(side("a"), "a").select("a", "b", "ta").join(side("b"), "b").select("a", "b", "ta", "tb")
 
@@ -126,10 +132,7 @@ def confirmed(pairs: DataFrame, docs: DataFrame, reps: DataFrame, width: int) ->
                 keep = pc.filter(pa.StructArray.from_arrays([batch.column(0), batch.column(1)], ["a", "b"]), pa.array(hit, pa.bool_()))
                 yield pa.RecordBatch.from_arrays([keep.field(0), keep.field(1)], ["a", "b"])
 
-    out = Table(both.mapInArrow(run, "a long, b long"))
-    wanted.drop()
-    texts.drop()
-    return out.df
+    return Table(both.mapInArrow(run, "a long, b long")).df
 
 
 def tiles(rows: DataFrame, sizes: DataFrame, key: str, tile: int) -> DataFrame:
@@ -159,36 +162,32 @@ def common(h: np.ndarray, at: np.ndarray, some: np.ndarray) -> np.ndarray:
     return out.round().astype(np.int64)
 
 
-def leftover(comp: DataFrame, docs: DataFrame, reps: DataFrame, shared: DataFrame, width: int) -> DataFrame:
-    """Links (a, b) between different components inside buckets that hold several: a spanning set for each tile.
+def leftover(comp: DataFrame, texts: Table, clusters: DataFrame, width: int) -> DataFrame:
+    """Links (a, b) between different components inside clusters that hold several: a spanning set for each tile.
 
-    A tile has the texts of its members and confirms on full sets itself, so that
-    pairs never leave it.  A pair is looked at in the first band that it shares only.
+    A cluster is what buckets connect, so that a text is shipped to the tiles of one
+    cluster and not to those of every bucket.  A tile has the texts of its members and
+    confirms on full sets itself, so that pairs never leave it.
     """
-    small_batches(docs.sparkSession)
-    placed = shared.join(comp.withColumnRenamed("node", "rep"), "rep", "left").withColumn("component", F.coalesce("component", "rep"))
+    placed = clusters.select(F.col("node").alias("rep"), F.col("component").alias("cluster")).join(comp.withColumnRenamed("node", "rep"), "rep", "left").withColumn("component", F.coalesce("component", "rep"))
     placed = Table(placed)
-    open_ = placed.df.groupBy("key").agg(F.min("component").alias("lo"), F.max("component").alias("hi"), F.count("*").alias("size")).filter("lo <> hi")
+    open_ = placed.df.groupBy("cluster").agg(F.min("component").alias("lo"), F.max("component").alias("hi"), F.count("*").alias("size")).filter("lo <> hi")
     sizes = Table(open_)
-    rows = Table(placed.df.join(sizes.df.select("key"), "key", "left_semi"))
-    wanted = Table(reps.join(rows.df.select("rep").distinct(), "rep", "left_semi").select("rep", "text_key", "minima"))
-    slim = docs.select(F.col("doc_id").alias("rep"), F.xxhash64("text").alias("text_key"), "text")
-    texts = Table(slim.join(wanted.df, ["rep", "text_key"]).dropDuplicates(["rep"]).select("rep", "minima", "text"))
-    laid = tiles(rows.df, sizes.df, "key", TILE).join(texts.df, "rep")
+    rows = Table(placed.df.join(sizes.df.select("cluster"), "cluster", "left_semi"))
+    laid = tiles(rows.df, sizes.df, "cluster", TILE).join(texts.df, "rep")
 
     def run(key, t):  # without type hints, or Spark tries to read the form from their text
         ci, cj = key[1].as_py(), key[2].as_py()
-        rep, comp, c, band = (t[x].to_numpy() for x in ("rep", "component", "c", "band"))
+        rep, comp, c = (t[x].to_numpy() for x in ("rep", "component", "c"))
         n = len(rep)
-        sig = np.array(t["minima"].to_pylist(), np.int32).reshape(n, BANDS, ROWS)
+        sig = t["minima"].combine_chunks().flatten().to_numpy().reshape(n, BANDS, ROWS)
         left, right = np.flatnonzero(c == ci), np.flatnonzero(c == cj)
         hit = np.zeros((n, n), bool)
         for i in left:
             other = right[comp[right] != comp[i]]
             other = other[other > i] if ci == cj else other
             same = sig[other] == sig[i]
-            first = same.all(2).argmax(1) == band[i]
-            hit[i, other[first & (same.mean((1, 2)) >= SIGNATURE)]] = True
+            hit[i, other[same.all(2).any(1) & (same.mean((1, 2)) >= SIGNATURE)]] = True
         some = np.flatnonzero(hit.any(0) | hit.any(1))
         if not len(some):
             return pa.table({"a": pa.array([], pa.int64()), "b": pa.array([], pa.int64())})
@@ -205,8 +204,8 @@ def leftover(comp: DataFrame, docs: DataFrame, reps: DataFrame, shared: DataFram
         moved = np.flatnonzero(root != np.arange(len(some)))
         return pa.table({"a": rep[some[moved]].astype(np.int64), "b": rep[some[root[moved]]].astype(np.int64)})
 
-    out = Table(laid.groupBy("key", "ci", "cj").applyInArrow(run, "a long, b long").distinct())
-    for x in (placed, sizes, rows, wanted, texts):
+    out = Table(laid.groupBy("cluster", "ci", "cj").applyInArrow(run, "a long, b long").distinct())
+    for x in (placed, sizes, rows):
         x.drop()
     return out.df
 
@@ -220,14 +219,16 @@ def near_duplicates(docs: DataFrame, width: int = 5) -> DataFrame:
     every.drop()
     keyed = buckets(reps)
     centers = Table(keyed.groupBy("key").agg(F.min("rep").alias("center"), F.count("*").alias("n")).filter("n > 1").select("key", "center"))
-    shared = Table(keyed.join(centers.df, "key"))
+    stars = Table(keyed.join(centers.df, "key").filter("rep <> center").select(F.col("rep").alias("a"), F.col("center").alias("b")).distinct())
     centers.drop()
-    pairs = Table(alike(shared.df.filter("rep <> center").select(F.col("rep").alias("a"), F.col("center").alias("b")).distinct(), reps))
-    links = confirmed(pairs.df, docs, reps, width)
+    pairs = Table(alike(stars.df, reps))
+    texts = texts_of(stars.df.select(F.col("a").alias("rep")).union(stars.df.select("b")).distinct(), docs, reps)
+    links = confirmed(pairs.df, texts, width)
     pairs.drop()
     comp = Table(components(links))
-    more = leftover(comp.df, docs, reps, shared.df.select("rep", "band", "key"), width)
-    shared.drop()
+    more = leftover(comp.df, texts, components(stars.df), width)
+    stars.drop()
+    texts.drop()
     if not more.isEmpty():
         comp = Table(components(links.unionByName(more)))
     owner = reps.select("d1", "d2", "rep").join(comp.df, F.col("rep") == F.col("node"), "left")
