@@ -19,7 +19,7 @@ def rank_curve(ranked: DataFrame, truth: DataFrame) -> DataFrame:
     cols = [F.avg((F.col("pct_rank") <= round(c + 1e-9, 6)).cast("double")).alias(f"c{i}") for i, c in enumerate(CUTS)]
     wide = hits.agg(*cols)
     pairs = F.array(*[F.struct(F.lit(c).alias("cut"), F.round(f"c{i}", 6).alias("share")) for i, c in enumerate(CUTS)])
-    return wide.select(F.explode(pairs).alias("p")).select("p.cut", "p.share")
+    return wide.select(F.explode(pairs).alias("p")).select("p.cut", "p.share").filter("share is not null")
 
 
 def topk_accuracy(scores: DataFrame, truth: DataFrame, ks: tuple[int, ...] = (1, 5, 10)) -> DataFrame:
