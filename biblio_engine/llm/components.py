@@ -11,7 +11,7 @@ import numpy as np
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from .common import Table
+from .common import Table, release
 
 
 def rooted(n: int, a: np.ndarray, b: np.ndarray) -> np.ndarray:
@@ -61,6 +61,7 @@ def components(edges: DataFrame) -> DataFrame:
         now.drop()
         now = _star(after.df, large=False)
         after.drop()
+        release(now.spark)
         row = now.df.agg(F.count("*"), F.sum(F.xxhash64("a", "b").cast("decimal(38,0)")), F.sum(F.hash("b", "a").cast("long"))).first()
         if tuple(row) == sign or not row[0]:
             break

@@ -30,7 +30,7 @@ import pyarrow.compute as pc
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from .common import Table, load
+from .common import Table, load, release
 from .components import components, rooted
 from .textnp import distinct, mixed, pieces, shingles, small_batches, table, words
 
@@ -225,6 +225,7 @@ def near_duplicates(docs: DataFrame, width: int = 5) -> DataFrame:
     texts = texts_of(stars.df.select(F.col("a").alias("rep")).union(stars.df.select("b")).distinct(), docs, reps)
     links = confirmed(pairs.df, texts, width)
     pairs.drop()
+    release(docs.sparkSession)
     comp = Table(components(links))
     more = leftover(comp.df, texts, components(stars.df), width)
     stars.drop()
