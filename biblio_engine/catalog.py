@@ -187,7 +187,10 @@ def _scores(b, model: str, m: str, share=(0.5, 0.3, 0.2)):
     if model == "loo":
         return mixed.own_scores_loo(b, m, *share)
     w = mixed.weights(b, m, *share)
-    return mixed.own_scores(b, *w) if model == "naive" else mixed.own_scores_sampled(b, *w)
+    if model == "naive":
+        return mixed.own_scores(b, *w)
+    # The sampled way reads both vector tables several times.
+    return mixed.own_scores_sampled(b, *[x.persist() for x in w])
 
 
 def _ranked_sql(base, model: str, m: str, share=(0.5, 0.3, 0.2)):
