@@ -311,7 +311,7 @@ def _bayes(kind="cs", mix="mix2", **more):
 
 
 def nb_sql(mixture="coauthor", support="all", model="y", tested="x"):
-    solo = "coalesce(solo::DOUBLE / works, 0)"
+    solo = "coalesce(solo::DOUBLE / nullif(works, 0), 0)"
     freq = "coalesce(n_freq::DOUBLE / nullif(n_freq + n_inf, 0), 0)"
     third = solo if mixture == "printed" else f"(1 - {solo})"
     p = f"CASE WHEN n >= 2 THEN coalesce(n::DOUBLE / nullif(n_freq, 0), 0) * {freq} * (1 - {solo}) ELSE coalesce((coalesce(n, 0) + 0.5::DOUBLE) / nullif(n_inf + 0.5::DOUBLE * v, 0), 0) * (1 - {freq}) * {third} END"
