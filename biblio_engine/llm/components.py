@@ -14,6 +14,10 @@ from pyspark.sql import functions as F
 from .common import Table, release
 
 
+#: Rounds on at most so many edges run in one task (a few MB): dealing them out would cost more than the work.
+FEW = 250_000
+
+
 def rooted(n: int, a: np.ndarray, b: np.ndarray) -> np.ndarray:
     """The least connected position of each position, by repeated minima."""
     root = np.arange(n)
@@ -28,43 +32,49 @@ def rooted(n: int, a: np.ndarray, b: np.ndarray) -> np.ndarray:
     return root
 
 
-def _star(edges: DataFrame, large: bool) -> Table:
+def _star(edges: DataFrame, large: bool, few: bool) -> Table:
     """Both stars: point a node's neighbours (the larger ones, or all smaller ones and itself) at the least of them.
 
-    The minima are written first: a join of two plain exchanges is one whose hot keys Spark can split.
+    ``few`` edges stay in one task, which needs no exchange.  Otherwise the minima are
+    written first: a join of two plain exchanges is one whose hot keys Spark can split.
     """
+    a, b = F.col("a"), F.col("b")
     if large:
-        both = edges.select(F.col("a").alias("u"), F.col("b").alias("v")).unionByName(edges.select(F.col("b").alias("u"), F.col("a").alias("v")))
+        both = edges.select(F.explode(F.array(F.struct(a.alias("u"), b.alias("v")), F.struct(b.alias("u"), a.alias("v")))).alias("e")).select("e.u", "e.v")
     else:
-        both = edges.select(F.greatest("a", "b").alias("u"), F.least("a", "b").alias("v"))
-    least = both.groupBy("u").agg(F.min("v").alias("m"))
-    written = Table(least.withColumn("m", F.least("u", "m")))
-    least = written.df
-    joined = both.join(least, "u")
+        both = edges.select(F.greatest(a, b).alias("u"), F.least(a, b).alias("v"))
+    both = both.coalesce(1) if few else both
+    least = both.groupBy("u").agg(F.min("v").alias("m")).withColumn("m", F.least("u", "m"))
+    written = None if few else Table(least)
+    least = least if few else written.df
+    out = both.join(least, "u")
     if large:
-        out = joined.filter("v > u").select(F.col("v").alias("a"), F.col("m").alias("b"))
-    else:
-        own = least.select(F.col("u").alias("a"), F.col("m").alias("b"))
-        out = joined.select(F.col("v").alias("a"), F.col("m").alias("b")).unionByName(own)
+        out = out.filter("v > u").select(F.col("v").alias("a"), F.col("m").alias("b"))
+    else:  # a node's own edge comes with the row of its least neighbour
+        to_least = F.struct(F.col("u").alias("a"), F.col("m").alias("b"))
+        moved = F.struct(F.col("v").alias("a"), F.col("m").alias("b"))
+        out = out.select(F.explode(F.when(F.col("v") == F.col("m"), F.array(to_least)).otherwise(F.array(moved))).alias("e")).select("e.a", "e.b")
     out = Table(out.filter("a <> b").distinct())
-    written.drop()
+    if written:
+        written.drop()
     return out
 
 
-def components(edges: DataFrame) -> DataFrame:
+def components(edges: DataFrame, few: int = FEW) -> DataFrame:
     """(node, component) for all nodes of ``edges`` (a, b longs); component: the least node reachable."""
     now = Table(edges.select("a", "b").filter("a <> b").select(F.greatest("a", "b").alias("a"), F.least("a", "b").alias("b")).distinct())
-    sign = None
-    while True:
+    sign, size = None, now.df.count()
+    while size:
         # Stable when neither star changes the edges; two independent sums tell edge sets apart.
-        after = _star(now.df, large=True)
+        after = _star(now.df, True, size <= few)
         now.drop()
-        now = _star(after.df, large=False)
+        now = _star(after.df, False, size <= few)
         after.drop()
-        release(now.spark)
+        if size > few:
+            release(now.spark)
         row = now.df.agg(F.count("*"), F.sum(F.xxhash64("a", "b").cast("decimal(38,0)")), F.sum(F.hash("b", "a").cast("long"))).first()
-        if tuple(row) == sign or not row[0]:
+        if tuple(row) == sign:
             break
-        sign = tuple(row)
+        sign, size = tuple(row), row[0]
     stars = now.df
     return stars.select(F.col("a").alias("node"), F.col("b").alias("component")).unionByName(stars.select(F.col("b").alias("node"), F.col("b").alias("component")).distinct())

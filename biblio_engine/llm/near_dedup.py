@@ -102,7 +102,9 @@ def texts_of(nodes: DataFrame, docs: DataFrame, reps: DataFrame) -> Table:
     """rep, minima, text of the given representatives: the one time that texts are shuffled."""
     wanted = Table(reps.join(nodes, "rep", "left_semi").select("rep", "text_key", "minima"))
     slim = docs.select(F.col("doc_id").alias("rep"), F.xxhash64("text").alias("text_key"), "text")
-    out = Table(slim.join(wanted.df, ["rep", "text_key"]).dropDuplicates(["rep"]).select("rep", "minima", "text"))
+    # Joined by rep alone, so that texts already lie where their repeated rows are dropped.
+    both = slim.withColumnRenamed("text_key", "own_key").join(wanted.df, "rep").filter("own_key = text_key")
+    out = Table(both.dropDuplicates(["rep"]).select("rep", "minima", "text"))
     wanted.drop()
     return out
 
@@ -231,7 +233,8 @@ def near_duplicates(docs: DataFrame, width: int = 5) -> DataFrame:
     stars.drop()
     texts.drop()
     if not more.isEmpty():
-        comp = Table(components(links.unionByName(more)))
+        found = comp.df.select(F.col("node").alias("a"), F.col("component").alias("b"))
+        comp = Table(components(found.unionByName(more)))
     owner = reps.select("d1", "d2", "rep").join(comp.df, F.col("rep") == F.col("node"), "left")
     owner = Table(owner.select("d1", "d2", F.coalesce("component", "rep").alias("component_id"))).df
     full = slim.filter("n_shingles > 0 and doc_id is not null").join(owner, ["d1", "d2"])

@@ -299,7 +299,8 @@ def test_deduplicate_keeps_one_of_each(make):
     assert near_dedup.near_duplicates(make([])).count() == 0
 
 
-def test_components_against_union_find(spark):
+@pytest.mark.parametrize("few", [0, components.FEW])
+def test_components_against_union_find(spark, few):
     r = random.Random(7)
     edges = [(r.randrange(400), r.randrange(400)) for _ in range(220)] + [(i, i + 1) for i in range(500, 560)] + [(600, x) for x in range(601, 700)]
     at = {}
@@ -312,7 +313,7 @@ def test_components_against_union_find(spark):
     for a, b in edges:
         a, b = root(a), root(b)
         at[max(a, b)] = min(a, b)
-    got = {r.node: r.component for r in components.components(spark.createDataFrame(edges, "a long, b long")).collect()}
+    got = {r.node: r.component for r in components.components(spark.createDataFrame(edges, "a long, b long"), few).collect()}
     assert got == {x: root(x) for e in edges if e[0] != e[1] for x in e}
 
 
