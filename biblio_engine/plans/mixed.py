@@ -90,7 +90,8 @@ def detect_threshold(b: Bibliography, scores: DataFrame, tau: float) -> DataFram
     """(citation_id, owner, guess, score): works that fit another author beyond a cut-off, with the best such author."""
     held = b.citations.select(F.col("citation_id").alias("query"), F.col("collection_id").alias("owner"))
     other = scores.join(held, "query").filter((F.col("id") != F.col("owner")) & (F.round("score", 9) >= tau))
-    return other.groupBy(F.col("query").alias("citation_id"), "owner").agg(F.max_by("id", F.struct(F.round("score", 9), -F.col("id"))).alias("guess"), F.max(F.round("score", 9)).alias("score"))
+    order = F.struct(F.round("score", 9), -F.col("id"))
+    return other.groupBy(F.col("query").alias("citation_id"), "owner").agg(F.max_by("id", order).alias("guess"), F.max_by("score", order).alias("score"))
 
 
 def clean(b: Bibliography, flags: DataFrame) -> Bibliography:
