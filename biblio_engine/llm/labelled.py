@@ -11,6 +11,17 @@ def held_out(parts: int, rest: int) -> Column:
     return F.coalesce(F.crc32(F.col("doc_id").cast("string")) % parts == rest, F.lit(False))
 
 
+def aside() -> Column:
+    """A fifth of all ids, by a hash of its own: kept out of fitting, for calibration."""
+    return F.coalesce(F.pmod(F.xxhash64(F.lit("aside"), "doc_id"), F.lit(5)) == 4, F.lit(False))
+
+
+def training_rows(labels: DataFrame, label: str) -> DataFrame:
+    """doc_id and label of every labelled row that is not held out, each id once."""
+    rows = labels.select("doc_id", F.col(label).alias("label")).filter("doc_id is not null and label in (0, 1)")
+    return rows.filter(~held_out(5, 0)).dropDuplicates(["doc_id"])
+
+
 def sample_ids(rows: DataFrame, by: str, most: int, salt: str = "fit") -> DataFrame:
     """About ``most`` ids at most of every value of ``by``: those whose hash is below most / count.  No row is moved."""
     counts = rows.groupBy(by).agg(F.count("*").alias("_n"))
@@ -18,10 +29,10 @@ def sample_ids(rows: DataFrame, by: str, most: int, salt: str = "fit") -> DataFr
     return rows.join(counts, by).filter(u * F.col("_n") < most).drop("_n")
 
 
-def training_texts(docs: DataFrame, labels: DataFrame, label: str, most: int, max_chars: int):
-    """Texts and labels of at most about ``most`` training rows of each label, longest ``max_chars``, as pandas."""
-    rows = labels.select("doc_id", F.col(label).alias("label")).filter("doc_id is not null and label in (0, 1)").filter(~held_out(5, 0))
-    chosen = sample_ids(rows.dropDuplicates(["doc_id"]), "label", most)
+def training_texts(docs: DataFrame, labels: DataFrame, label: str, most: int, max_chars: int, spare: Column | None = None):
+    """Texts and labels of at most about ``most`` training rows of each label but the ``spare`` ones, longest ``max_chars``, as pandas."""
+    rows = training_rows(labels, label)
+    chosen = sample_ids(rows if spare is None else rows.filter(~spare), "label", most)
     texts = docs.select("doc_id", "text").filter(F.length("text") <= max_chars)
     # The ids are bounded by ``most`` for each of two labels: they are sent to the scan.
     got = texts.join(F.broadcast(chosen), "doc_id").select("doc_id", "text", "label")

@@ -2,11 +2,14 @@
 
 Words are hashed into an embedding table, each as a whole and by its first bytes
 (so that inflected and compound forms share weights), convolved by filters of
-widths 1 to 3 and max-pooled over overlapping chunks that cover the whole text.  A part of the training rows is set aside to
+widths 1 to 3 and max-pooled over overlapping chunks that cover the whole text.  A fifth of the training rows, by hash, is
+set aside: all of them are scored over the cluster, and the counts of their scores
 calibrate one decision threshold a language; the score itself sees the text only.
 
-Fitting uses a bounded sample: at most about ``most`` labelled rows of each label,
-each of at most ``max_chars`` characters.  Scoring reads every text whole.
+Fitting uses a bounded sample of the others: at most about ``most`` labelled rows of
+each label, each of at most ``max_chars`` characters; the two labels are weighed back
+to their shares among all training rows by shifting the output's bias, so that the
+score does not depend on how much was sampled.  Scoring reads every text whole.
 
 Defined results: null and empty texts get the score of a text without words;
 repeated rows are scored each; without any labelled row of both kinds every score
@@ -25,13 +28,15 @@ from pyspark.sql import functions as F
 
 from .common import load
 from .convnet import ConvNet
-from .labelled import held_out, training_texts
+from .labelled import aside, held_out, training_rows, training_texts
 from .textnp import pieces, small_batches, table, words
 
 VOCAB = 1 << 15
 PREFIXES = (5, 7)
 HALF = 32
 CODES = table("letters")
+#: Steps a unit of log odds in which scores are counted for calibration.
+STEPS = 50
 
 
 @dataclass
@@ -53,29 +58,46 @@ def word_ids(h: np.ndarray) -> np.ndarray:
     return (h % np.uint64(VOCAB - 1)).astype(np.int64) + 1
 
 
-def calibrate(scores: np.ndarray, labels: np.ndarray, langs: list[str]) -> dict[str, float]:
-    """The threshold of best F1 for every language with enough rows of both labels, and over all."""
+def calibrate(counts: list[tuple[str | None, int, int, int]]) -> dict[str, float]:
+    """The threshold of best F1 for every language with enough rows of both labels, and over all.
 
-    def best(s: np.ndarray, y: np.ndarray) -> float:
-        order = np.argsort(-s, kind="stable")
-        hits = np.cumsum(y[order])
-        f1 = 2 * hits / (np.arange(1, len(s) + 1) + y.sum())
-        top = np.flatnonzero(f1 >= f1.max() - 1e-12)
-        k = int(top[len(top) // 2])
-        below = s[order[k + 1]] if k + 1 < len(s) else 0.0
-        return float(np.clip((s[order[k]] + below) / 2, 0.3, 0.9))
-
-    out = {"": best(scores, labels) if labels.any() and not labels.all() else 0.5}
-    of = np.array(langs, dtype=object)
-    for lang in sorted(set(langs) - {""}):
-        mine = of == lang
-        if min(labels[mine].sum(), (1 - labels[mine]).sum()) >= 20:
-            out[lang] = best(scores[mine], labels[mine])
-    return out
+    ``counts``: language, label, step of the log odds, rows.
+    """
 
-
-def fit(docs: DataFrame, labels: DataFrame, most: int = 1500, max_chars: int = 30_000, epochs: int = 5) -> Model:
-    got = training_texts(docs, labels, "toxic", most, max_chars)
+    def best(rows: list[tuple[int, int, int]]) -> float:
+        y, step, n = np.array(rows, np.int64).T
+        steps, at = np.unique(-step, return_inverse=True)
+        every, hits = np.bincount(at, n), np.bincount(at, n * y)
+        f1 = 2 * np.cumsum(hits) / (np.cumsum(every) + hits.sum())
+        top = np.flatnonzero(f1 >= f1.max() - 1e-12)
+        low = -steps[top[len(top) // 2]] / STEPS  # the lower edge of the last step that is rejected
+        return float(1 / (1 + np.exp(-low)))
+
+    def of(rows: list[tuple[int, int, int]], label: int) -> int:
+        return sum(n for y, _, n in rows if y == label)
+
+    by = {"": [(y, step, n) for _, y, step, n in counts]}
+    out = {"": best(by[""]) if min(of(by[""], 0), of(by[""], 1)) else 0.5}
+    for lang, y, step, n in counts:
+        if lang:
+            by.setdefault(lang, []).append((y, step, n))
+    return out | {x: best(rows) for x, rows in by.items() if x and min(of(rows, 0), of(rows, 1)) >= 20}
+
+
+def score_counts(docs: DataFrame, known: DataFrame, model: Model) -> list[tuple[str | None, int, int, int]]:
+    """How many rows set aside have each language, label and step of the score: bounded by the steps, whatever the rows."""
+    lang = F.col("lang") if "lang" in docs.columns else F.lit(None).cast("string")
+    # Texts are filtered by id before the join: only those set aside are moved.
+    texts = docs.select("doc_id", lang.alias("lang"), "text").filter(aside() & ~held_out(5, 0))
+    rows = texts.join(known.filter(aside()), "doc_id").select("lang", F.col("label").cast("int").alias("label"), "text")
+    s = F.greatest(F.least("score", F.lit(1 - 1e-9)), F.lit(1e-9))
+    step = F.floor(F.log(s / (1 - s)) * STEPS).alias("step")
+    return [tuple(r) for r in scored(rows, model, ("lang", "label")).groupBy("lang", "label", step).count().collect()]
+
+
+def fit(docs: DataFrame, labels: DataFrame, most: int = 1500, max_chars: int = 30_000, epochs: int = 5, limits: bool = True) -> Model:
+    """The network and, with ``limits``, the decision thresholds."""
+    got = training_texts(docs, labels, "toxic", most, max_chars, aside())
     y = got["label"].to_numpy(np.float32)
     if not len(y) or y.min() == y.max():
         return Model(None, {"": 0.5})
@@ -84,15 +106,13 @@ def fit(docs: DataFrame, labels: DataFrame, most: int = 1500, max_chars: int = 3
         h, at = words(data, offsets, CODES, PREFIXES)
         ids = word_ids(h)
         texts += [ids[i:j] for i, j in zip(at[:-1], at[1:], strict=True)]
-    aside = np.arange(len(y)) % 5 == 4
-    own = np.flatnonzero(~aside)
-    net = ConvNet(VOCAB, half=HALF).fit([texts[i] for i in own], y[own], epochs)
+    net = ConvNet(VOCAB, half=HALF).fit(texts, y, epochs)
+    known = training_rows(labels, "toxic")
+    share, mine = known.agg(F.avg(F.col("label").cast("double"))).first()[0], float(y.mean())
+    net.weights["bias"] += np.float32(np.log(share / (1 - share)) - np.log(mine / (1 - mine)))
     model = Model(net, {"": 0.5})
-    langs = docs.select("doc_id", "lang").join(F.broadcast(docs.sparkSession.createDataFrame([(int(i),) for i in got["doc_id"][aside]], "doc_id long")), "doc_id").collect() if "lang" in docs.columns and aside.any() else []
-    by_id = {r["doc_id"]: r["lang"] or "" for r in langs}
-    if aside.any():
-        scores = model.score(pa.array(got["text"][aside], pa.string()))
-        model.thresholds = calibrate(scores, y[aside], [by_id.get(i, "") for i in got["doc_id"][aside]])
+    if limits:
+        model.thresholds = calibrate(score_counts(docs, known, model))
     return model
 
 
@@ -126,6 +146,6 @@ def reject(docs: DataFrame, model: Model) -> DataFrame:
 
 def query(spark, sf_dir: str) -> DataFrame:
     docs = load(spark, sf_dir, "documents")
-    model = fit(docs, load(spark, sf_dir, "labels"))
+    model = fit(docs, load(spark, sf_dir, "labels"), limits=False)
     out = scored(docs.withColumn("held_out", held_out(5, 0)), model, ("doc_id", "held_out"))
     return out.withColumn("predicted", (F.col("score") >= 0.5).cast("int"))

@@ -104,6 +104,23 @@ def test_toxic_words_are_rejected_and_clean_rows_kept(spark, sf, make):
     assert toxicity.reject(make(EDGE), none).count() == len(EDGE)
 
 
+def test_toxicity_keeps_the_label_share_when_sampled(spark):
+    r = random.Random(2)
+    docs, labels = [], []
+    for i in range(4000):
+        toxic = int(r.random() < 0.1)
+        words = [f"w{r.randrange(200)}" for _ in range(12)] + ["zzz"] * (r.random() < (0.8 if toxic else 0.2))
+        docs.append((i, " ".join(words), "en"))
+        labels.append((i, toxic))
+    docs, labels = spark.createDataFrame(docs, "doc_id long, text string, lang string"), spark.createDataFrame(labels, "doc_id long, toxic int")
+    model = toxicity.fit(docs, labels, most=200)
+    rows = toxicity.scored(docs, model, ("doc_id",)).join(labels, "doc_id").collect()
+    assert abs(np.mean([x.score for x in rows]) - 0.1) < 0.05
+    # A third of the carriers of the word are toxic, but most of them in a sample of equal parts.
+    assert np.mean([x.score >= 0.5 for x in rows if not x.toxic]) < 0.1
+    assert toxicity.calibrate([("en", 1, 40, 30), ("en", 0, 40, 20), ("en", 0, -100, 500), ("de", 1, 0, 3)])["en"] == pytest.approx(1 / (1 + math.exp(-0.8)))
+
+
 def test_networks_score_as_they_are_trained():
     r = np.random.default_rng(1)
     for half in (None, 3):
