@@ -11,9 +11,16 @@ component, links are then counted exactly: members within half the link angle of
 its least member link with each other by the triangle inequality of angles, and
 only the others are compared, in square tiles of bounded size.
 
-The number of passes follows from the number of vectors n, the window w and the
-wanted recall r of a pair at the threshold angle t: a pass keeps a pair together
-with chance p = (1 - t / pi) ^ log2(n / w), so (1 - p) ^ passes <= 1 - r.
+The first passes follow from the number of vectors n, the window w and the wanted
+recall r of a pair at the threshold angle t, as if bits split the vectors evenly: a
+pass keeps a pair together with chance p = (1 - t / pi) ^ log2(n / w), so
+(1 - p) ^ passes <= 1 - r.  Every pass also measures, for each vector, after how many
+bits the neighbours outside its window have parted from it; with that number for the
+exponent, a vector is open while its own (1 - p)'s multiply to more than 1 - r.  A
+pair can be missed only if both are open.  Open vectors get further passes among
+themselves while those close them; the rest, as in a dense group whose members
+mostly do not link, is compared exactly in tiles, without the pairs inside one
+large component found so far.  That rest costs the square of its size.
 
 Equal vectors are one class with a multiplicity.  Defined results: vectors that
 are null, empty, zero, or hold null or non-finite components link with nothing;
@@ -38,6 +45,8 @@ COSINE = 0.95
 WINDOW, BLOCK, TILE = 128, 2048, 1024
 BITS, AT_ONCE = 96, 4
 RECALL = 0.9995
+#: Open vectors of a chunk that are compared at once, and up to how many no further pass is tried.
+EXACT, FEW = 4096, 16384
 
 
 def usable(v):
@@ -79,8 +88,20 @@ def hashed(reps: DataFrame, numbers: list[int]) -> DataFrame:
     return reps.select("rep", "v").mapInArrow(run, "rep long, v array<double>, pass int, dims int, key binary")
 
 
-def neighbours(ordered: DataFrame, cosine: float) -> DataFrame:
-    """Links (a, b) among neighbours of the total order (pass, dims, key, rep), a spanning set a block."""
+def parted(keys: np.ndarray, window: int) -> np.ndarray:
+    """Of sorted keys (rows of bytes): the most leading bits that each shares with a key ``window`` places away, -1 without one."""
+    out = np.full(len(keys), -1)
+    if len(keys) > window:
+        bits = np.unpackbits(keys[window:] ^ keys[:-window], axis=1)
+        same = np.where(bits.any(1), bits.argmax(1), bits.shape[1])
+        out[:-window] = same
+        out[window:] = np.maximum(out[window:], same)
+    return out
+
+
+def neighbours(ordered: DataFrame, cosine: float) -> tuple[DataFrame, DataFrame]:
+    """Links (a, b) among neighbours of the total order (pass, dims, key, rep), a spanning set a block; (rep, miss): the
+    logarithm of the chance that all these passes miss a pair of the vector at the threshold."""
     spark = ordered.sparkSession
     parts = int(spark.conf.get("spark.sql.shuffle.partitions"))
     order = ["pass", "dims", "key", "rep"]
@@ -92,11 +113,11 @@ def neighbours(ordered: DataFrame, cosine: float) -> DataFrame:
         starts.append((part, total))
         total += n
     if not starts:
-        return spark.createDataFrame([], "a long, b long")
+        return spark.createDataFrame([], "a long, b long"), spark.createDataFrame([], "rep long, miss double")
     offsets = F.broadcast(spark.createDataFrame(starts, "part long, start long"))
     ranked = placed.df.withColumn("part", F.shiftright("place", 33)).join(offsets, "part")
     rank = F.col("start") + F.col("place").bitwiseAND(F.lit((1 << 33) - 1))
-    ranked = ranked.select("rep", "v", "pass", "dims", rank.alias("rank"))
+    ranked = ranked.select("rep", "v", "pass", "dims", "key", rank.alias("rank"))
     block = F.floor(F.col("rank") / BLOCK)
     late = (F.col("rank") % BLOCK >= BLOCK - WINDOW) & (block < (total - 1) // BLOCK)
     ranked = ranked.withColumn("block", F.explode(F.when(late, F.array(block, block + 1)).otherwise(F.array(block))))
@@ -105,9 +126,11 @@ def neighbours(ordered: DataFrame, cosine: float) -> DataFrame:
         t = t.sort_by("rank")
         rep, ps, dims = (t[c].to_numpy() for c in ("rep", "pass", "dims"))
         cuts = np.flatnonzero((ps[1:] != ps[:-1]) | (dims[1:] != dims[:-1])) + 1
-        a, b = [], []
+        a, b, bits = [], [], []
+        keys = np.frombuffer(b"".join(t["key"].to_pylist()), np.uint8).reshape(len(rep), -1)
         for i, j in zip([0, *cuts], [*cuts, len(rep)], strict=True):
             x = matrix(t["v"].slice(i, j - i))
+            bits.append(parted(keys[i:j], WINDOW))
             for k in range(0, len(x), WINDOW):
                 s = x[k : k + WINDOW] @ x[k : k + 2 * WINDOW].T
                 r, c = np.nonzero(s >= cosine)
@@ -116,11 +139,77 @@ def neighbours(ordered: DataFrame, cosine: float) -> DataFrame:
                 b.append(i + k + c[ok])
         root = rooted(len(rep), np.concatenate(a), np.concatenate(b))
         linked = np.flatnonzero(root != np.arange(len(rep)))
-        return pa.table({"a": rep[linked].astype(np.int64), "b": rep[root[linked]].astype(np.int64)})
+        none = np.full(len(linked), -1)
+        return pa.table({"a": np.append(rep[linked], rep).astype(np.int64), "b": np.append(rep[root[linked]], rep).astype(np.int64), "pass": np.append(none, ps).astype(np.int32), "bits": np.append(none, np.concatenate(bits)).astype(np.int32)})
 
-    out = Table(ranked.groupBy("block").applyInArrow(compare, "a long, b long").distinct())
+    raw = Table(ranked.groupBy("block").applyInArrow(compare, "a long, b long, pass int, bits int"))
     placed.drop()
-    return out.df
+    links = Table(raw.df.filter("pass < 0").select("a", "b").distinct())
+    same = 1 - math.acos(cosine) / math.pi
+    # A vector near a block's border is in two blocks; each side of its window is whole in one of them.
+    bits = raw.df.filter("pass >= 0").groupBy(F.col("a").alias("rep"), "pass").agg(F.max("bits").alias("bits"))
+    miss = F.log(F.greatest(1 - F.pow(F.lit(same), F.col("bits") + 1), F.lit(1e-12)))
+    misses = Table(bits.groupBy("rep").agg(F.sum(miss).alias("miss")))
+    raw.drop()
+    return links.df, misses.df
+
+
+def exact_links(rows: DataFrame, comp: DataFrame | None, cosine: float) -> DataFrame:
+    """Links (a, b) of all pairs of rows (rep, v), a spanning set a tile; pairs inside a large component of ``comp`` are left out."""
+    rows = rows.select("rep", "v", F.size("v").alias("dims"))
+    rows = rows.join(comp.withColumnRenamed("node", "rep"), "rep", "left") if comp is not None else rows.withColumn("component", F.lit(None).cast("long"))
+    big = rows.groupBy("component").count().filter(F.col("component").isNotNull() & (F.col("count") > EXACT // 4)).select("component", F.col("component").alias("owner"))
+    rows = Table(rows.join(F.broadcast(big), "component", "left").select("rep", "v", "dims", "owner"))
+    # One row for each large component, one for all others: fewer than 1 + 4 / EXACT of the rows.
+    first, counts = {}, []
+    for dims, owner, n in rows.df.groupBy("dims", "owner").count().collect():
+        g = -(-n // EXACT)
+        counts.append((dims, owner, g, first.get(dims, 0)))
+        first[dims] = first.get(dims, 0) + g
+    chunks = rows.df.sparkSession.createDataFrame([(*c, first[c[0]]) for c in counts], "dims int, owner long, g long, first long, total long")
+    laid = rows.df.alias("r").join(F.broadcast(chunks).alias("c"), (F.col("r.dims") == F.col("c.dims")) & F.col("r.owner").eqNullSafe(F.col("c.owner"))).select("rep", "v", "r.dims", "r.owner", "g", "first", "total")
+    laid = laid.withColumn("c", F.col("first") + F.pmod(F.xxhash64("rep", F.lit("exact")), F.col("g")))
+    laid = laid.withColumn("j", F.explode(F.sequence(F.lit(0).cast("long"), F.col("total") - 1)))
+    laid = laid.filter("owner is null or j < first or j >= first + g")
+    laid = laid.select("rep", "v", "dims", "c", F.least("c", "j").alias("ci"), F.greatest("c", "j").alias("cj"))
+
+    def compare(key, t):
+        rep, c, x = t["rep"].to_numpy(), t["c"].to_numpy(), matrix(t["v"])
+        left, right = np.flatnonzero(c == key[1].as_py()), np.flatnonzero(c == key[2].as_py())
+        a, b = np.zeros(0, np.int64), np.zeros(0, np.int64)
+        for k in range(0, len(left), 128):
+            i = left[k : k + 128]
+            r, s = np.nonzero(x[i] @ x[right].T >= cosine)
+            a, b = np.append(a, i[r]), np.append(b, right[s])
+            if len(a) > 1 << 18 or k + 128 >= len(left):
+                root = rooted(len(rep), a, b)
+                a = np.flatnonzero(root != np.arange(len(rep)))
+                b = root[a]
+        return pa.table({"a": rep[a].astype(np.int64), "b": rep[b].astype(np.int64)})
+
+    return Table(laid.groupBy("dims", "ci", "cj").applyInArrow(compare, "a long, b long").distinct()).df
+
+
+def links(reps: DataFrame, cosine: float, recall: float) -> DataFrame:
+    """Links (a, b) whose components are those of all links: passes while they close vectors, then tiles."""
+    n, edges, left, done = reps.count(), None, reps.select("rep", "v", F.lit(0.0).alias("miss")), 0
+    base = more = passes_for(n, cosine=cosine, recall=recall)
+    while True:
+        every, got = list(range(done, done + more)), left
+        for i in range(0, len(every), AT_ONCE):
+            found, missed = neighbours(hashed(left, every[i : i + AT_ONCE]), cosine)
+            edges = found if edges is None else edges.unionByName(found)
+            got = got.join(missed.withColumnRenamed("miss", "_miss"), "rep").withColumn("miss", F.col("miss") + F.col("_miss")).drop("_miss")
+        done += more
+        left = Table(got.filter(F.col("miss") > math.log(1 - recall))).df
+        n, easy = left.agg(F.count("*"), F.percentile_approx("miss", 0.25)).first()
+        # Passes that the easiest quarter of the open vectors still needs.
+        more = math.ceil(done * (math.log(1 - recall) / easy - 1)) if n and easy < 0 else base + 1
+        if n <= FEW or more > base:
+            break
+    if not n:
+        return edges
+    return edges.unionByName(exact_links(left, components(edges) if n > FEW else None, cosine))
 
 
 def link_counts(reps: DataFrame, comp: DataFrame, cosine: float) -> DataFrame:
@@ -164,13 +253,7 @@ def near_duplicates(vectors: DataFrame, cosine: float = COSINE, recall: float =
     least = F.min(F.struct(F.col("vec_id").alias("rep"), "v"))
     classes = rows.filter("v is not null").select("vec_id", "v", d1, d2).groupBy("d1", "d2").agg(least.alias("least"), F.count("*").alias("n"))
     reps = Table(classes.select("d1", "d2", "least.rep", "least.v", "n")).df
-    n = reps.count()
-    edges = None
-    every = list(range(passes_for(n, cosine=cosine, recall=recall)))
-    for i in range(0, len(every), AT_ONCE):
-        found = neighbours(hashed(reps, every[i : i + AT_ONCE]), cosine)
-        edges = found if edges is None else edges.unionByName(found)
-    comp = Table(components(edges)).df
+    comp = Table(components(links(reps, cosine, recall))).df
     others = link_counts(reps.select("rep", "v", "n"), comp, cosine)
     owner = reps.select("d1", "d2", "rep", "n").join(comp, F.col("rep") == F.col("node"), "left").join(others, "rep", "left")
     owner = Table(owner.select("d1", "d2", (F.coalesce("others", F.lit(0)) + F.col("n") - 1).alias("n_links"), F.coalesce("component", "rep").alias("component_id"))).df

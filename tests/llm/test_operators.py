@@ -361,6 +361,25 @@ def test_vector_links_against_brute_force(spark):
     assert vector_dedup.near_duplicates(empty).count() == 0
 
 
+@pytest.mark.parametrize("exact, few", [(4096, 16384), (256, 0)])
+def test_vector_links_in_a_dense_group(spark, monkeypatch, exact, few):
+    r = np.random.default_rng(8)
+    unit = lambda x: x / np.linalg.norm(x, axis=-1, keepdims=True)
+    center, apart = unit(r.normal(size=64)), unit(r.normal(size=(2600, 64)))
+    group = unit(0.9**0.5 * center + 0.1**0.5 * apart[:2000])
+    near = unit(group[:150] + 0.307 * unit(r.normal(size=(150, 64))))
+    copies = unit(unit(r.normal(size=64)) + 0.05 * unit(r.normal(size=(300, 64))))
+    v = np.concatenate([group, near, copies, apart[2000:]])
+    monkeypatch.setattr(vector_dedup, "EXACT", exact, raising=False)
+    monkeypatch.setattr(vector_dedup, "FEW", few, raising=False)
+    df = spark.createDataFrame([(i, x.tolist()) for i, x in enumerate(v)], "vec_id long, embedding array<double>")
+    got = {x.vec_id: (x.n_links, x.component_id) for x in vector_dedup.near_duplicates(df).collect()}
+    a, b = np.nonzero(v @ v.T >= 0.95)
+    root = components.rooted(len(v), a, b)
+    want = {i: (n - 1, c) for i, (n, c) in enumerate(zip(np.bincount(a), root, strict=True))}
+    assert sum(n > 0 for n, _ in want.values()) > 400 and got == want
+
+
 # repeats -----------------------------------------------------------------------------------------------------
 
 
