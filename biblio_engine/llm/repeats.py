@@ -10,6 +10,8 @@
    one shard.  Each shard's text is written to a file in the task's own folder and
    suffix-sorted by external induced sorting; neighbours in the suffix array that
    agree in ``length`` bytes (by 64-bit fingerprints of the windows) are repeats.
+   A minimum whose chunks alone exceed a shard is not sorted: each of their strings
+   is dealt out by its own fingerprints (128 bits), and those that meet are repeats.
 5. The repeats of the chunks are laid back onto the documents and merged into
    spans, judged on the input as it was.
 
@@ -27,7 +29,7 @@ from collections.abc import Iterator
 
 import numpy as np
 import pyarrow as pa
-from pyspark.sql import DataFrame
+from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
 from .common import Table, load
@@ -35,7 +37,7 @@ from .induced import suffix_array
 from .textnp import _power, flat, mixed, small_batches
 
 LENGTH, ANCHOR = 400, 64
-#: Bytes of chunks that a shard is planned for; one minimum is never divided, so a shard may be far larger.
+#: Bytes of chunks that a shard is planned for; a minimum with more is divided by the strings themselves.
 SHARD = 3 << 20
 KEY = ["k1", "k2"]
 LOW = np.uint64(30)
@@ -169,6 +171,41 @@ def solve(shards: DataFrame, length: int) -> DataFrame:
     return shards.mapInArrow(run, "d1 long, d2 long, from_byte long, to_byte long")
 
 
+def fingerprints(cut: DataFrame, length: int) -> DataFrame:
+    """d1, d2, from_byte, f1, f2: two fingerprints of every string of a chunk; input (d1, d2, bytes)."""
+    codes = np.random.default_rng(17).integers(0, 1 << 64, 256, np.uint64)
+
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for batch in batches:
+            for i in range(0, batch.num_rows, 1024):
+                some, row, parts = batch.slice(i, 1024), [], []
+                for j, x in enumerate(some.column(2)):
+                    data = np.frombuffer(x.as_buffer(), np.uint8)
+                    other = np.zeros(len(data) + 1, np.uint64)
+                    np.cumsum(codes[data] * _power(len(data) + 1)[0][: len(data)], out=other[1:])
+                    f = np.stack([rolling(sums(data), length), rolling(other, length)]).view(np.int64)
+                    row.append(np.full(f.shape[1], j))
+                    parts.append(np.concatenate([np.arange(f.shape[1])[None], f]))
+                rows = pa.array(np.concatenate(row), pa.int64())
+                cols = np.concatenate(parts, 1)
+                yield pa.RecordBatch.from_arrays([some.column(0).take(rows), some.column(1).take(rows), *[pa.array(c, pa.int64()) for c in cols]], ["d1", "d2", "from_byte", "f1", "f2"])
+
+    return cut.mapInArrow(run, "d1 long, d2 long, from_byte long, f1 long, f2 long")
+
+
+def meeting(cut: DataFrame, length: int) -> DataFrame:
+    """d1, d2 and a covered range of a chunk, for every string of ``length`` bytes that occurs in two places."""
+    prints = Table(fingerprints(cut, length)).df
+    # Counted first, then joined: a string of very many places is no task's list.
+    twice = Table(prints.groupBy("f1", "f2").agg(F.count("*").alias("c")).filter("c > 1").select("f1", "f2")).df
+    at = F.col("from_byte")
+    found = prints.join(twice, ["f1", "f2"], "left_semi").select("d1", "d2", at)
+    # Of a chunk's strings (fewer than ``length``) only the ends of each unbroken run are needed.
+    w = Window.partitionBy("d1", "d2").orderBy("from_byte")
+    run = found.withColumn("run", at - F.row_number().over(w))
+    return run.groupBy("d1", "d2", "run").agg(F.min("from_byte").alias("from_byte"), (F.max("from_byte") + length).alias("to_byte")).drop("run")
+
+
 def repeats(docs: DataFrame, length: int = LENGTH) -> DataFrame:
     """Every distinct text that has repeats: k1, k2, spans (array of from_byte, to_byte; may touch or overlap)."""
     texts = keyed(docs)
@@ -180,14 +217,23 @@ def repeats(docs: DataFrame, length: int = LENGTH) -> DataFrame:
     source = F.min(F.struct(*KEY, "start", "windows", "least"))
     classes = Table(here.groupBy("d1", "d2").agg(source.alias("s"), F.sum("copies").alias("copies")).select("d1", "d2", "s.*", "copies")).df
     size = F.col("windows") + (length - 1)
-    total = classes.agg(F.sum(size)).first()[0] or 0
+    heavy = Table(classes.groupBy("least").agg(F.sum(size).alias("bytes")).filter(F.col("bytes") > SHARD).select("least", F.lit(True).alias("heavy"))).df
+    any_heavy = not heavy.isEmpty()
+    dealt = classes.join(heavy, "least", "left").withColumn("heavy", F.coalesce("heavy", F.lit(False))) if any_heavy else classes.withColumn("heavy", F.lit(False))
+    total = dealt.filter(~F.col("heavy")).agg(F.sum(size)).first()[0] or 0
     n = max(1, -(-total // SHARD))
-    wanted = classes.groupBy(*KEY).agg(F.collect_list(F.struct("d1", "d2", "start", size.alias("size"), F.pmod(F.xxhash64("least"), F.lit(n)).alias("shard"))).alias("parts"))
+    number = F.when(F.col("heavy"), -1).otherwise(F.pmod(F.xxhash64("least"), F.lit(n)))
+    wanted = dealt.groupBy(*KEY).agg(F.collect_list(F.struct("d1", "d2", "start", size.alias("size"), number.alias("shard"))).alias("parts"))
     wanted = Table(wanted).df
     cutting = texts.select(*KEY, F.encode("text", "UTF-8").alias("raw")).join(wanted, KEY).withColumn("p", F.explode("parts"))
     cutting = cutting.select("p.shard", "p.d1", "p.d2", F.substring("raw", (F.col("p.start") + 1).cast("int"), F.col("p.size").cast("int")).alias("bytes"))
     parts = max(int(docs.sparkSession.conf.get("spark.sql.shuffle.partitions")), n)
+    if any_heavy:
+        cutting = Table(cutting).df
+        divided = meeting(cutting.filter("shard < 0").select("d1", "d2", "bytes"), length)
+        cutting = cutting.filter("shard >= 0")
     found = solve(cutting.repartition(parts, "shard").sortWithinPartitions("shard", "d1", "d2"), length)
+    found = found.unionByName(divided) if any_heavy else found
     whole = classes.filter("copies > 1").select("d1", "d2", F.lit(0).cast("long").alias("from_byte"), size.alias("to_byte"))
     ranges = Table(found.unionByName(whole)).df
     laid = here.select(*KEY, "start", "d1", "d2").join(ranges, ["d1", "d2"])

@@ -411,6 +411,26 @@ def test_repeats_against_brute_force(make, monkeypatch):
     assert repeats.digests(make([])).count() == 0
 
 
+def test_a_heavy_anchor_is_divided(make, monkeypatch):
+    r = random.Random(4)
+    text = lambda n: "".join(r.choices("abcdefgh", k=n))
+    line, passage = text(390), text(380)
+    docs = [(i, text(420) + line + text(420)) for i in range(60)] + [(100 + i, text(90) + passage[:60] + line + text(30)) for i in range(8)]
+    monkeypatch.setattr(repeats, "SHARD", 8000)
+    sorted_bytes = []
+    real = repeats.solve
+
+    def solve(shards, length):
+        sorted_bytes.extend(x.n for x in shards.groupBy("shard").agg(F.sum(F.length("bytes")).alias("n")).collect())
+        return real(shards, length)
+
+    monkeypatch.setattr(repeats, "solve", solve)
+    got = Counter(tuple(x) for x in repeats.digests(make(docs)).select("doc_id", "n_bytes", "n_removed", "n_spans", "kept_sha256").collect())
+    want = brute_repeats(docs, 400)
+    assert got == want and sum(x[2] > 0 for x in want) >= 8
+    assert max(sorted_bytes, default=0) <= 2 * 8000
+
+
 def test_cutting_keeps_rows_and_characters(make):
     passage = "é" * 300
     docs = [(1, "start " + passage + " end"), (2, "other " + passage), (3, "clean"), (4, None)]
