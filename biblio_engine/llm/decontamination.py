@@ -1,6 +1,7 @@
-r"""Benchmark decontamination: size-partitioned MinHash containment search [native].
+r"""Benchmark decontamination: MinHash containment search [native].
 
-Items are partitioned by the size of their shingle sets (powers of two).  The
+Partitioning the search by the size of the items' shingle sets was left out: a size
+class (powers of two) is only computed, and all sizes share one table of sketches.  The
 signature of an item is its bottom-k MinHash sketch: a document that holds at
 least ``threshold`` of q shingles misses at most ``floor((1 - threshold) * q)`` of
 them, so with one more minimum than that it must hold one of the sketch, however
