@@ -1,14 +1,18 @@
-r"""Benchmark decontamination: MinHash containment search [native].
-
-Partitioning the search by the size of the items' shingle sets was left out: a size
-class (powers of two) is only computed, and all sizes share one table of sketches.  The
-signature of an item is its bottom-k MinHash sketch: a document that holds at
-least ``threshold`` of q shingles misses at most ``floor((1 - threshold) * q)`` of
-them, so with one more minimum than that it must hold one of the sketch, however
-long it is.  A document's sketch is all of its minima up to the largest hash of
-any item's sketch.  Candidates meet in an equi-join on hashes, and a document
-with too few shingles for the item's size is out.  Every candidate is verified
-by exact shingle containment on the texts.
+r"""Benchmark decontamination: size-partitioned MinHash containment search [native].
+
+Items are partitioned by shingle width and size class (powers of two of their number of
+shingles).  The signature of an item is its bottom-k MinHash sketch: a document that
+holds at least ``threshold`` of q shingles misses at most ``floor((1 - threshold) * q)``
+of them, so with one more minimum than that it must hold one of the sketch, however
+long it is.  For each partition a document's signature is all of its minima up to the
+largest hash of that partition's sketches, and it has none if it has fewer shingles than
+the partition's least item needs: large items, whose minima are low, are searched with few
+hashes of long documents only.  Candidates meet in an equi-join on partition and hash;
+each is verified by exact shingle containment on the texts.
+
+Documents are read and tokenised once for all partitions.  Of the partitions the driver
+sees one row each (width, class, bound, least need, size): at most ``shingle`` widths times
+the logarithm of the longest item.
 
 An item of fewer words than a shingle is one shingle of its own width.  Defined
 results: items without words are in no document; null and empty texts hold no
@@ -24,8 +28,8 @@ from pyspark.sql import functions as F
 from .common import cut, load, words_of
 
 SHINGLE, THRESHOLD = 5, 0.8
-#: So many sketch hashes are inlined into the scan; more go through a join.
-INLINE = 20_000
+#: Sketches of so many rows in all (some 40 bytes each) are broadcast; more go through a shuffle.
+BROADCAST = 500_000
 
 
 def hashes(words: Column, width: int) -> Column:
@@ -48,46 +52,43 @@ def items_of(items: DataFrame, shingle: int, threshold: float) -> DataFrame:
     return out.withColumn("size_class", F.ceil(F.log2(F.col("n_item").cast("double"))).cast("int"))
 
 
-def sketches(items: DataFrame) -> DataFrame:
+def sketches(items: DataFrame, shingle: int) -> DataFrame:
     """The bottom-k minima of each item: item_id, width, size_class, need, hash."""
-    rows = []
-    for w in sorted(r[0] for r in items.select("width").distinct().collect()):  # at most ``shingle`` values
-        rows.append(items.filter(F.col("width") == w).withColumn("minima", F.array_sort(F.array_distinct(hashes(F.col("words"), w)))))
-    if not rows:
-        return items.select("item_id", "width", "size_class", "need", F.lit(0).cast("long").alias("hash")).limit(0)
-    out = rows[0]
-    for r in rows[1:]:
-        out = out.unionByName(r)
-    return out.select("item_id", "width", "size_class", "need", F.explode(F.slice("minima", F.lit(1), F.col("n_item") - F.col("need") + 1)).alias("hash"))
-
-
-def contaminated(docs: DataFrame, items: DataFrame, shingle: int = SHINGLE, threshold: float = THRESHOLD, inline: int = INLINE) -> DataFrame:
+    own = F.coalesce(*[F.when(F.col("width") == w, hashes(F.col("words"), w)) for w in range(1, shingle + 1)])
+    minima = F.slice(F.array_sort(F.array_distinct(own)), F.lit(1), F.col("n_item") - F.col("need") + 1)
+    return items.select("item_id", "width", "size_class", "need", F.explode(minima).alias("hash"))
+
+
+def candidates(slim: DataFrame, sketch: DataFrame, broadcast: int) -> DataFrame | None:
+    """(doc_id, text_key, item_id): documents that hold a sketch hash of an item and enough shingles; None without items."""
+    per = sketch.groupBy("width", "size_class").agg(F.max("hash").alias("bound"), F.min("need").alias("least"), F.count("*").alias("n"))
+    parts = sorted(per.collect(), key=lambda r: (r.width, r.size_class))
+    if not parts:
+        return None
+    widths = sorted({r.width for r in parts})
+    words = slim.select("doc_id", "text_key", words_of(F.col("text")).alias("words"))
+    grown = words.select("doc_id", "text_key", F.size("words").alias("n_words"), *[hashes(F.col("words"), w).alias(f"h{w}") for w in widths])
+
+    def minima(r) -> Column:
+        low = F.transform(F.array_distinct(F.filter(f"h{r.width}", lambda h: h <= r.bound)), lambda h: F.struct(F.lit(r.width).alias("width"), F.lit(r.size_class).alias("size_class"), h.alias("hash")))
+        return F.when(F.col("n_words") - (r.width - 1) >= r.least, low).otherwise(F.slice(low, 1, 0))
+
+    rows = grown.select("doc_id", "text_key", "n_words", F.explode(F.concat(*[minima(r) for r in parts])).alias("m")).select("doc_id", "text_key", "n_words", "m.*")
+    small = F.broadcast(sketch) if sum(r.n for r in parts) <= broadcast else sketch
+    pairs = rows.join(small, ["width", "size_class", "hash"]).filter(F.col("n_words") - F.col("width") + 1 >= F.col("need"))
+    return pairs.select("doc_id", "text_key", "item_id").distinct()
+
+
+def contaminated(docs: DataFrame, items: DataFrame, shingle: int = SHINGLE, threshold: float = THRESHOLD, broadcast: int = BROADCAST) -> DataFrame:
     """Pairs (doc_id, text_key, item_id, n_item, n_shared, containment) with containment >= threshold.
 
     ``text_key`` (a hash of the text) tells rows of one id but different texts apart.
     """
     spark = docs.sparkSession
     tests = cut(items_of(items, shingle, threshold))
-    sketch = cut(sketches(tests))
-    classes = sketch.groupBy("width").agg(F.max("hash").alias("most"), F.count("*").alias("n")).collect()  # at most ``shingle`` rows
     key = F.xxhash64("text").alias("text_key")
     slim = docs.select("doc_id", "text", key)
-    found = None
-    few = sum(r["n"] for r in classes) <= inline
-    for r in classes:
-        w, most = r["width"], r["most"]
-        words = slim.select("doc_id", "text_key", words_of(F.col("text")).alias("words"))
-        grown = words.select("doc_id", "text_key", F.size("words").alias("n_words"), hashes(F.col("words"), w).alias("hashes"))
-        if few:  # one probe of a constant set a shingle, before any row is made
-            known = [x[0] for x in sketch.filter(F.col("width") == w).select("hash").distinct().collect()]
-            low = F.filter("hashes", lambda h: h.isin(known))
-        else:
-            low = F.filter("hashes", lambda h: h <= most)
-        rows = grown.select("doc_id", "text_key", "n_words", F.explode(F.array_distinct(low)).alias("hash"))
-        mine = sketch.filter(F.col("width") == w)
-        pairs = rows.join(F.broadcast(mine) if few else mine, "hash").filter(F.col("n_words") - w + 1 >= F.col("need"))
-        pairs = pairs.select("doc_id", "text_key", "item_id").distinct()
-        found = pairs if found is None else found.unionByName(pairs)
+    found = candidates(slim, cut(sketches(tests, shingle)), broadcast)
     if found is None:
         return spark.createDataFrame([], docs.select("doc_id", key).join(tests.select("item_id", "n_item"), F.lit(False)).withColumn("n_shared", F.lit(0)).withColumn("containment", F.lit(0.0)).schema)
     found = cut(found)

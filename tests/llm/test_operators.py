@@ -189,8 +189,8 @@ def test_decontamination_against_brute_force(spark, make):
             g = {tuple(v[j : j + n]) for j in range(len(v) - n + 1)} if v else set()
             if g and len(g & {tuple(w[j : j + n]) for j in range(len(w) - n + 1)}) >= 0.8 * len(g) - 1e-9:
                 want.add((d, k))
-    for inline in (20_000, 0):
-        got = {(x.doc_id, x.item_id) for x in decontamination.contaminated(make(docs), bench, inline=inline).collect()}
+    for most in (decontamination.BROADCAST, 0):
+        got = {(x.doc_id, x.item_id) for x in decontamination.contaminated(make(docs), bench, broadcast=most).collect()}
         assert got == want and len(want) > 10
     kept = {x.doc_id for x in decontamination.clean(make(docs), bench).collect()}
     assert kept == {d for d, _ in docs} - {d for d, _ in want}
