@@ -103,7 +103,8 @@ def from_turns(rows: DataFrame) -> DataFrame:
 
 def query(spark, sf_dir: str) -> DataFrame:
     rows = load(spark, sf_dir, "conversations").select("conv_id", "turn", "role", "text")
-    extra = spark.createDataFrame([(-7, 0, "user", PLANTED), (-7, 1, "assistant", PLANTED)], "conv_id long, turn long, role string, text string")
+    planted = F.lit(PLANTED).alias("text")
+    extra = spark.sql("SELECT -7L AS conv_id, * FROM VALUES (0L, 'user'), (1L, 'assistant') AS planted(turn, role)").select("conv_id", "turn", "role", planted)
     out = render(fold(from_turns(rows.unionByName(extra))))
     read = out.withColumn("turns", parse(F.col("formatted"))).withColumn("loss", masked(F.col("formatted"), F.col("loss_spans")))
     said = F.array_join(F.transform("turns", lambda t: F.concat(t["role"], F.lit("\n"), t["text"], F.lit("\n"))), "")

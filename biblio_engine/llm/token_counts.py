@@ -11,6 +11,7 @@ an empty table gives an empty histogram; special-token strings are ordinary text
 from __future__ import annotations
 
 import base64
+import os
 from collections.abc import Iterator, Sequence
 
 import pyarrow as pa
@@ -36,7 +37,9 @@ def encoder(ranks: bytes, pattern: str = PATTERN):
 
 
 def with_lengths(df: DataFrame, text: str = "text", keep: Sequence[str] = (), tokenizer: str = TOKENIZER) -> DataFrame:
-    """The kept columns and ``n_tokens``.  The vocabulary file (under 1 MB) is read once, by the driver."""
+    """The kept columns and ``n_tokens``.  The vocabulary file (under 1 MB) is read once, by the driver, and sent to the tasks."""
+    if not os.path.isfile(tokenizer):
+        raise FileNotFoundError(f"no vocabulary file at {tokenizer}: give its path on the driver as tokenizer=")
     with open(tokenizer, "rb") as f:
         ranks = f.read()
 
