@@ -85,7 +85,8 @@ def hashed(reps: DataFrame, numbers: list[int]) -> DataFrame:
                     n = some.num_rows
                     yield pa.RecordBatch.from_arrays([*some.columns, pa.array(np.full(n, p), pa.int32()), pa.array(np.full(n, dims), pa.int32()), keys], ["rep", "v", "pass", "dims", "key"])
 
-    return reps.select("rep", "v").mapInArrow(run, "rep long, v array<double>, pass int, dims int, key binary")
+    kind = reps.schema["v"].dataType.simpleString()
+    return reps.select("rep", "v").mapInArrow(run, f"rep long, v {kind}, pass int, dims int, key binary")
 
 
 def parted(keys: np.ndarray, window: int) -> np.ndarray:
@@ -217,8 +218,9 @@ def link_counts(reps: DataFrame, comp: DataFrame, cosine: float) -> DataFrame:
     core = math.cos(math.acos(cosine) / 2) + 1e-9
     members = Table(reps.join(comp.withColumnRenamed("node", "rep"), "rep"))
     heads = Table(members.df.filter("rep = component").select("component", F.col("v").alias("head")))
-    dot = F.aggregate(F.zip_with("v", "head", lambda x, y: x * y), F.lit(0.0), lambda s, x: s + x)
-    norm = lambda c: F.sqrt(F.aggregate(c, F.lit(0.0), lambda s, x: s + x * x))
+    wide = lambda x: x.cast("double")
+    dot = F.aggregate(F.zip_with("v", "head", lambda x, y: wide(x) * wide(y)), F.lit(0.0), lambda s, x: s + x)
+    norm = lambda c: F.sqrt(F.aggregate(c, F.lit(0.0), lambda s, x: s + wide(x) * wide(x)))
     near = members.df.join(heads.df, "component").withColumn("core", dot / norm("v") / norm("head") >= core).drop("head")
     near = Table(near)
     sums = Table(near.df.groupBy("component").agg(F.sum(F.when(F.col("core"), F.col("n")).otherwise(0)).alias("w"), F.count(F.when(~F.col("core"), 1)).alias("shell"), F.count("*").alias("size")))
@@ -247,8 +249,9 @@ def link_counts(reps: DataFrame, comp: DataFrame, cosine: float) -> DataFrame:
 def near_duplicates(vectors: DataFrame, cosine: float = COSINE, recall: float = RECALL) -> DataFrame:
     """One row a vector: vec_id, n_links, component_id, kept."""
     ok = usable(F.col("embedding")) & F.col("vec_id").isNotNull()
-    wide = F.col("embedding").cast("array<double>")
-    rows = vectors.select("vec_id", F.when(ok, wide).alias("v"))
+    # Single-precision vectors are shipped as they are; every cosine is computed in double precision.
+    single = vectors.schema["embedding"].dataType.simpleString() == "array<float>"
+    rows = vectors.select("vec_id", F.when(ok, F.col("embedding").cast("array<float>" if single else "array<double>")).alias("v"))
     d1, d2 = F.xxhash64("v").alias("d1"), F.xxhash64(F.lit(1), "v").alias("d2")
     least = F.min(F.struct(F.col("vec_id").alias("rep"), "v"))
     classes = rows.filter("v is not null").select("vec_id", "v", d1, d2).groupBy("d1", "d2").agg(least.alias("least"), F.count("*").alias("n"))
