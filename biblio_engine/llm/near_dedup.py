@@ -38,7 +38,8 @@ BANDS, ROWS = 20, 3
 PERCENT = 80
 #: A pair of similarity 0.8 has a signature below this in one case of a million.
 SIGNATURE = 0.55
-TILE = 512
+#: Texts, and bytes of texts, that a side of a tile is planned for.
+TILE, TILE_BYTES = 512, 4 << 20
 CODES = table("blank")
 
 
@@ -138,7 +139,10 @@ def confirmed(pairs: DataFrame, texts: Table, width: int) -> DataFrame:
 
 
 def tiles(rows: DataFrame, sizes: DataFrame, key: str, tile: int) -> DataFrame:
-    """Rows of large groups repeated for every pair of chunks they belong to: columns ci <= cj."""
+    """Rows of large groups repeated for every pair of chunks they belong to: columns ci <= cj.
+
+    A chunk has about ``tile`` of the units in which ``size`` counts a group.
+    """
     cut = rows.join(sizes.select(key, F.greatest(F.ceil(F.col("size") / tile), F.lit(1)).alias("g")), key)
     cut = cut.withColumn("c", F.pmod(F.xxhash64("rep", F.lit("chunk")), F.col("g")))
     cut = cut.withColumn("j", F.explode(F.sequence(F.lit(0).cast("long"), F.col("g") - 1)))
@@ -173,8 +177,10 @@ def leftover(comp: DataFrame, texts: Table, clusters: DataFrame, width: int) ->
     """
     placed = clusters.select(F.col("node").alias("rep"), F.col("component").alias("cluster")).join(comp.withColumnRenamed("node", "rep"), "rep", "left").withColumn("component", F.coalesce("component", "rep"))
     placed = Table(placed)
-    open_ = placed.df.groupBy("cluster").agg(F.min("component").alias("lo"), F.max("component").alias("hi"), F.count("*").alias("size")).filter("lo <> hi")
-    sizes = Table(open_)
+    open_ = placed.df.groupBy("cluster").agg(F.min("component").alias("lo"), F.max("component").alias("hi"), F.count("*").alias("n")).filter("lo <> hi")
+    # Chunks are cut by number and by bytes: the size is in texts, of TILE_BYTES / TILE bytes each at least.
+    heavy = placed.df.join(open_.select("cluster"), "cluster", "left_semi").join(texts.df.select("rep", F.length("text").alias("bytes")), "rep").groupBy("cluster").agg(F.sum("bytes").alias("bytes"))
+    sizes = Table(open_.join(heavy, "cluster").select("cluster", F.greatest("n", F.ceil(F.col("bytes") * TILE / TILE_BYTES)).alias("size")))
     rows = Table(placed.df.join(sizes.df.select("cluster"), "cluster", "left_semi"))
     laid = tiles(rows.df, sizes.df, "cluster", TILE).join(texts.df, "rep")
 
