@@ -2,6 +2,7 @@
 
 import hashlib
 import math
+import os
 import random
 import re
 from collections import Counter, defaultdict
@@ -411,18 +412,56 @@ def test_repeats_against_brute_force(make, monkeypatch):
     assert repeats.digests(make([])).count() == 0
 
 
+def brute_passages(docs, length):
+    """(doc_id, text without passages, their number and words): runs of ``length`` words that start anywhere else."""
+    texts = [(i, t or "") for i, t in docs]
+    words = [[(m.start(), m.end()) for m in re.finditer(r"[^\x20\x09-\x0D]+", t)] for _, t in texts]
+    key = lambda t, w, j: tuple(t[a:b] for a, b in w[j : j + length])
+    n = Counter(key(t, w, j) for (_, t), w in zip(texts, words, strict=True) for j in range(len(w) - length + 1))
+    out = []
+    for (i, t), w in zip(texts, words, strict=True):
+        gone = [False] * len(w)
+        for j in range(len(w) - length + 1):
+            if n[key(t, w, j)] > 1:
+                gone[j : j + length] = [True] * length
+        runs = [(k, next((j for j in range(k, len(w)) if not gone[j]), len(w))) for k in range(len(w)) if gone[k] and (k == 0 or not gone[k - 1])]
+        kept, at = "", 0
+        for a, b in runs:
+            kept, at = kept + t[at : w[a][0]], w[b - 1][1]
+        out.append((i, kept + t[at:], len(runs), sum(gone)))
+    return Counter(out)
+
+
+def test_passages_against_brute_force(make, monkeypatch):
+    r = random.Random(12)
+    vocabulary = ["a", "bé", "cat", "dog\x0b", "e" * 12, "f", "g.", "\0h", "I"]
+    text = lambda n, blanks=" ": "".join(r.choice(vocabulary) + r.choice(blanks) for _ in range(n))
+    passage, half = text(90), text(55)
+    docs = [(i, text(r.randrange(5, 90), " \n\t") + (passage if i % 3 else half).replace(" ", r.choice([" ", "\n", "  "])) + text(r.randrange(40))) for i in range(40)]
+    docs += [*EDGE, (50, "word " * 120), (51, passage), (52, passage), (53, text(49) + "end"), (54, "x" * 900), (55, "x" * 900), (56, half + "tail"), (57, "un" + half)]
+    form = repeats.Form(50, 8, True)
+    for shard in (repeats.SHARD, 3000):
+        monkeypatch.setattr(repeats, "SHARD", shard)
+        want = brute_passages(docs, 50)
+        got = Counter((x.doc_id, x.n_passages, x.n_passage_words) for x in repeats.digests(make(docs)).collect())
+        assert got == Counter((i, n, w) for (i, _, n, w), c in want.items() for _ in range(c))
+        got = Counter((x.doc_id, x.text or "") for x in repeats.without_repeats(make(docs), (form,)).collect())
+        assert got == Counter((i, t) for (i, t, _, _), c in want.items() for _ in range(c))
+
+
 def test_a_heavy_anchor_is_divided(make, monkeypatch):
     r = random.Random(4)
     text = lambda n: "".join(r.choices("abcdefgh", k=n))
     line, passage = text(390), text(380)
     docs = [(i, text(420) + line + text(420)) for i in range(60)] + [(100 + i, text(90) + passage[:60] + line + text(30)) for i in range(8)]
+    docs += [(200, text(500)), (201, "")]
     monkeypatch.setattr(repeats, "SHARD", 8000)
     sorted_bytes = []
     real = repeats.solve
 
-    def solve(shards, length):
+    def solve(shards, form):
         sorted_bytes.extend(x.n for x in shards.groupBy("shard").agg(F.sum(F.length("bytes")).alias("n")).collect())
-        return real(shards, length)
+        return real(shards, form)
 
     monkeypatch.setattr(repeats, "solve", solve)
     got = Counter(tuple(x) for x in repeats.digests(make(docs)).select("doc_id", "n_bytes", "n_removed", "n_spans", "kept_sha256").collect())
@@ -443,8 +482,30 @@ def test_suffix_array_spills_and_sorts():
     r = np.random.default_rng(0)
     for _ in range(60):
         x = np.append(r.integers(1, r.integers(2, 5), r.integers(1, 150)), 0).astype(np.uint16)
-        sa = induced.suffix_array(x, 10**6, memory=20)
-        assert list(sa) == sorted(range(len(x)), key=lambda i: tuple(x[i:]))
+        for memory in (5, 20, 1000):
+            sa, common = induced.suffix_array(x, 10**6, memory=memory)
+            want = sorted(range(len(x)), key=lambda i: tuple(x[i:]))
+            assert list(sa) == want
+            assert list(common) == [0, *(os.path.commonprefix([list(x[a:]), list(x[b:])]).__len__() for a, b in zip(want, want[1:], strict=False))]
+
+
+def test_sorting_beyond_the_bound_of_memory(monkeypatch):
+    """A text 80 times the bound: queues spill, names are sorted by recursion, arrays lie in files; the order is that in memory."""
+    r = np.random.default_rng(3)
+    part = r.integers(1, 9, 3000)
+    x = np.append(np.concatenate([r.integers(1, 9, 5000), part, r.integers(1, 9, 5000), part, part]), 0).astype(np.uint16)
+    spilled, depths = [], []
+    spill, whole = induced.RunQueue.spill, induced.suffix_array
+    monkeypatch.setattr(induced.RunQueue, "spill", lambda q: (spill(q), spilled.append(q.spilled))[0])
+    monkeypatch.setattr(induced, "suffix_array", lambda t, d, m: (depths.append(type(t)), whole(t, d, m))[1])
+    sa, common = whole(x, 400, 200)
+    assert isinstance(sa, np.memmap) and max(spilled) > 5000 and depths and depths[0] is np.memmap
+    monkeypatch.undo()
+    other, prefix = induced.suffix_array(x, 400)
+    assert not isinstance(other, np.memmap)
+    b = x.tobytes()
+    assert all(b[2 * i : 2 * i + 800] <= b[2 * j : 2 * j + 800] or x[i : i + 400].tolist() <= x[j : j + 400].tolist() for i, j in zip(sa[:-1], sa[1:], strict=True))
+    assert list(common) == list(prefix) and max(common) == 400
 
 
 def test_word_hashes():
