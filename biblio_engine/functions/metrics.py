@@ -6,6 +6,7 @@ shared token get 0 and are kept.
 
 from __future__ import annotations
 
+import numpy as np
 import pandas as pd
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
@@ -104,14 +105,70 @@ def boosted(jaro: Column, a: Column, b: Column, form: str = "standard") -> Colum
     return jaro + (F.greatest(prefix, F.lit(4)) if form == "printed" else F.least(prefix, F.lit(4))) / 10 * (1 - jaro)
 
 
+def _codes(texts: list[str]) -> tuple[np.ndarray, np.ndarray]:
+    """Code points of strings as rows of a matrix, and their lengths."""
+    n = np.array([len(t) for t in texts], np.int64)
+    out = np.zeros((len(texts), int(n.max(initial=0))), np.uint32)
+    flat = np.frombuffer("".join(texts).encode("utf-32-le", "surrogatepass"), np.uint32)
+    out[np.repeat(np.arange(len(texts)), n), np.arange(len(flat)) - np.repeat(np.cumsum(n) - n, n)] = flat
+    return out, n
+
+
+def _low_bits(n: np.ndarray) -> np.ndarray:
+    """Words of 64 bits whose lowest n are set."""
+    n = np.clip(n, 0, 64).astype(np.uint64)
+    return np.where(n == 64, ~np.uint64(0), (np.uint64(1) << np.minimum(n, np.uint64(63))) - np.uint64(1))
+
+
+def jaro_many(a: list[str], b: list[str], form: str = "standard") -> np.ndarray:
+    """Jaro of many pairs of strings of at most 64 characters: a word of bits for the places taken, a step for each character of ``a``."""
+    x, nx = _codes(a)
+    y, ny = _codes(b)
+    window = np.maximum(np.maximum(nx, ny) // 2 - 1, 0)
+    used, got = np.zeros(len(a), np.uint64), np.zeros(len(a), np.uint64)
+    wide = np.zeros((len(a), 64), bool)
+    for i in range(x.shape[1]):
+        wide[:, : y.shape[1]] = y == x[:, i : i + 1]
+        same = np.packbits(wide, axis=1, bitorder="little").view(np.uint64)[:, 0]
+        lo = np.maximum(i - window, 0)
+        reach = _low_bits(np.minimum(i + window + 1, ny)) & ~_low_bits(lo)
+        free = np.where(i < nx, same & reach & ~used, np.uint64(0))
+        first = free & (~free + np.uint64(1))
+        used |= first
+        got |= (first > 0).astype(np.uint64) << np.uint64(i)
+    m = np.bitwise_count(used).astype(np.int64)
+    moved, row = np.zeros(len(a), np.int64), np.arange(len(a))
+    for _ in range(int(m.max(initial=0))):
+        p, q = (v & (~v + np.uint64(1)) for v in (got, used))
+        i, j = (np.bitwise_count(np.where(v > 0, v - np.uint64(1), np.uint64(0))) for v in (p, q))
+        moved += (p > 0) & (x[row, i] != y[row, j])
+        got, used = got & ~p, used & ~q
+    some = np.maximum(m, 1)
+    third = (m - moved) / (2 * some) if form == "printed" else (m - moved // 2) / some
+    return np.where(m > 0, (m / np.maximum(nx, 1) + m / np.maximum(ny, 1) + third) / 3, 0.0)
+
+
+def jaro_all(a: pd.Series, b: pd.Series, form: str = "standard") -> pd.Series:
+    """Jaro of a batch of pairs: short ones together, long ones one by one; a null string has no similarity."""
+    a, b = a.fillna("").to_numpy(object), b.fillna("").to_numpy(object)
+    out = np.zeros(len(a))
+    short = np.array([len(x) <= 64 and len(y) <= 64 for x, y in zip(a, b, strict=True)], bool)
+    for i in range(0, len(some := np.flatnonzero(short)), 4096):
+        at = some[i : i + 4096]
+        out[at] = jaro_many(list(a[at]), list(b[at]), form)
+    for i in np.flatnonzero(~short):
+        out[i] = jaro_of(a[i], b[i], form)
+    return pd.Series(out)
+
+
 @F.pandas_udf(T.DoubleType())
 def jaro_udf(a: pd.Series, b: pd.Series) -> pd.Series:
-    return pd.Series([jaro_of(x, y) for x, y in zip(a, b, strict=True)], dtype="float64")
+    return jaro_all(a, b)
 
 
 @F.pandas_udf(T.DoubleType())
 def jaro_printed_udf(a: pd.Series, b: pd.Series) -> pd.Series:
-    return pd.Series([jaro_of(x, y, "printed") for x, y in zip(a, b, strict=True)], dtype="float64")
+    return jaro_all(a, b, "printed")
 
 
 def jaro_expr(a: Column, b: Column) -> Column:
