@@ -11,6 +11,7 @@ from . import oracles as q
 from .functions import metrics, text
 from .operators import relational
 from .plans import blocking, evaluate, fixtures, learn, mixed, split, textjoin
+from .plans.prepared import Prepared
 from .sources import tables, views
 
 Builder = Callable[[SparkSession, str], DataFrame]
@@ -34,12 +35,11 @@ def oracles() -> dict[str, str]:
 
 def flagship(spark: SparkSession, sf_dir: str) -> DataFrame:
     """Top-5 variants of the 100 busiest names by two steps: sampled names, then coauthors."""
-    c = split_case(spark, sf_dir, "cs")
-    return split.top_k(split.two_step(c.x, c.y, c.bib), 5)
+    return split.top_k(Prepared(spark, sf_dir).two_step(), 5)
 
 
 def split_case(spark, d, kind, mix="mix2"):
-    return fixtures.split_case(views.planted_bib(spark, d, kind), mix)
+    return Prepared(spark, d).split(kind, mix)
 
 
 def _six(df: DataFrame, *cols: str) -> DataFrame:
@@ -62,7 +62,7 @@ add(
     q.ctes([("p", "SELECT s_suppkey, '##' || lower(s_name) || '$$' AS p FROM supplier"), ("g", "SELECT s_suppkey, substr(p, i, 3) AS token FROM (SELECT s_suppkey, p, unnest(generate_series(1, length(p) - 2)) AS i FROM p)")], final="SELECT s_suppkey, token, count(*) AS tf FROM g GROUP BY 1, 2"),
 )
 add("t3_stopwords", lambda s, d: text.counted(text.drop_stopwords(text.words(bench(s, d), "item_id", "text")), "item_id"), q.ctes(BENCH, final=f"SELECT item_id, token, count(*) AS tf FROM tok WHERE token NOT IN ({q.STOP}) GROUP BY 1, 2"))
-add("t4_entities", lambda s, d: mixed.strip_owner(views.planted_bib(s, d, "med")), q.ctes(q.bib("med"), final="SELECT citation_id, author_id FROM co"))
+add("t4_entities", lambda s, d: mixed.strip_owner(Prepared(s, d).bib("med")), q.ctes(q.bib("med"), final="SELECT citation_id, author_id FROM co"))
 for m in ("set", "bag"):
     add(f"t5_{m}", lambda s, d, m=m: text.counted(text.words(bench(s, d), "item_id", "text"), "item_id", m), q.ctes(BENCH, q.counted("tok", "item_id", "t", m), final="SELECT item_id, token, tf::BIGINT AS tf FROM t"))
 add(
@@ -77,14 +77,13 @@ for scheme, norm in (("raw", "l2"), ("log", "l2"), ("raw", "printed"), ("log", "
         return _six(text.tfidf(tf, text.idf(tf, "item_id"), "item_id", scheme, norm), "w")
 
     add(f"t7_tfidf_{scheme}_{norm or 'none'}", _weights, q.ctes(BENCH, q.counted("tok", "item_id", "t"), q.idf("t", "item_id"), q.tfidf("t", "item_id", "idf", "v", scheme, norm), final="SELECT item_id, token, round(w, 6) AS w FROM v"))
-add("t8_fused", lambda s, d: _six(mixed.weights(views.planted_bib(s, d, "med"))[0], "w"), q.ctes(q.bib("med"), q.vectors(), final="SELECT query, token, round(w, 6) AS w FROM vx"))
+add("t8_fused", lambda s, d: _six(mixed.weights(Prepared(s, d).bib("med"))[0], "w"), q.ctes(q.bib("med"), q.vectors(), final="SELECT query, token, round(w, 6) AS w FROM vx"))
 
 # --- text join --------------------------------------------------------------------
 
 
 def _names(s, d, kind="cs", tokenizer="word"):
-    c = split_case(s, d, kind)
-    return split.name_vectors(c.x, c.y, tokenizer)
+    return Prepared(s, d).names(kind, tokenizer=tokenizer)
 
 
 NAMES = q.split("cs") + q.name_vectors()
@@ -97,12 +96,12 @@ for r in ("hash", "floor"):
         return textjoin.sample_once(vy, textjoin.token_mass(vy), rounding=r)
 
     add(f"s3_sample_{r}", _sample, q.ctes(NAMES, q.sampled(rounding=r), final="SELECT id, token, c FROM smp"))
-    add(f"s3_estimate_{r}", lambda s, d, r=r: _six(textjoin.candidates(*_names(s, d), rounding=r), "est"), q.ctes(NAMES, q.sampled(rounding=r), final="SELECT query, id, round(est, 6) AS est FROM est"))
+    add(f"s3_estimate_{r}", lambda s, d, r=r: _six(Prepared(s, d).candidates() if r == "hash" else textjoin.candidates(*_names(s, d), rounding=r), "est"), q.ctes(NAMES, q.sampled(rounding=r), final="SELECT query, id, round(est, 6) AS est FROM est"))
 add("s3_estimate_bernoulli", lambda s, d: _six(textjoin.candidates(*_names(s, d), rounding="bernoulli"), "est"))
-add("s3_estimate_qgram", lambda s, d: _six(textjoin.candidates(*_names(s, d, tokenizer="qgram")), "est"), q.ctes(q.split("cs"), q.name_vectors("qgram"), q.sampled(), final="SELECT query, id, round(est, 6) AS est FROM est"))
-add("s2_per_query", lambda s, d: _six(textjoin.sample_per_query(*_names(s, d)), "est"))
+add("s3_estimate_qgram", lambda s, d: _six(Prepared(s, d).candidates(tokenizer="qgram"), "est"), q.ctes(q.split("cs"), q.name_vectors("qgram"), q.sampled(), final="SELECT query, id, round(est, 6) AS est FROM est"))
+add("s2_per_query", lambda s, d: _six(textjoin.sample_per_query(*_names(s, d)), "est"), q.ctes(NAMES, q.per_query(), final="SELECT query, id, round(est, 6) AS est FROM pq"))
 add("s4_total_mass", lambda s, d: _six(textjoin.total_mass((v := _names(s, d))[0], textjoin.token_mass(v[1])), "tv"), q.ctes(NAMES, q.sampled(), final="SELECT query, round(sum(w * mass), 6) AS tv FROM vx JOIN mass USING (token) GROUP BY 1"))
-add("s5_threshold", lambda s, d: _six(textjoin.candidates(*_names(s, d), theta=0.3), "est"), q.ctes(NAMES, q.sampled(theta=0.3), final="SELECT query, id, round(est, 6) AS est FROM est"))
+add("s5_threshold", lambda s, d: _six(Prepared(s, d).candidates(theta=0.3), "est"), q.ctes(NAMES, q.sampled(theta=0.3), final="SELECT query, id, round(est, 6) AS est FROM est"))
 for mode, need in (("chernoff", "2.0::DOUBLE * ln(20.0::DOUBLE) * sum(w * mass) / (0.25::DOUBLE * 0.1::DOUBLE)"), ("additive", "sum(w * mass) / (0.5::DOUBLE * 0.1::DOUBLE)")):
     add(f"s6_plan_{mode}", lambda s, d, mode=mode: textjoin.plan_sample_size((v := _names(s, d))[0], textjoin.token_mass(v[1]), mode=mode), q.ctes(NAMES, q.sampled(), final=f"SELECT query, ceil(round({need}, 6))::BIGINT AS s FROM vx JOIN mass USING (token) GROUP BY 1"))
 add(
@@ -119,13 +118,13 @@ add(
         final="SELECT query, id, round((coalesce(est, 0) + coalesce(e2, 0)) / 2, 6) AS est FROM est FULL JOIN e2 USING (query, id) WHERE round((coalesce(est, 0) + coalesce(e2, 0)) / 2, 9) >= 0.1",
     ),
 )
-add("s8_verify", lambda s, d: _six(textjoin.verify(textjoin.candidates(*(v := _names(s, d))), *v), "score"), q.ctes(NAMES, q.sampled(), final="SELECT query, id, round(sum(a.w * b.w), 6) AS score FROM est JOIN vx a USING (query) JOIN vy b USING (id, token) GROUP BY 1, 2"))
+add("s8_verify", lambda s, d: _six(textjoin.verify(Prepared(s, d).candidates(), *_names(s, d)), "score"), q.ctes(NAMES, q.sampled(), final="SELECT query, id, round(sum(a.w * b.w), 6) AS score FROM est JOIN vx a USING (query) JOIN vy b USING (id, token) GROUP BY 1, 2"))
 
 
 def _blocking(s, d, kind="cs", size=64, theta=0.1):
-    c = split_case(s, d, kind)
-    v = split.name_vectors(c.x, c.y)
-    return evaluate.blocking(textjoin.candidates(*v, size, theta), textjoin.exact(*v, theta), c.x, c.y)
+    p = Prepared(s, d)
+    c = p.split(kind)
+    return evaluate.blocking(p.candidates(kind, s=size, theta=theta), textjoin.exact(*p.names(kind), theta), c.x, c.y)
 
 
 BLOCKING = "SELECT count(e.id) AS kept, count(x.id) AS exact_pairs, count(*) FILTER (WHERE e.id IS NOT NULL AND x.id IS NOT NULL) AS shared, round(count(*) FILTER (WHERE e.id IS NOT NULL AND x.id IS NOT NULL)::DOUBLE / count(x.id), 6) AS recall, round(1 - count(e.id)::DOUBLE / ((SELECT count(*) FROM qx) * (SELECT count(*) FROM yy)), 6) AS reduction, round(count(e.id)::DOUBLE / (SELECT count(*) FROM qx), 6) AS mean_block FROM est e FULL JOIN ex x ON x.query = e.query AND x.id = e.id"
@@ -138,36 +137,45 @@ def _by_key(s, d):
 
 
 add("s10_by_key", _by_key, q.ctes(q.split("cs"), final="SELECT query, id FROM qx JOIN yy ON split_part(qx.name, ' ', -1) = split_part(yy.name, ' ', -1)"))
-add("s10_canopies", lambda s, d: _checkpointed(s) or blocking.canopies(_names(s, d, "med")[0].withColumnRenamed("query", "id"), 0.1, 0.4))
+def _canopies(s, d):
+    """Canopies over all searched names."""
+    return blocking.canopies(Prepared(s, d).names("med")[1], 0.6, 0.8)
 
 
-def _checkpointed(spark: SparkSession) -> None:
-    """Iterative plans cut their lineage in the shared folder; only where none is set one is chosen."""
-    if spark.sparkContext._jsc.sc().getCheckpointDir().isEmpty():
-        import tempfile
+add("s10_canopies", _canopies)
 
-        given = spark.conf.get("spark.checkpoint.dir", None)
-        spark.sparkContext.setCheckpointDir(given or tempfile.mkdtemp(prefix="biblio-checkpoint-"))
+# --- mixed collections ---------------------------------------------------------------
 
+def planted(s, d, kind):
+    return Prepared(s, d).bib(kind)
+
+
+def injected(s, d, kind):
+    return Prepared(s, d).bib(kind, "false")
+
+
+add("m1_strip_owner", lambda s, d: mixed.strip_owner(injected(s, d, "econ")), q.ctes(q.injected("econ"), final="SELECT co.citation_id, author_id FROM co JOIN cit USING (citation_id) WHERE author_id <> collection_id"))
+
+
+def _sampled(s, d, m="bag", kind="med", filed="own", score="verify"):
+    p = Prepared(s, d)
+    return mixed.label_sampled(*p.fused(kind, filed, m), score=score, index=p.fused_index(kind, filed, m))
 
-# --- mixed collections ---------------------------------------------------------------
 
-planted = views.planted_bib
-add("m1_strip_owner", lambda s, d: mixed.strip_owner(fixtures.inject_false(planted(s, d, "econ"))), q.ctes(q.injected("econ"), final="SELECT co.citation_id, author_id FROM co JOIN cit USING (citation_id) WHERE author_id <> collection_id"))
 for m in ("set", "bag"):
     V = q.bib("med") + q.vectors(m)
     add(f"m2_citation_vectors_{m}", lambda s, d, m=m: mixed.citation_vectors(planted(s, d, "med"), m), q.ctes(V, final="SELECT citation_id, field, token, tf::BIGINT AS tf FROM cv"))
     add(f"m3_author_profiles_{m}", lambda s, d, m=m: mixed.author_profiles(b := planted(s, d, "med"), mixed.citation_vectors(b, m), m), q.ctes(V, final="SELECT author_id, field, token, tf::BIGINT AS tf, m FROM pf"))
-    add(f"m4_similarity_{m}", lambda s, d, m=m: _six(mixed.own_scores(b := planted(s, d, "med"), *mixed.weights(b, m)), "sim"), q.ctes(V, q.OWN, final="SELECT citation_id, collection_id, round(sim, 6) AS sim FROM own"))
-    add(f"m5_label_naive_{m}", lambda s, d, m=m: _six(mixed.label_naive(*mixed.weights(planted(s, d, "med"), m)), "score"), q.ctes(V, q.exact(0.0), q.best("ex"), final="SELECT query, label, round(score, 6) AS score FROM lab"))
-    add(f"m6_label_sampled_{m}", lambda s, d, m=m: _six(mixed.label_sampled(*mixed.weights(planted(s, d, "med"), m)), "score"), q.ctes(V, q.sampled(), [("ver", "SELECT query, id, sum(a.w * b.w) AS score FROM est JOIN vx a USING (query) JOIN vy b USING (id, token) GROUP BY 1, 2")], q.best("ver"), final="SELECT query, label, round(score, 6) AS score FROM lab"))
-add("m6_label_estimate", lambda s, d: _six(mixed.label_sampled(*mixed.weights(planted(s, d, "med")), score="estimate"), "score"), q.ctes(q.bib("med"), q.vectors(), q.sampled(), q.best("est", "est"), final="SELECT query, label, round(score, 6) AS score FROM lab"))
+    add(f"m4_similarity_{m}", lambda s, d, m=m: _six(Prepared(s, d).scores("naive", "med", "own", m), "sim"), q.ctes(V, q.OWN, final="SELECT citation_id, collection_id, round(sim, 6) AS sim FROM own"))
+    add(f"m5_label_naive_{m}", lambda s, d, m=m: _six(mixed.label_naive(*Prepared(s, d).fused("med", m=m)), "score"), q.ctes(V, q.exact(0.0), q.best("ex"), final="SELECT query, label, round(score, 6) AS score FROM lab"))
+    add(f"m6_label_sampled_{m}", lambda s, d, m=m: _six(_sampled(s, d, m), "score"), q.ctes(V, q.sampled(), [("ver", "SELECT query, id, sum(a.w * b.w) AS score FROM est JOIN vx a USING (query) JOIN vy b USING (id, token) GROUP BY 1, 2")], q.best("ver"), final="SELECT query, label, round(score, 6) AS score FROM lab"))
+add("m6_label_estimate", lambda s, d: _six(_sampled(s, d, score="estimate"), "score"), q.ctes(q.bib("med"), q.vectors(), q.sampled(), q.best("est", "est"), final="SELECT query, label, round(score, 6) AS score FROM lab"))
 MED = q.injected("med") + q.vectors()
 
 
 def _detected(s, d):
-    b = fixtures.inject_false(planted(s, d, "med"))
-    return b, mixed.detect(b, mixed.label_sampled(*mixed.weights(b)))
+    b = injected(s, d, "med")
+    return b, mixed.detect(b, _sampled(s, d, filed="false"))
 
 
 DETECT = q.sampled() + [("ver", "SELECT query, id, sum(a.w * b.w) AS score FROM est JOIN vx a USING (query) JOIN vy b USING (id, token) GROUP BY 1, 2")] + q.best("ver") + [("det", "SELECT cit.citation_id, collection_id AS owner, label AS guess, coalesce(label <> collection_id, false) AS is_false FROM cit LEFT JOIN lab ON query = citation_id")]
@@ -176,23 +184,13 @@ add("m7_clean", lambda s, d: mixed.clean(*_detected(s, d)).citations.select("cit
 
 
 def _threshold(s, d):
-    b = fixtures.inject_false(planted(s, d, "med"))
-    return _six(mixed.detect_threshold(b, textjoin.exact(*mixed.weights(b), 0.3), 0.4), "score")
+    p = Prepared(s, d)
+    return _six(mixed.detect_threshold(p.bib("med", "false"), textjoin.exact(*p.fused("med", "false"), 0.3), 0.4), "score")
 
 
 add("m8_threshold", _threshold, q.ctes(MED, q.exact(0.3), [("oth", "SELECT query, id, collection_id AS owner, score FROM ex JOIN cit ON citation_id = query WHERE id <> collection_id AND round(score, 9) >= 0.4")], final="SELECT query AS citation_id, owner, id AS guess, round(score, 6) AS score FROM oth QUALIFY row_number() OVER (PARTITION BY query ORDER BY round(score, 9) DESC, id) = 1"))
 
 
-def _scores(b, model: str, m: str, share=(0.5, 0.3, 0.2)):
-    if model == "loo":
-        return mixed.own_scores_loo(b, m, *share)
-    w = mixed.weights(b, m, *share)
-    if model == "naive":
-        return mixed.own_scores(b, *w)
-    # The sampled way reads both vector tables several times.
-    return mixed.own_scores_sampled(b, *[x.persist() for x in w])
-
-
 def _ranked_sql(base, model: str, m: str, share=(0.5, 0.3, 0.2)):
     src = {"naive": ("own", q.OWN), "sampled": ("own_s", q.own_sampled()), "loo": ("own_l", q.own_loo(m, share))}[model]
     return base + q.vectors(m, share) + src[1] + q.ranked(src[0])
@@ -202,30 +200,39 @@ FALSE = "SELECT citation_id FROM cit WHERE citation_id >= 100000000"
 for m in ("set", "bag"):
     for model in ("naive", "sampled", "loo"):
         base = q.injected("econ")
-        add(f"m9_rank_{m}_{model}", lambda s, d, m=m, model=model: mixed.rank_collection(_scores(fixtures.inject_false(planted(s, d, "econ")), model, m)), q.ctes(_ranked_sql(base, model, m), final="SELECT * FROM rk"))
+        add(f"m9_rank_{m}_{model}", lambda s, d, m=m, model=model: mixed.rank_collection(Prepared(s, d).scores(model, "econ", "false", m)), q.ctes(_ranked_sql(base, model, m), final="SELECT * FROM rk"))
 
         def _curve(s, d, m=m, model=model):
-            b = fixtures.inject_false(planted(s, d, "econ"))
-            return evaluate.rank_curve(mixed.rank_collection(_scores(b, model, m)), b.citations.filter(F.col("citation_id") >= fixtures.INJECTED))
+            truth = injected(s, d, "econ").citations.filter(F.col("citation_id") >= fixtures.INJECTED)
+            return evaluate.rank_curve(mixed.rank_collection(Prepared(s, d).scores(model, "econ", "false", m)), truth)
 
         add(f"w3_rank_{model}_{m}", _curve, q.ctes(_ranked_sql(base, model, m), final=q.curve(FALSE)))
 for label, share in (("coauthor", (1.0, 0.0, 0.0)), ("title", (0.0, 1.0, 0.0)), ("venue", (0.0, 0.0, 1.0)), ("even", (0.34, 0.33, 0.33))):
 
     def _swept(s, d, share=share):
-        b = fixtures.inject_false(planted(s, d, "econ"))
-        return evaluate.rank_curve(mixed.rank_collection(_scores(b, "loo", "bag", share)), b.citations.filter(F.col("citation_id") >= fixtures.INJECTED))
+        truth = injected(s, d, "econ").citations.filter(F.col("citation_id") >= fixtures.INJECTED)
+        return evaluate.rank_curve(mixed.rank_collection(Prepared(s, d).scores("loo", "econ", "false", "bag", share)), truth)
 
     add(f"m11_weights_{label}", _swept, q.ctes(_ranked_sql(q.injected("econ"), "loo", "bag", share), final=q.curve(FALSE)))
-add("m12_homonyms", lambda s, d: fixtures.homonyms(planted(s, d, "cs").authors), q.ctes(q.bib("cs"), q.homonym_groups("lower(name)"), final="SELECT key, size, author_id, nth::INTEGER AS nth FROM grp"))
-for label, least, most, key, sql_key in (("mix2", 2, 2, None, "lower(name)"), ("mix3", 3, 99, fixtures.coarse, q.COARSE)):
+add("m12_homonyms", lambda s, d: fixtures.homonyms(planted(s, d, "cs").authors), q.ctes(q.bib("cs"), q.homonym_groups(q.FULL), final="SELECT key, size, author_id, nth::INTEGER AS nth FROM grp"))
+for label, least, most, sql_key in (("mix2", 2, 2, q.FULL), ("mix3", 3, 99, q.COARSE)):
     for model in ("naive", "sampled", "loo"):
 
-        def _mixture(s, d, least=least, most=most, key=key, model=model):
-            b = fixtures.merge_homonyms(planted(s, d, "cs"), least, most, key() if key else None)
-            return evaluate.rank_curve(mixed.rank_collection(_scores(b, model, "bag")), fixtures.minority(b))
+        def _mixture(s, d, label=label, model=model):
+            p = Prepared(s, d)
+            return evaluate.rank_curve(mixed.rank_collection(p.scores(model, "cs", label, "bag")), fixtures.minority(p.bib("cs", label)))
 
         add(f"w4_{label}_{model}", _mixture, q.ctes(_ranked_sql(q.merged("cs", least, most, sql_key), model, "bag"), final=q.curve("SELECT citation_id FROM minor")))
-add("m13_components", lambda s, d: _checkpointed(s) or mixed.components(fixtures.merge_homonyms(planted(s, d, "cs"), 2, 2)))
+add(
+    "m13_components",
+    lambda s, d: mixed.components(Prepared(s, d).bib("cs", "mix2")),
+    q.recursive(
+        q.merged("cs", 2, 2, q.FULL),
+        [("sc", "SELECT DISTINCT co.citation_id, collection_id, author_id FROM co JOIN cit ON cit.citation_id = co.citation_id WHERE author_id <> collection_id"), ("near", "SELECT DISTINCT a.citation_id AS a, b.citation_id AS b FROM sc a JOIN sc b ON a.collection_id = b.collection_id AND a.author_id = b.author_id")],
+        [("reach", "SELECT citation_id AS node, citation_id AS seen FROM cit UNION SELECT reach.node, near.b FROM reach JOIN near ON near.a = reach.seen")],
+        final="SELECT cit.collection_id, cit.citation_id, min(seen) AS component FROM cit JOIN reach ON node = cit.citation_id GROUP BY 1, 2",
+    ),
+)
 
 # --- split collections -----------------------------------------------------------------
 
@@ -234,12 +241,8 @@ def _naive(metric, mix="mix2", kind="cs"):
     return lambda s, d: split.naive((c := split_case(s, d, kind, mix)).x, c.y, metric)
 
 
-def _two(step2, metric, mix="mix2", kind="cs", **more):
-    def build(s, d):
-        c = split_case(s, d, kind, mix)
-        return split.two_step(c.x, c.y, c.bib, step2, metric, **more)
-
-    return build
+def _two(step2, metric, mix="mix2", kind="cs"):
+    return lambda s, d: Prepared(s, d).two_step(step2, metric, kind, mix)
 
 
 def _two_sql(step2, metric):
@@ -250,7 +253,7 @@ CS = q.split("cs")
 for metric in ("tfidf", "jaccard", "jaro"):
     add(f"p1_1n_{metric}", lambda s, d, f=_naive(metric): split.top_k(f(s, d), 5), q.ctes(CS, q.EVERY, q.measure_names(metric, "every"), final=q.topk("sn", 5)))
 for tokenizer in ("word", "qgram"):
-    add(f"p2_blocks_{tokenizer}", lambda s, d, t=tokenizer: split.blocks((c := split_case(s, d, "cs")).x, c.y, tokenizer=t), q.ctes(CS, q.blocks(tokenizer=tokenizer), final="SELECT x AS query, y AS id FROM blk"))
+    add(f"p2_blocks_{tokenizer}", lambda s, d, t=tokenizer: Prepared(s, d).blocks(tokenizer=t), q.ctes(CS, q.blocks(tokenizer=tokenizer), final="SELECT x AS query, y AS id FROM blk"))
 for p, code, step2 in (("p3", "2nn", "name"), ("p4", "2nc", "coauthor"), ("p5", "2nh", "hybrid")):
     for metric in ("tfidf", "jaccard", "jaro", "jaro_winkler", "cosine"):
         frag, src = _two_sql(step2, metric)
@@ -262,8 +265,20 @@ TITLES = [("pt", "SELECT id, token, sum(tf) AS tf FROM ti JOIN held USING (citat
 VENUES = [("pt", "SELECT id, venue AS token, count(*) AS tf FROM held GROUP BY 1, 2")]
 add("p8_title", lambda s, d: split.top_k(_two("title", "cosine")(s, d), 5), q.ctes(CS, q.blocks(), TITLES, q.cosine("blk", "pt", "pt"), final=q.topk("sc", 5)))
 add("p8_venue", lambda s, d: split.top_k(_two("venue", "cosine")(s, d), 5), q.ctes(CS, q.blocks(), VENUES, q.cosine("blk", "pt", "pt"), final=q.topk("sc", 5)))
-add("p8_all", lambda s, d: split.top_k(_two("all", "cosine")(s, d), 5))
-add("p9_consolidate", lambda s, d: _checkpointed(s) or split.consolidate(split.beyond(_two("coauthor", "jaccard")(s, d), 0.4)))
+ALL_PARTS = [("blended", "SELECT x, y, sum(score) AS score FROM (SELECT x, y, score * 0.5::DOUBLE AS score FROM s1 UNION ALL SELECT x, y, score * 0.3::DOUBLE FROM s2 UNION ALL SELECT x, y, score * 0.2::DOUBLE FROM s3) GROUP BY 1, 2")]
+TITLE_PART = [("ptt", "SELECT id, token, sum(tf) AS tf FROM ti JOIN held USING (citation_id) GROUP BY 1, 2")]
+VENUE_PART = [("ptv", "SELECT id, venue AS token, count(*) AS tf FROM held GROUP BY 1, 2")]
+add("p8_all", lambda s, d: split.top_k(_two("all", "cosine")(s, d), 5), q.ctes(CS, q.blocks(), q.profile_tokens(name="ptc"), TITLE_PART, VENUE_PART, q.cosine("blk", "ptc", "ptc", "s1"), q.cosine("blk", "ptt", "ptt", "s2"), q.cosine("blk", "ptv", "ptv", "s3"), ALL_PARTS, final=q.topk("blended", 5)))
+add(
+    "p9_consolidate",
+    lambda s, d: split.consolidate(split.beyond(_two("coauthor", "jaccard")(s, d), 0.1)),
+    q.recursive(
+        CS + q.blocks() + q.measure("jaccard"),
+        [("lk", "SELECT x AS a, y AS b FROM sc WHERE round(score, 9) >= 0.1"), ("near", "SELECT a, b FROM lk UNION SELECT b, a FROM lk")],
+        [("reach", "SELECT a AS node, a AS seen FROM near UNION SELECT reach.node, near.b FROM reach JOIN near ON near.a = reach.seen")],
+        final="SELECT node AS id, min(seen) AS canonical FROM reach GROUP BY 1",
+    ),
+)
 for shape in ("set", "bag", "words"):
     add(f"p10_profile_{shape}", lambda s, d, k=shape: split.coauthor_profile(split_case(s, d, "med").bib, k), q.ctes(q.split("med"), q.profile_tokens(shape), final="SELECT id, token, tf::BIGINT AS tf FROM pt"))
 
@@ -271,21 +286,22 @@ for shape in ("set", "bag", "words"):
 
 
 def _pairs(s, d, kind="med"):
-    c = split_case(s, d, kind)
-    return split.blocks(c.x, c.y).select(F.col("query").alias("x"), F.col("id").alias("y")), split.coauthor_profile(c.bib), c
+    p = Prepared(s, d)
+    pairs, c = p.pairs(kind), p.split(kind)
+    return pairs, split.coauthor_profile(c.bib, ids=split.ids_of(pairs)), c
 
 
 MEDS = q.split("med") + q.blocks() + q.profile_tokens()
 SCORE = "SELECT x, y, round(score, 6) AS score FROM sc"
 for kind in ("jaccard", "dice", "overlap", "containment"):
     add(f"d{1 if kind == 'jaccard' else 8}_{kind}", lambda s, d, k=kind: _six(metrics.jaccard(*_pairs(s, d)[:2], kind=k), "score"), q.ctes(MEDS, q.jaccard("blk", "pt", "pt", kind=kind), final=SCORE))
-add("d2_tfidf", lambda s, d: _six(split.measure(*_pairs(s, d)[:2], "tfidf"), "score"), q.ctes(MEDS, q.idf("pt", "id", "pi"), q.tfidf("pt", "id", "pi", "pv", "log"), q.dot("blk", "pv", "pv"), final=SCORE))
+add("d2_tfidf", lambda s, d: _six(split.measure(*_pairs(s, d)[:2], "tfidf", Prepared(s, d).profile_idf("med")), "score"), q.ctes(MEDS, q.idf("pt", "id", "pi"), q.tfidf("pt", "id", "pi", "pv", "log"), q.dot("blk", "pv", "pv"), final=SCORE))
 add("d5_cosine", lambda s, d: _six(metrics.cosine(*_pairs(s, d)[:2]), "score"), q.ctes(MEDS, q.cosine("blk", "pt", "pt"), final=SCORE))
 add("d5_cosine_binary", lambda s, d: _six(metrics.cosine(*_pairs(s, d)[:2], weight="binary"), "score"), q.ctes(MEDS, q.cosine("blk", "pt", "pt", tf="1"), final=SCORE))
 for number, metric in ((3, "jaro"), (4, "jaro_winkler"), (8, "levenshtein")):
     frag = q.measure_names(metric)
     add(f"d{number}_{metric}_names", lambda s, d, m=metric: _six(split.measure_names((p := _pairs(s, d))[0], p[2].x, p[2].y, m), "score"), q.ctes(q.split("med"), q.blocks(), frag, final="SELECT x, y, round(score, 6) AS score FROM sn"))
-    add(f"d{number}_{metric}_coauthors", lambda s, d, m=metric: _six(split.measure((p := _pairs(s, d))[0], split.coauthor_profile(p[2].bib, "words"), m), "score"), q.ctes(q.split("med"), q.blocks(), q.measure(metric), final=SCORE))
+    add(f"d{number}_{metric}_coauthors", lambda s, d, m=metric: _six(split.measure((p := _pairs(s, d))[0], split.coauthor_profile(p[2].bib, "words", split.ids_of(p[0])), m), "score"), q.ctes(q.split("med"), q.blocks(), q.measure(metric), final=SCORE))
 
 
 def _name_pairs(s, d):
@@ -295,7 +311,7 @@ def _name_pairs(s, d):
 
 PAIRED = q.split("cs", "mix6") + [("np", "SELECT query, tru.id, qx.name AS name, yy.name AS other FROM tru JOIN qx USING (query) JOIN yy ON yy.id = tru.id")]
 add("d3_jaro_in_jvm", lambda s, d: _name_pairs(s, d).select("query", F.round(metrics.jaro_expr(F.col("name"), F.col("other")), 6).alias("score")), q.ctes(PAIRED, final="SELECT query, round(jaro_similarity(name, other), 6) AS score FROM np"))
-add("d3_jaro_printed", lambda s, d: _name_pairs(s, d).select("query", F.round(metrics.jaro_printed_udf("name", "other"), 6).alias("score")))
+add("d3_jaro_printed", lambda s, d: _name_pairs(s, d).select("query", F.round(metrics.jaro_printed_udf("name", "other"), 6).alias("score")), q.recursive(PAIRED, [], q.matched("np", "name", "other"), final="SELECT query, round(CASE WHEN m = 0 THEN 0 ELSE (m / length(a)::DOUBLE + m / length(b)::DOUBLE + (m - moved) / (2.0::DOUBLE * m)) / 3 END, 6) AS score FROM matched"))
 add("d4_jaro_winkler_printed", lambda s, d: _name_pairs(s, d).withColumn("j", metrics.jaro_udf("name", "other")).select("query", F.round(metrics.boosted(F.col("j"), F.col("name"), F.col("other"), "printed"), 6).alias("score")), q.ctes(PAIRED, final=f"SELECT query, round(jaro_similarity(name, other) + greatest({q.whole_prefix('name', 'other')}, 4) / 10.0::DOUBLE * (1 - jaro_similarity(name, other)), 6) AS score FROM np"))
 add("d8_qgram_jaccard", lambda s, d: _six(metrics.jaccard(_name_pairs(s, d).select(F.col("query").alias("x"), F.col("id").alias("y")), text.qgrams((c := split_case(s, d, "cs", "mix6")).x, "query", "name").withColumnRenamed("query", "id"), text.qgrams(c.y, "id", "name")), "score"), q.ctes(q.split("cs", "mix6"), q.name_vectors("qgram"), [("tp", "SELECT query AS x, id AS y FROM tru"), ("qa", "SELECT query AS id, token FROM tx0")], q.jaccard("tp", "qa", "ty0"), final=SCORE))
 add("d9_blend", lambda s, d: _six(_two("hybrid", "jaccard")(s, d), "score"), q.ctes(CS, q.blocks(), q.hybrid("jaccard"), final="SELECT x, y, round(score, 6) AS score FROM hy"))
@@ -304,8 +320,8 @@ add("d10_distance", lambda s, d: _six(metrics.as_distance(metrics.jaccard(*_pair
 
 def _bayes(kind="cs", mix="mix2", **more):
     def build(s, d):
-        c = split_case(s, d, kind, mix)
-        return learn.nb_score(c.bib, split.blocks(c.x, c.y).select(F.col("query").alias("x"), F.col("id").alias("y")), **more)
+        p = Prepared(s, d)
+        return learn.nb_score(p.split(kind, mix).bib, p.pairs(kind, mix), **more)
 
     return build
 
@@ -344,8 +360,8 @@ for name, more, frag in (
 
 def _svm(kind="cs", mix="mix2", engine="block", shape="rbf"):
     def build(s, d):
-        c = split_case(s, d, kind, mix)
-        pairs = split.blocks(c.x, c.y).select(F.col("query").alias("x"), F.col("id").alias("y"))
+        p = Prepared(s, d)
+        c, pairs = p.split(kind, mix), p.pairs(kind, mix)
         return learn.svm_score(c.bib, pairs, kind=shape) if engine == "block" else learn.svm_score_rff(c.bib, pairs)
 
     return build
@@ -363,9 +379,9 @@ for mix in ("mix2", "mix6"):
     add(f"g{3 if mix == 'mix6' else 4}_error_{mix}", lambda s, d, m=mix: planted(s, d, "cs").authors.select(text.error_kind(F.col("author_id").cast("string"), m).alias("kind")).groupBy("kind").count(), q.ctes(q.bib("cs"), final=f"SELECT kind, count(*) AS count FROM (SELECT {q.kind_of('author_id::VARCHAR', mix)} AS kind FROM nm) GROUP BY 1"))
 add("g5_halves", lambda s, d: fixtures.halve(b := planted(s, d, "cs"), fixtures.pick_heavy(b)), q.ctes(CS, final="SELECT * FROM halves"))
 add("g6_name_lists", lambda s, d: split_case(s, d, "cs").y, q.ctes(CS, final="SELECT id, name FROM yy"))
-add("g7_injected", lambda s, d: fixtures.inject_false(planted(s, d, "econ")).citations.filter(F.col("citation_id") >= fixtures.INJECTED), q.ctes(q.injected("econ"), final="SELECT * FROM cit WHERE citation_id >= 100000000"))
-for label, least, most, key, sql_key in (("mix2", 2, 2, None, "lower(name)"), ("mix3", 3, 99, fixtures.coarse, q.COARSE)):
-    add(f"g8_{label}", lambda s, d, a=least, b=most, k=key: fixtures.minority(fixtures.merge_homonyms(planted(s, d, "cs"), a, b, k() if k else None)), q.ctes(q.merged("cs", least, most, sql_key), final="SELECT * FROM minor"))
+add("g7_injected", lambda s, d: injected(s, d, "econ").citations.filter(F.col("citation_id") >= fixtures.INJECTED), q.ctes(q.injected("econ"), final="SELECT * FROM cit WHERE citation_id >= 100000000"))
+for label, least, most, sql_key in (("mix2", 2, 2, q.FULL), ("mix3", 3, 99, q.COARSE)):
+    add(f"g8_{label}", lambda s, d, label=label: fixtures.minority(Prepared(s, d).bib("cs", label)), q.ctes(q.merged("cs", least, most, sql_key), final="SELECT * FROM minor"))
 add("g9_train_test", lambda s, d: fixtures.train_test(planted(s, d, "cs")).groupBy("author_id", "part").agg(F.count("*").alias("n"), F.sum("citation_id").alias("ids")), q.ctes(q.bib("cs"), [("p", "SELECT collection_id AS author_id, citation_id, CASE WHEN row_number() OVER (PARTITION BY collection_id ORDER BY md5(citation_id::VARCHAR), citation_id) <= count(*) OVER (PARTITION BY collection_id) // 2 THEN 0 ELSE 1 END AS part FROM cit")], final="SELECT author_id, part::INTEGER AS part, count(*) AS n, sum(citation_id)::BIGINT AS ids FROM p GROUP BY 1, 2"))
 
 
@@ -391,8 +407,9 @@ add("e2_topk_cs", _accuracy(_two("coauthor", "jaccard")), q.ctes(CS, q.blocks(),
 
 
 def _comparisons(s, d):
-    c = split_case(s, d, "cs")
-    return evaluate.comparisons(c.x, c.y, textjoin.candidates(*split.name_vectors(c.x, c.y)))
+    p = Prepared(s, d)
+    c = p.split()
+    return evaluate.comparisons(c.x, c.y, p.candidates())
 
 
 SIZES = "SELECT 'naive' AS method, (SELECT count(*) FROM {a}) * (SELECT count(*) FROM {b}) AS pairs UNION ALL SELECT 'sampled', (SELECT count(*) FROM {a}) + (SELECT count(*) FROM {b}) + (SELECT count(*) FROM est)"
@@ -400,13 +417,13 @@ add("e5_comparisons_split", _comparisons, q.ctes(NAMES, q.sampled(), final=SIZES
 
 
 def _comparisons_mixed(s, d):
-    b = planted(s, d, "med")
-    w, a = mixed.weights(b)
-    return evaluate.comparisons(b.citations, b.authors, textjoin.candidates(w, a))
+    p = Prepared(s, d)
+    b = p.bib("econ")
+    return evaluate.comparisons(b.citations, b.authors, textjoin.candidates(*p.fused("econ"), index=p.fused_index("econ")))
 
 
-add("w2_comparisons", _comparisons_mixed, q.ctes(q.bib("med"), q.vectors(), q.sampled(), final=SIZES.format(a="cit", b="nm")))
-add("e9_prf", lambda s, d: evaluate.prf(_detected(s, d)[1].filter("is_false"), fixtures.inject_false(planted(s, d, "med")).citations.filter(F.col("citation_id") >= fixtures.INJECTED), ["citation_id"]), q.ctes(MED, DETECT, final="SELECT count(*) FILTER (WHERE is_false) AS n_found, count(*) FILTER (WHERE citation_id >= 100000000) AS n_true, count(*) FILTER (WHERE is_false AND citation_id >= 100000000) AS n_right, round(count(*) FILTER (WHERE is_false AND citation_id >= 100000000)::DOUBLE / nullif(count(*) FILTER (WHERE is_false), 0), 6) AS precision, round(count(*) FILTER (WHERE is_false AND citation_id >= 100000000)::DOUBLE / count(*) FILTER (WHERE citation_id >= 100000000), 6) AS recall, round(2.0::DOUBLE * count(*) FILTER (WHERE is_false AND citation_id >= 100000000) / (count(*) FILTER (WHERE is_false) + count(*) FILTER (WHERE citation_id >= 100000000)), 6) AS f1 FROM det"))
+add("w2_comparisons", _comparisons_mixed, q.ctes(q.bib("econ"), q.vectors(), q.sampled(), final=SIZES.format(a="cit", b="nm")))
+add("e9_prf", lambda s, d: evaluate.prf(_detected(s, d)[1].filter("is_false"), injected(s, d, "med").citations.filter(F.col("citation_id") >= fixtures.INJECTED), ["citation_id"]), q.ctes(MED, DETECT, final="SELECT count(*) FILTER (WHERE is_false) AS n_found, count(*) FILTER (WHERE citation_id >= 100000000) AS n_true, count(*) FILTER (WHERE is_false AND citation_id >= 100000000) AS n_right, round(count(*) FILTER (WHERE is_false AND citation_id >= 100000000)::DOUBLE / nullif(count(*) FILTER (WHERE is_false), 0), 6) AS precision, round(count(*) FILTER (WHERE is_false AND citation_id >= 100000000)::DOUBLE / count(*) FILTER (WHERE citation_id >= 100000000), 6) AS recall, round(2.0::DOUBLE * count(*) FILTER (WHERE is_false AND citation_id >= 100000000) / (count(*) FILTER (WHERE is_false) + count(*) FILTER (WHERE citation_id >= 100000000)), 6) AS f1 FROM det"))
 add("e10_estimator_error", lambda s, d: evaluate.estimator_error(textjoin.candidates(*(v := _names(s, d)), theta=0.0), textjoin.exact(*v, 0.0)), q.ctes(NAMES, q.sampled(theta=0.0), q.exact(0.0), final="SELECT count(*) AS pairs, round(avg(abs(coalesce(est, 0) - coalesce(score, 0))), 6) AS mean_abs, round(max(abs(coalesce(est, 0) - coalesce(score, 0))), 6) AS max_abs, round(avg(coalesce(est, 0) - coalesce(score, 0)), 6) AS bias FROM est FULL JOIN ex USING (query, id)"))
 
 # --- experiment workloads ------------------------------------------------------------------
@@ -490,12 +507,12 @@ add("w16_neardup", _titles, q.ctes([("pg", "SELECT page_id, trim(regexp_extract(
 
 def _nearest(s, d):
     v = tables.load(s, d, "embeddings")
-    asked = F.broadcast(v.filter("vec_id < 10").select(F.col("vec_id").alias("query"), F.col("embedding").alias("q")))
+    asked = F.broadcast(v.filter("vec_id % 100 = 0").select(F.col("vec_id").alias("query"), F.col("embedding").alias("q")))
     scored = v.join(asked, F.col("vec_id") != F.col("query")).withColumn("score", metrics.vector_cosine(F.col("q"), F.col("embedding")))
     return split.top_k(scored.select(F.col("query").alias("x"), F.col("vec_id").alias("y"), "score"), 5)
 
 
-add("w17_cosine_topk", _nearest, q.ctes([("v", "SELECT vec_id, list_transform(embedding, lambda e: e::DOUBLE) AS v FROM embeddings"), ("sc", "SELECT a.vec_id AS x, b.vec_id AS y, list_cosine_similarity(a.v, b.v) AS score FROM v a, v b WHERE a.vec_id < 10 AND a.vec_id <> b.vec_id")], final=q.topk("sc", 5)))
+add("w17_cosine_topk", _nearest, q.ctes([("v", "SELECT vec_id, list_transform(embedding, lambda e: e::DOUBLE) AS v FROM embeddings"), ("sc", "SELECT a.vec_id AS x, b.vec_id AS y, list_cosine_similarity(a.v, b.v) AS score FROM v a, v b WHERE a.vec_id % 100 = 0 AND a.vec_id <> b.vec_id")], final=q.topk("sc", 5)))
 
 
 def _svm_labels(s, d):
@@ -512,7 +529,7 @@ def _svm_labels(s, d):
 
 add("w17_svm_labels", _svm_labels)
 
-for view in ("order_bib", "supplier_bib", "document_bib", "page_bib", "conversation_bib", "event_bib"):
+for view in q.VIEWS:
 
     def _view(s, d, view=view):
         b = getattr(views, view)(s, d)
@@ -523,7 +540,8 @@ for view in ("order_bib", "supplier_bib", "document_bib", "page_bib", "conversat
             out = one if out is None else out.unionByName(one)
         return out
 
-    add(f"view_{view}", _view)
+    add(f"view_{view}", _view, q.VIEWS[view])
+METHODS = {"o74_split_variants": q.ctes(CS, q.blocks(), q.measure("jaccard"), [("best", q.topk("sc", 3))], final="SELECT x, y, rnk FROM best"), "o74_mixed_suspects": q.ctes(MED, DETECT, final="SELECT citation_id, owner, guess FROM det WHERE is_false")}
 
 for name, build, sql in relational.QUERIES:
-    add(name, build, sql)
+    add(name, build, sql or METHODS.get(name))

@@ -62,10 +62,10 @@ def register(spark: SparkSession) -> None:
 
 def register_methods(spark: SparkSession, sf_dir: str, kind: str = "cs") -> None:
     """The two problems as views that SQL can query: split_variants and mixed_suspects."""
-    from ..plans import fixtures, mixed, split
-    from ..sources.views import planted_bib
+    from ..plans import mixed, split
+    from ..plans.prepared import Prepared
 
-    c = fixtures.split_case(planted_bib(spark, sf_dir, kind))
-    split.top_k(split.two_step(c.x, c.y, c.bib), 10).createOrReplaceTempView("split_variants")
-    b = fixtures.inject_false(planted_bib(spark, sf_dir, "med"))
-    mixed.detect(b, mixed.label_sampled(*mixed.weights(b))).createOrReplaceTempView("mixed_suspects")
+    p = Prepared(spark, sf_dir)
+    split.top_k(p.two_step(kind=kind), 10).createOrReplaceTempView("split_variants")
+    found = mixed.label_sampled(*p.fused("med", "false"), index=p.fused_index("med", "false"))
+    mixed.detect(p.bib("med", "false"), found).createOrReplaceTempView("mixed_suspects")

@@ -77,8 +77,8 @@ add(
 )
 add(
     "o11_predicates",
-    lambda s, d: t(s, d, "documents", "doc_id", "lang", "source").filter(F.col("doc_id").between(10, 800) & F.col("lang").isin("en", "de") & F.col("source").like("src1%") & F.col("source").rlike("[0-5]$") & F.col("lang").eqNullSafe(F.lit("en"))),
-    "SELECT doc_id, lang, source FROM documents WHERE doc_id BETWEEN 10 AND 800 AND lang IN ('en', 'de') AND source LIKE 'src1%' AND regexp_matches(source, '[0-5]$') AND lang IS NOT DISTINCT FROM 'en'",
+    lambda s, d: t(s, d, "documents", "doc_id", "lang", "source").filter(F.col("source").between("src1", "src18") & F.col("lang").isin("en", "de") & F.col("source").like("src1%") & F.col("source").rlike("[0-5]$") & F.col("lang").eqNullSafe(F.lit("en"))),
+    "SELECT doc_id, lang, source FROM documents WHERE source BETWEEN 'src1' AND 'src18' AND lang IN ('en', 'de') AND source LIKE 'src1%' AND regexp_matches(source, '[0-5]$') AND lang IS NOT DISTINCT FROM 'en'",
 )
 shared("o12_scalar", "SELECT o_orderkey FROM orders WHERE o_totalprice > (SELECT avg(o_totalprice) * 1.5 FROM orders)", "SELECT o_orderkey FROM orders WHERE o_totalprice > (SELECT avg(o_totalprice) * 1.5D FROM orders)")
 shared("o12_in", "SELECT c_custkey FROM customer WHERE c_custkey IN (SELECT o_custkey FROM orders WHERE o_orderstatus = 'F')")
@@ -86,7 +86,9 @@ shared("o12_not_exists", "SELECT o_orderkey FROM orders o WHERE NOT EXISTS (SELE
 shared("o12_correlated", "SELECT c_custkey, (SELECT max(o_orderkey) FROM orders WHERE o_custkey = c_custkey) AS last_order FROM customer")
 add("o13_distinct", lambda s, d: t(s, d, "lineitem").dropDuplicates(["l_returnflag", "l_linestatus"]).select("l_returnflag", "l_linestatus"), "SELECT DISTINCT l_returnflag, l_linestatus FROM lineitem")
 add("o14_hash_sample", lambda s, d: t(s, d, "orders", "o_orderkey").filter(uniform(F.lit("s"), F.col("o_orderkey").cast("string")) < 0.1), "SELECT o_orderkey FROM orders WHERE ('0x' || substr(md5('s|' || o_orderkey), 1, 8))::BIGINT / 4294967296.0::DOUBLE < 0.1")
-add("o14_sample_by", lambda s, d: t(s, d, "documents", "doc_id", "lang").sampleBy("lang", {"en": 0.1, "de": 0.5}, 1))
+
+SHARES = {"en": 0.1, "de": 0.5}
+add("o14_sample_by", lambda s, d: t(s, d, "documents", "doc_id", "lang").filter(uniform(F.lit("by"), F.col("doc_id").cast("string")) < F.coalesce(*[F.when(F.col("lang") == k, v) for k, v in SHARES.items()], F.lit(0.0))), "SELECT doc_id, lang FROM documents WHERE ('0x' || substr(md5('by|' || doc_id), 1, 8))::BIGINT / 4294967296.0::DOUBLE < CASE lang WHEN 'en' THEN 0.1 WHEN 'de' THEN 0.5 ELSE 0 END")
 
 # joins --------------------------------------------------------------------------------
 
@@ -101,7 +103,7 @@ add("o20_broadcast_join", lambda s, d: t(s, d, "customer").join(choose.broadcast
 add("o21_merge_join", _joined("merge"), ORDERS)
 add("o22_shuffle_hash_join", _joined("shuffle_hash"), ORDERS)
 for how, sql in (("left", "LEFT"), ("right", "RIGHT"), ("full", "FULL")):
-    add(f"o23_{how}_join", lambda s, d, h=how: t(s, d, "documents", "doc_id").filter("doc_id < 500").join(t(s, d, "labels", "doc_id", "toxic").filter("doc_id >= 100"), "doc_id", h), f"SELECT doc_id, toxic FROM (SELECT doc_id FROM documents WHERE doc_id < 500) {sql} JOIN (SELECT doc_id, toxic FROM labels WHERE doc_id >= 100) USING (doc_id)")
+    add(f"o23_{how}_join", lambda s, d, h=how: t(s, d, "documents", "doc_id", "lang").filter("lang = 'en'").select("doc_id").join(t(s, d, "labels", "doc_id", "quality", "toxic").filter("quality = 1").select("doc_id", "toxic"), "doc_id", h), f"SELECT doc_id, toxic FROM (SELECT doc_id FROM documents WHERE lang = 'en') {sql} JOIN (SELECT doc_id, toxic FROM labels WHERE quality = 1) USING (doc_id)")
 add("o24_semi_join", lambda s, d: t(s, d, "documents", "doc_id").join(t(s, d, "labels"), "doc_id", "left_semi"), "SELECT doc_id FROM documents WHERE doc_id IN (SELECT doc_id FROM labels)")
 add("o24_anti_join", lambda s, d: t(s, d, "documents", "doc_id").join(t(s, d, "labels"), "doc_id", "left_anti"), "SELECT doc_id FROM documents WHERE doc_id NOT IN (SELECT doc_id FROM labels)")
 add("o25_theta_join", lambda s, d: choose.guarded_cross(t(s, d, "nation", "n_nationkey").withColumnRenamed("n_nationkey", "a"), t(s, d, "nation", "n_nationkey").withColumnRenamed("n_nationkey", "b")).filter("a * 2 < b"), "SELECT a.n_nationkey AS a, b.n_nationkey AS b FROM nation a, nation b WHERE a.n_nationkey * 2 < b.n_nationkey")
@@ -157,7 +159,7 @@ shared("o52_frames", "SELECT o_orderkey, round(sum(o_totalprice) OVER (PARTITION
 shared("o53_order_limit", "SELECT c_custkey, c_acctbal FROM customer ORDER BY c_acctbal DESC NULLS LAST, c_custkey LIMIT 10 OFFSET 5")
 add("o54_group_top_k", lambda s, d: t(s, d, "orders").withColumn("rn", F.row_number().over(Window.partitionBy("o_custkey").orderBy(F.desc("o_totalprice"), "o_orderkey"))).filter("rn <= 3").select("o_custkey", "o_orderkey", "rn"), "SELECT o_custkey, o_orderkey, row_number() OVER (PARTITION BY o_custkey ORDER BY o_totalprice DESC, o_orderkey)::INTEGER AS rn FROM orders QUALIFY rn <= 3")
 for name, op in (("union_all", "UNION ALL"), ("union", "UNION"), ("intersect", "INTERSECT"), ("intersect_all", "INTERSECT ALL"), ("except", "EXCEPT"), ("except_all", "EXCEPT ALL")):
-    shared(f"o55_{name}", f"SELECT c_nationkey AS k FROM customer WHERE c_custkey < 200 {op} SELECT s_nationkey FROM supplier")
+    shared(f"o55_{name}", f"SELECT c_nationkey AS k FROM customer {op} SELECT s_nationkey FROM supplier WHERE s_acctbal > 5000")
 
 # functions --------------------------------------------------------------------------------
 
@@ -165,11 +167,11 @@ shared("o60_strings", "SELECT s_suppkey, upper(s_name) AS u, trim(concat('  ', s
 
 
 def _named(s, d):
-    raw = t(s, d, "customer", "c_custkey").filter("c_custkey < 50").withColumn("name", F.concat(F.lit("Müller-"), F.col("c_custkey").cast("string"), F.lit(", Ána B.")))
+    raw = t(s, d, "customer", "c_custkey").withColumn("name", F.concat(F.lit("Müller-"), F.col("c_custkey").cast("string"), F.lit(", Ána B.")))
     return raw.select("c_custkey", normalized(F.col("name")).alias("folded"), initials(normalized(F.col("name"))).alias("letters"))
 
 
-add("o61_names", _named, "SELECT c_custkey, 'ana b muller ' || c_custkey AS folded, 'abm' || substr(c_custkey::VARCHAR, 1, 1) AS letters FROM customer WHERE c_custkey < 50")
+add("o61_names", _named, "SELECT c_custkey, 'ana b muller ' || c_custkey AS folded, 'abm' || substr(c_custkey::VARCHAR, 1, 1) AS letters FROM customer")
 shared("o62_dates", "SELECT o_orderkey, year(o_orderdate) AS y, month(o_orderdate) AS m, CAST(date_trunc('month', o_orderdate) AS DATE) AS month_start, datediff('day', DATE '1992-01-01', CAST(o_orderdate AS DATE)) AS days FROM orders", "SELECT o_orderkey, year(o_orderdate) AS y, month(o_orderdate) AS m, CAST(date_trunc('month', o_orderdate) AS DATE) AS month_start, CAST(datediff(CAST(o_orderdate AS DATE), DATE '1992-01-01') AS BIGINT) AS days FROM orders")
 shared("o63_math", "SELECT c_custkey, round(ln(c_custkey + 1), 6) AS l, round(sqrt(c_custkey), 6) AS r, floor(c_acctbal) AS f, greatest(c_acctbal, 0) AS g, c_custkey / nullif(c_nationkey, 0) AS q FROM customer", "SELECT c_custkey, round(ln(c_custkey + 1), 6) AS l, round(sqrt(c_custkey), 6) AS r, CAST(floor(c_acctbal) AS DOUBLE) AS f, greatest(c_acctbal, 0) AS g, try_divide(c_custkey, c_nationkey) AS q FROM customer")
 
@@ -207,7 +209,7 @@ def _with(s, d):
 add("o70_jaro_sql", lambda s, d: _with(s, d).sql("SELECT a.n_nationkey AS a, b.n_nationkey AS b, round(jaro(a.n_name, b.n_name), 6) AS j, round(jaro_winkler(a.n_name, b.n_name), 6) AS jw FROM nation a JOIN nation b ON a.n_regionkey = b.n_regionkey"), "SELECT a.n_nationkey AS a, b.n_nationkey AS b, round(jaro_similarity(a.n_name, b.n_name), 6) AS j, round(jaro_similarity(a.n_name, b.n_name) + (CASE WHEN substr(a.n_name, 1, 1) <> substr(b.n_name, 1, 1) THEN 0 WHEN substr(a.n_name, 1, 2) <> substr(b.n_name, 1, 2) THEN 1 WHEN substr(a.n_name, 1, 3) <> substr(b.n_name, 1, 3) THEN 2 WHEN substr(a.n_name, 1, 4) <> substr(b.n_name, 1, 4) THEN 3 ELSE least(4, length(a.n_name), length(b.n_name)) END) / 10.0::DOUBLE * (1 - jaro_similarity(a.n_name, b.n_name)), 6) AS jw FROM nation a JOIN nation b ON a.n_regionkey = b.n_regionkey")
 add("o71_centroid", lambda s, d: t(s, d, "lineitem").groupBy("l_returnflag").agg(F.round(sqlfuncs.weighted_mean("l_extendedprice", "l_quantity"), 4).alias("center")), "SELECT l_returnflag, round(sum(l_extendedprice * l_quantity) / sum(l_quantity), 4) AS center FROM lineitem GROUP BY 1")
 add("o72_qgrams_udtf", lambda s, d: _with(s, d).sql("SELECT n_nationkey, gram FROM nation, LATERAL qgrams(n_name, 3)"), "SELECT n_nationkey, substr(p, i, 3) AS gram FROM (SELECT n_nationkey, p, unnest(generate_series(1, length(p) - 2)) AS i FROM (SELECT n_nationkey, '##' || lower(n_name) || '$$' AS p FROM nation))")
-add("o72_variants_udtf", lambda s, d: _with(s, d).sql("SELECT n_nationkey, kind, variant FROM nation, LATERAL variants_of(concat('anna b ', lower(n_name)))"))
+add("o72_variants_udtf", lambda s, d: _with(s, d).sql("SELECT n_nationkey, kind, variant FROM nation, LATERAL variants_of(concat('anna b ', lower(n_name)))"), "SELECT n_nationkey, v.kind AS kind, v.variant AS variant FROM (SELECT n_nationkey, unnest([{'kind': 'abbreviation', 'variant': 'a b ' || lower(n_name)}, {'kind': 'alternation', 'variant': lower(n_name) || ', anna b'}, {'kind': 'contraction', 'variant': 'annab ' || lower(n_name)}, {'kind': 'omission', 'variant': 'anna ' || lower(n_name)}]) AS v FROM nation)")
 add("o73_sql_function", lambda s, d: _with(s, d).sql("SELECT a.n_nationkey AS a, b.n_nationkey AS b, round(set_jaccard(split(a.n_name, ''), split(b.n_name, '')), 6) AS j FROM nation a JOIN nation b ON a.n_regionkey = b.n_regionkey"), "SELECT a.n_nationkey AS a, b.n_nationkey AS b, round(len(list_distinct(list_intersect(string_split(a.n_name, ''), string_split(b.n_name, ''))))::DOUBLE / len(list_distinct(list_concat(string_split(a.n_name, ''), string_split(b.n_name, '')))), 6) AS j FROM nation a JOIN nation b ON a.n_regionkey = b.n_regionkey")
 
 

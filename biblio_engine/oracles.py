@@ -17,6 +17,21 @@ def ctes(*fragments, final: str) -> str:
     return "WITH " + ",\n".join(f"{n} AS ({b})" for n, b in parts.items()) + "\n" + final
 
 
+def recursive(*fragments, final: str) -> str:
+    """As ``ctes``, with recursive expressions among the fragments."""
+    return "WITH RECURSIVE" + ctes(*fragments, final=final).removeprefix("WITH")
+
+
+def matched(src: str, a: str, b: str):
+    """Jaro's matches character by character: matched (query, a, b, m, moved) of pairs (query, a, b)."""
+    reach = "list_filter(generate_series(greatest(i + 1 - w, 1), least(i + 1 + w, length(b))), lambda p: substr(b, p, 1) = substr(a, (i + 1)::INTEGER, 1) AND NOT list_contains(taken, p))"
+    return [
+        ("walk", f"""SELECT query, {a} AS a, {b} AS b, 0::BIGINT AS i, greatest(greatest(length({a}), length({b})) // 2 - 1, 0) AS w, []::BIGINT[] AS taken, '' AS got FROM {src}
+          UNION ALL SELECT query, a, b, i + 1, w, CASE WHEN p IS NULL THEN taken ELSE list_append(taken, p) END, CASE WHEN p IS NULL THEN got ELSE got || substr(a, (i + 1)::INTEGER, 1) END FROM (SELECT *, list_min({reach}) AS p FROM walk WHERE i < length(a))"""),
+        ("matched", "SELECT query, a, b, len(taken) AS m, len(list_filter(generate_series(1, len(taken)), lambda k: substr(got, k::INTEGER, 1) <> substr(b, (list_sort(taken)[k])::INTEGER, 1))) AS moved FROM walk WHERE i = length(a)"),
+    ]
+
+
 def u(text: str) -> str:
     return f"(('0x' || substr(md5({text}), 1, 8))::BIGINT / 4294967296.0::DOUBLE)"
 
@@ -144,6 +159,31 @@ def sampled(s: int = S, theta: float = THETA, left: str = "vx", right: str = "vy
     ]
 
 
+def per_query(s: int = S, theta: float = THETA, seed: str = "42"):
+    """s draws a query: a token by weight, then an id by weight inside the token; running sums by slices of 1/1024."""
+
+    def bands(src: str, part: str, weight: str, name: str):
+        return [
+            (f"{name}0", f"SELECT *, floor({u("concat_ws('|', 'slice', item::VARCHAR)")} * 1024)::BIGINT AS slice FROM {src}"),
+            (f"{name}1", f"SELECT *, coalesce(sum(own) OVER (PARTITION BY {part} ORDER BY slice ROWS BETWEEN UNBOUNDED PRECEDING AND 1 PRECEDING), 0) AS start, sum(own) OVER (PARTITION BY {part}) AS total FROM (SELECT {part}, slice, sum({weight}) AS own FROM {name}0 GROUP BY 1, 2)"),
+            (name, f"SELECT a.{part}, a.item, round((start + upto) / total, 12) AS hi, round((start + upto - {weight}) / total, 12) AS lo FROM (SELECT *, sum({weight}) OVER (PARTITION BY {part}, slice ORDER BY item ROWS UNBOUNDED PRECEDING) AS upto FROM {name}0) a JOIN {name}1 b ON a.{part} = b.{part} AND a.slice = b.slice"),
+        ]
+
+    draw = lambda n: u(f"concat_ws('|', '{seed}{n}', query::VARCHAR, r::VARCHAR)")
+    return [
+        ("mass", "SELECT token, sum(w) AS mass FROM vy GROUP BY 1"),
+        ("pb", "SELECT query, vx.token AS item, w * mass AS m FROM vx JOIN mass ON mass.token = vx.token"),
+        *bands("pb", "query", "m", "bq"),
+        ("d1", f"SELECT *, {draw('a')} AS u1 FROM (SELECT DISTINCT query FROM pb), (SELECT unnest(generate_series(1, {s})) AS r)"),
+        ("h1", "SELECT d1.query, r, item AS token FROM d1 JOIN bq ON bq.query = d1.query AND u1 >= lo AND u1 < hi"),
+        ("ids", "SELECT token, id AS item, w FROM vy"),
+        *bands("ids", "token", "w", "bt"),
+        ("d2", f"SELECT *, {draw('b')} AS u2 FROM h1"),
+        ("h2", "SELECT d2.query, item AS id FROM d2 JOIN bt ON bt.token = d2.token AND u2 >= lo AND u2 < hi"),
+        ("pq", f"SELECT * FROM (SELECT h2.query, id, count(*) * max(tv) / {s} AS est FROM h2 JOIN (SELECT query, sum(m) AS tv FROM pb GROUP BY 1) t ON t.query = h2.query GROUP BY 1, 2) WHERE round(est, 9) >= {theta}"),
+    ]
+
+
 def blocks(s: int = S, theta: float = THETA, tokenizer: str = "word"):
     return name_vectors(tokenizer) + sampled(s, theta) + [("blk", "SELECT query AS x, id AS y FROM est WHERE query <> id")]
 
@@ -304,6 +344,7 @@ def homonym_groups(key: str):
     return [("keyed", f"SELECT author_id, name, {key} AS key FROM nm"), ("grp", "SELECT key, count(*) OVER (PARTITION BY key) AS size, author_id, row_number() OVER (PARTITION BY key ORDER BY author_id) AS nth FROM keyed QUALIFY size > 1")]
 
 
+FULL = "split_part(lower(name), ' ', 1) || ' ' || split_part(lower(name), ' ', -1)"
 COARSE = "regexp_extract(name, '^([^aeiou]*[aeiou])', 1) || ' ' || split_part(name, ' ', -1)"
 
 
@@ -320,3 +361,27 @@ def merged(kind: str, least: int, most: int, key: str):
 
 
 STOP = ", ".join(f"'{w}'" for w in STOPWORDS)
+
+
+def _counts(citations: str, others: str, titles: str, authors: str) -> str:
+    """Rows of each part of a view: works, authorship (owners besides the others), title words, names."""
+    return f"SELECT 'citations' AS part, count(*) AS n FROM ({citations}) UNION ALL SELECT 'authorship', (SELECT count(*) FROM ({citations})) + count(*) FROM ({others}) UNION ALL SELECT 'titles', count(*) FROM ({titles}) UNION ALL SELECT 'authors', count(*) FROM ({authors})"
+
+
+def _tokens(src: str, key: str, text: str) -> str:
+    return f"SELECT DISTINCT {key}, token FROM (SELECT {key}, unnest(regexp_split_to_array(lower({text}), '[^\\p{{L}}\\p{{N}}]+')) AS token FROM {src}) WHERE token <> ''"
+
+
+RARE = f"SELECT t.doc_id, t.token FROM ({_tokens('documents', 'doc_id', 'text')}) t JOIN (SELECT token FROM ({_tokens('documents', 'doc_id', 'text')}) GROUP BY 1 HAVING count(*) <= 20) r ON r.token = t.token"
+NAMED_LINES = "(SELECT l_orderkey, l_suppkey, p_name, p_name || ' ' || p_type AS title FROM lineitem JOIN part ON p_partkey = l_partkey)"
+LINKS = "SELECT DISTINCT page_id, unnest(regexp_extract_all(html, 'href=\"([^\"]*)\"', 1)) AS link FROM pages"
+TURNS = "(SELECT conv_id * 1000 + turn AS key, conv_id, text, array_to_string(string_split(text, ' ')[1:8], ' ') AS head FROM conversations)"
+#: Rows of every part of the given tables' views.
+VIEWS = {
+    "order_bib": _counts("SELECT o_orderkey FROM orders", "SELECT DISTINCT l_orderkey, l_suppkey FROM lineitem", _tokens(NAMED_LINES, "l_orderkey", "p_name"), "SELECT c_custkey FROM customer UNION ALL SELECT s_suppkey FROM supplier"),
+    "supplier_bib": _counts("SELECT DISTINCT l_orderkey, l_suppkey FROM lineitem JOIN part ON p_partkey = l_partkey", "SELECT DISTINCT a.l_orderkey, a.l_suppkey, b.l_suppkey AS other FROM lineitem a JOIN lineitem b ON a.l_orderkey = b.l_orderkey AND a.l_suppkey <> b.l_suppkey", _tokens(NAMED_LINES, "l_orderkey, l_suppkey", "title"), "SELECT s_suppkey FROM supplier"),
+    "document_bib": _counts("SELECT doc_id FROM documents", RARE, _tokens("documents", "doc_id", "string_split(text, chr(10))[1]"), f"SELECT concat_ws('/', source, lang) AS name FROM documents UNION SELECT token FROM ({RARE})"),
+    "page_bib": _counts("SELECT page_id FROM pages", LINKS, _tokens("(SELECT page_id, trim(regexp_extract(html, '(?is)<title>(.*?)</title>', 1)) AS title FROM pages)", "page_id", "title"), f"SELECT regexp_extract(url, '^[a-z]+://([^/]+)', 1) AS name FROM pages UNION SELECT link FROM ({LINKS})"),
+    "conversation_bib": _counts("SELECT conv_id FROM conversations", _tokens(TURNS, "key", "text"), _tokens(TURNS, "key", "head"), f"SELECT conv_id::VARCHAR AS name FROM conversations UNION SELECT token FROM ({_tokens(TURNS, 'key', 'text')})"),
+    "event_bib": _counts("SELECT event_id FROM events", "SELECT event_id FROM events", _tokens("events", "event_id", "event_type"), "SELECT user_id::VARCHAR AS name FROM events UNION SELECT props->>'$.k' FROM events"),
+}

@@ -6,6 +6,7 @@ from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
 from . import textjoin
+from .stored import write
 
 
 def by_key(left: DataFrame, right: DataFrame, key: Column) -> DataFrame:
@@ -21,17 +22,20 @@ def canopies(vectors: DataFrame, loose: float, tight: float) -> DataFrame:
     all open ids that are the least among their tight, open neighbours; the result is
     that of the greedy pass in order of id.
     """
-    pairs = textjoin.exact(vectors.withColumnRenamed("id", "query"), vectors, loose).filter("query <> id").checkpoint()
-    near = pairs.filter(F.col("score") >= tight).select(F.col("query").alias("a"), F.col("id").alias("b"))
-    open_, centers = vectors.select("id").distinct(), None
-    while True:
-        live = near.join(open_.withColumnRenamed("id", "a"), "a", "left_semi").join(open_.withColumnRenamed("id", "b"), "b", "left_semi")
-        beaten = live.filter("b < a").select(F.col("a").alias("id")).distinct()
-        now = open_.join(beaten, "id", "left_anti").checkpoint()
-        centers = now if centers is None else centers.unionByName(now)
-        gone = near.join(now.withColumnRenamed("id", "a"), "a", "left_semi").select(F.col("b").alias("id"))
-        open_ = open_.join(now, "id", "left_anti").join(gone, "id", "left_anti").checkpoint()
-        if open_.isEmpty():
-            break
+    pairs = write(textjoin.exact(vectors.withColumnRenamed("id", "query"), vectors, loose).filter("query <> id"))
+    # Ids beyond any tight neighbour are centers at once; only the others take part in rounds.
+    near = write(pairs.filter(F.col("score") >= tight).select(F.col("query").alias("a"), F.col("id").alias("b")))
+    every = vectors.select("id").distinct()
+    centers = write(every.join(near.select(F.col("a").alias("id")).distinct(), "id", "left_anti"))
+    open_ = write(near.select(F.col("a").alias("id")).distinct())
+    while not open_.isEmpty():
+        # Both ends of ``near`` are open; a round closes every least id and all around it.
+        beaten = near.filter("b < a").select(F.col("a").alias("id")).distinct()
+        now = write(open_.join(beaten, "id", "left_anti"))
+        centers = centers.unionByName(now)
+        gone = near.join(now.withColumnRenamed("id", "a"), "a", "left_semi").select(F.col("b").alias("id")).unionByName(now).distinct()
+        gone = write(gone)
+        open_ = write(open_.join(gone, "id", "left_anti"))
+        near = write(near.join(gone.withColumnRenamed("id", "a"), "a", "left_anti").join(gone.withColumnRenamed("id", "b"), "b", "left_anti").select("a", "b"))
     own = centers.select(F.col("id").alias("center"), "id")
     return own.unionByName(pairs.join(centers.withColumnRenamed("id", "query"), "query", "left_semi").select(F.col("query").alias("center"), "id"))

@@ -5,7 +5,6 @@ from __future__ import annotations
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from . import mixed, textjoin
 
 #: Pairs up to which the literal pairing is allowed.
 MOST_PAIRS = 50_000_000
@@ -19,13 +18,6 @@ def guarded_cross(left: DataFrame, right: DataFrame, most: int = MOST_PAIRS) ->
     return left.crossJoin(right)
 
 
-def label(works: DataFrame, authors: DataFrame, strategy: str = "auto", s: int = textjoin.S) -> DataFrame:
-    """Naive labelling while the authors are fewer than the sample, else the sampled one."""
-    if strategy == "auto":
-        strategy = "sampled" if authors.select("id").distinct().count() > s else "naive"
-    return mixed.label_sampled(works, authors, s) if strategy == "sampled" else mixed.label_naive(works, authors)
-
-
 def broadcast_if_small(df: DataFrame, most_rows: int = 1_000_000) -> DataFrame:
     """A broadcast hint behind a count."""
     return F.broadcast(df) if df.limit(most_rows + 1).count() <= most_rows else df

@@ -75,9 +75,15 @@ def inject_false(b: Bibliography) -> Bibliography:
     return b.with_(citations=b.citations.unionByName(copies), authorship=b.authorship.unionByName(shift(b.authorship)), titles=b.titles.unionByName(shift(b.titles)))
 
 
+def full():
+    """The key of people who share given name and surname, whatever their middle initials."""
+    part = lambda i: F.element_at(F.split(F.lower("name"), " "), i)
+    return F.concat_ws(" ", part(1), part(-1))
+
+
 def homonyms(authors: DataFrame, key=None) -> DataFrame:
     """(key, size, author_id, nth): authors whose name (or coarser key) is shared, in order of id."""
-    key = F.lower("name") if key is None else key
+    key = full() if key is None else key
     keyed = authors.withColumn("key", key)
     many = keyed.groupBy("key").agg(F.count("*").alias("size")).filter("size > 1")
     nth = F.row_number().over(Window.partitionBy("key").orderBy("author_id"))
@@ -106,9 +112,10 @@ def minority(b: Bibliography) -> DataFrame:
     return b.citations.join(main, "collection_id").filter("owner_id <> main").select("citation_id", "collection_id")
 
 
-def train_test(b: Bibliography) -> DataFrame:
-    """(author_id, citation_id, part): half of each collection's works to train (0), half to test (1)."""
-    return in_halves(works(b), "author_id")
+def train_test(b: Bibliography, ids: DataFrame | None = None) -> DataFrame:
+    """(author_id, citation_id, part): half of each collection's works to train (0), half to test (1); of the given (id) only."""
+    own = works(b)
+    return in_halves(own if ids is None else own.join(ids.select(F.col("id").alias("author_id")), "author_id", "left_semi"), "author_id")
 
 
 def ladder(b: Bibliography, fraction: float) -> Bibliography:

@@ -2,6 +2,8 @@
 
 from __future__ import annotations
 
+from zlib import crc32
+
 import numpy as np
 import pandas as pd
 from pyspark.sql import DataFrame
@@ -9,15 +11,21 @@ from pyspark.sql import functions as F
 
 from ..model import Bibliography
 from .fixtures import train_test
-from .mixed import strip_owner
+from .split import ids_of
+from .stored import write
 
 TINY = 1e-12
 
 
-def nb_fit(b: Bibliography, half: int = 0) -> tuple[DataFrame, DataFrame]:
-    """Joint works (id, author_id, n) and per name (id, works, solo, n_freq, n_inf) of one half of the works."""
-    own = train_test(b).filter(F.col("part") == half).select(F.col("author_id").alias("id"), "citation_id")
-    co = strip_owner(b).join(own, "citation_id").select("id", "citation_id", "author_id")
+def coauthors_of(b: Bibliography, own: DataFrame) -> DataFrame:
+    """(id, citation_id, author_id, ...): coauthors of the given works (id, citation_id, ...), looked up from these works."""
+    return b.authorship.filter("position > 0").join(own, "citation_id").filter("author_id <> id")
+
+
+def nb_fit(b: Bibliography, half: int = 0, ids: DataFrame | None = None) -> tuple[DataFrame, DataFrame]:
+    """Joint works (id, author_id, n) and per name (id, works, solo, n_freq, n_inf) of one half of the works, of the given (id) only."""
+    own = train_test(b, ids).filter(F.col("part") == half).select(F.col("author_id").alias("id"), "citation_id")
+    co = coauthors_of(b, own).select("id", "citation_id", "author_id")
     joint = co.groupBy("id", "author_id").agg(F.count("*").alias("n"))
     with_co = co.groupBy("id").agg(F.count_distinct("citation_id").alias("with_co"))
     slots = joint.groupBy("id").agg(F.sum(F.when(F.col("n") >= 2, F.col("n")).otherwise(0)).alias("n_freq"), F.sum(F.when(F.col("n") < 2, F.col("n")).otherwise(0)).alias("n_inf"))
@@ -33,9 +41,9 @@ def nb_score(b: Bibliography, pairs: DataFrame, lam: float = 0.5, mixture: str =
     trained_on 'query' fits the model of x and tests the coauthors of y.
     """
     model, tested = ("y", "x") if trained_on == "candidate" else ("x", "y")
-    joint, stats = nb_fit(b)
-    test = train_test(b).filter("part = 1").select(F.col("author_id").alias("id"), "citation_id")
-    asked = strip_owner(b).join(test, "citation_id").select(F.col("id").alias(tested), F.col("author_id").alias("a")).distinct()
+    joint, stats = nb_fit(b, ids=pairs.select(F.col(model).alias("id")).distinct())
+    test = train_test(b, pairs.select(F.col(tested).alias("id")).distinct()).filter("part = 1").select(F.col("author_id").alias("id"), "citation_id")
+    asked = coauthors_of(b, test).select(F.col("id").alias(tested), F.col("author_id").alias("a")).distinct()
     st = pairs.join(stats.withColumnRenamed("id", model), model, "left").fillna(0, ["works", "solo", "n_freq", "n_inf"])
     block = st.groupBy("x").agg(F.sum("works").alias("block_works"))
     vocabulary = pairs.join(joint.select(F.col("id").alias(model), "author_id"), model).groupBy("x").agg(F.count_distinct("author_id").alias("v"))
@@ -82,15 +90,49 @@ def _unit(m: np.ndarray) -> np.ndarray:
     return m / np.maximum(np.linalg.norm(m, axis=1, keepdims=True), 1e-12)
 
 
-def svm_score(b: Bibliography, pairs: DataFrame, gamma: float = 1.0, c: float = 10.0, kind: str = "rbf", negatives: int = 3) -> DataFrame:
-    """(x, y, score in 0..1): a machine for each block, fitted on halves of the profiles of its names.
+def in_training(names: np.ndarray) -> np.ndarray:
+    """Which names of a block are the first half, by a hash of the name's id."""
+    rank = np.argsort(np.argsort([crc32(str(int(y)).encode()) for y in names], kind="stable"), kind="stable")
+    return rank < (len(names) + 1) // 2
+
 
-    YES examples: the two halves of one name; NO examples: halves of different names,
-    ``negatives`` for each name.  An example is the vector of absolute differences of
-    unit coauthor vectors.  A block is bounded by the sample size, not by the data.
+def block_scores(halves: np.ndarray, own: np.ndarray, train: np.ndarray, gamma: float | None, c: float, kind: str, negatives: int) -> np.ndarray:
+    """Similarities of the names of a block to its query.
+
+    halves: coauthor counts (2 halves of works, names, coauthors); own: of all works of the query;
+    train: names of the first half of the block.  A machine is fitted on the names of one half
+    and scores the other half's; then the halves are exchanged, so that every name is scored
+    by a machine that has not seen it.
+    """
+    both = halves.sum(0)
+    gamma = 1 / max(halves.shape[2], 1) if gamma is None else gamma
+    test = np.abs(both - own)
+    raw = np.empty(len(both))
+    for part in (train, ~train):
+        asked = np.flatnonzero(~part)
+        full = np.flatnonzero(part & (halves.sum(2) > 0).all(0))  # names with coauthors in both halves of their works
+        if len(full) < 2:
+            raw[asked] = -np.linalg.norm(test[asked], axis=1)
+            continue
+        shift = [np.roll(full, -(i + 1) * max(1, len(full) // (negatives + 1))) for i in range(negatives)]
+        no = [np.abs(halves[0, full] - halves[1, s])[full != s] for s in shift]
+        examples = np.concatenate([np.abs(halves[0, full] - halves[1, full]), *no])
+        label = np.concatenate([np.ones(len(full)), -np.ones(len(examples) - len(full))])
+        coef = svm_dual(kernel(examples, examples, kind, gamma), label, c)
+        raw[asked] = (kernel(test[asked], examples, kind, gamma) + 1.0) @ coef
+    return 1 / (1 + np.exp(-np.clip(raw, -500, 500)))
+
+
+def svm_score(b: Bibliography, pairs: DataFrame, gamma: float | None = None, c: float = 1.0, kind: str = "rbf", negatives: int = 3) -> DataFrame:
+    """(x, y, score in 0..1): machines for each block, fitted on one half of its names and asked about the other half.
+
+    YES examples: the two halves of one name's works; NO examples: halves of different names,
+    ``negatives`` for each name.  An example is the vector of absolute differences of coauthor
+    counts over the block's coauthors; gamma None is one over their number.  The query is in
+    neither half.  A block is bounded by the sample size, not by the data.
     """
-    held = train_test(b).select(F.col("author_id").alias("y"), "citation_id", "part")
-    tokens = strip_owner(b).join(held, "citation_id").groupBy("y", "part", F.col("author_id").alias("a")).agg(F.count("*").alias("tf"))
+    held = train_test(b, ids_of(pairs)).select(F.col("author_id").alias("id"), "citation_id", "part")
+    tokens = coauthors_of(b, held).groupBy(F.col("id").alias("y"), "part", F.col("author_id").alias("a")).agg(F.count("*").alias("tf"))
     names = pairs.select("x", "y").unionByName(pairs.select("x", F.col("x").alias("y")).distinct())
     rows = names.join(tokens, "y").select("x", "y", "part", "a", "tf")
 
@@ -100,22 +142,11 @@ def svm_score(b: Bibliography, pairs: DataFrame, gamma: float = 1.0, c: float =
         _, ai = np.unique(pdf["a"].to_numpy(), return_inverse=True)
         halves = np.zeros((2, len(ys), ai.max() + 1))
         np.add.at(halves, (pdf["part"].to_numpy(), yi, ai), pdf["tf"].to_numpy())
-        first, second, whole = _unit(halves[0]), _unit(halves[1]), _unit(halves.sum(0))
-        full = np.flatnonzero((halves[0].sum(1) > 0) & (halves[1].sum(1) > 0))
         others = ys != x
-        if not (ys == x).any() or not others.any():
+        if others.all() or not others.any():
             return pd.DataFrame({"x": [], "y": [], "score": []})
-        test = np.abs(whole[ys == x] - whole[others])
-        if len(full) < 2:
-            raw = -np.linalg.norm(test, axis=1)
-        else:
-            shift = [np.roll(full, -(i + 1) * max(1, len(full) // (negatives + 1))) for i in range(negatives)]
-            no = [np.abs(first[full] - second[s])[full != s] for s in shift]
-            examples = np.concatenate([np.abs(first[full] - second[full]), *no])
-            label = np.concatenate([np.ones(len(full)), -np.ones(len(examples) - len(full))])
-            coef = svm_dual(kernel(examples, examples, kind, gamma), label, c)
-            raw = (kernel(test, examples, kind, gamma) + 1.0) @ coef
-        return pd.DataFrame({"x": x, "y": ys[others], "score": 1 / (1 + np.exp(-raw))})
+        own = halves.sum(0)[ys == x][0]
+        return pd.DataFrame({"x": x, "y": ys[others], "score": block_scores(halves[:, others], own, in_training(ys[others]), gamma, c, kind, negatives)})
 
     return rows.groupBy("x").applyInPandas(solve, "x long, y long, score double")
 
@@ -137,8 +168,8 @@ def svm_score_rff(b: Bibliography, pairs: DataFrame, gamma: float = 1.0, dims: i
         return pd.Series(list(z))
 
     mapped = F.pandas_udf(cosines, "array<double>")
-    held = train_test(b).select(F.col("author_id").alias("id"), "citation_id", "part")
-    cells = strip_owner(b).join(held, "citation_id").withColumn("d", F.pmod(F.xxhash64("author_id"), F.lit(dims)).cast("int"))
+    held = train_test(b, ids_of(pairs)).select(F.col("author_id").alias("id"), "citation_id", "part")
+    cells = coauthors_of(b, held).withColumn("d", F.pmod(F.xxhash64("author_id"), F.lit(dims)).cast("int"))
 
     def dense(rows: DataFrame, keys: list[str]) -> DataFrame:
         counted = rows.groupBy(*keys, "d").agg(F.count("*").cast("double").alias("n"))
@@ -147,8 +178,8 @@ def svm_score_rff(b: Bibliography, pairs: DataFrame, gamma: float = 1.0, dims: i
         return packed.select(*keys, mapped(full).alias("z"))
 
     diff = lambda p, q: array_to_vector(F.zip_with(p, q, lambda s, t: F.abs(s - t)))
-    pairs, cells = pairs.persist(), cells.persist()  # read many times below; recomputed where an executor is lost
-    half = dense(cells, ["id", "part"]).persist()
+    pairs, cells = write(pairs), write(cells.select("id", "part", "d"))  # read many times below
+    half = write(dense(cells, ["id", "part"]))
     names = pairs.select(F.col("y").alias("id")).distinct()
     one = half.filter("part = 0").join(names, "id", "left_semi").select("id", F.col("z").alias("z0"))
     two = half.filter("part = 1").select(F.col("id").alias("id2"), F.col("z").alias("z1"))
@@ -156,7 +187,9 @@ def svm_score_rff(b: Bibliography, pairs: DataFrame, gamma: float = 1.0, dims: i
     wrong = pairs.groupBy("x").agg(F.min("y").alias("y"))
     no = pairs.join(wrong.select("x", F.col("y").alias("o")), "x").filter("y <> o").select(F.col("y").alias("id"), F.col("o").alias("id2")).distinct()
     no = no.join(one, "id").join(two, "id2").select(F.lit(0.0).alias("label"), diff("z0", "z1").alias("features"))
-    model = LinearSVC(regParam=reg, maxIter=30).fit(yes.unionByName(no).persist())
+    examples = yes.unionByName(no).persist()  # read once an iteration, and let go of after the fit
+    model = LinearSVC(regParam=reg, maxIter=30).fit(examples)
+    examples.unpersist()
     whole = dense(cells, ["id"])
     test = pairs.join(whole.select(F.col("id").alias("x"), F.col("z").alias("zx")), "x").join(whole.select(F.col("id").alias("y"), F.col("z").alias("zy")), "y")
     from pyspark.ml.functions import vector_to_array

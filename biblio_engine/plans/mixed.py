@@ -5,9 +5,10 @@ from __future__ import annotations
 from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
-from ..functions.text import fused, idf, tfidf
 from ..model import FIELDS, Bibliography
 from . import textjoin
+from .choose import guarded_cross
+from .components import components as star_components
 
 ALPHA, BETA, GAMMA = 0.5, 0.3, 0.2
 
@@ -43,16 +44,39 @@ def author_profiles(b: Bibliography, vectors: DataFrame, multiplicity: str = "ba
 def weights(b: Bibliography, multiplicity: str = "bag", alpha: float = ALPHA, beta: float = BETA, gamma: float = GAMMA, fields: tuple[str, ...] = tuple(FIELDS)) -> tuple[DataFrame, DataFrame]:
     """Fused unit vectors of works (query) and authors (id): their dot product is the three-part similarity."""
     vectors = citation_vectors(b, multiplicity)
-    profiles = author_profiles(b, vectors, multiplicity)
+    return fused_vectors(vectors, author_profiles(b, vectors, multiplicity), alpha, beta, gamma, fields)
+
+
+def fused_vectors(vectors: DataFrame, profiles: DataFrame, alpha: float = ALPHA, beta: float = BETA, gamma: float = GAMMA, fields: tuple[str, ...] = tuple(FIELDS)) -> tuple[DataFrame, DataFrame]:
+    """The same from vectors of works and profiles: one pass over each, weights and norms keyed by field."""
     share = {"coauthor": alpha, "title": beta, "venue": gamma}
-    works, authors = {}, {}
-    for f in fields:
-        own = profiles.filter(F.col("field") == f).select("author_id", "token", "tf")
-        idfs = idf(own, "author_id")
-        authors[FIELDS[f]] = (tfidf(own, idfs, "author_id").withColumnRenamed("author_id", "id"), share[f])
-        mine = vectors.filter(F.col("field") == f).select("citation_id", "token", "tf")
-        works[FIELDS[f]] = (tfidf(mine, idfs, "citation_id").withColumnRenamed("citation_id", "query"), share[f])
-    return fused(works, "query"), fused(authors, "id")
+    some = F.col("field").isin(*fields)
+    idfs = field_idf(profiles.filter(some))
+    pick = lambda values: F.coalesce(*[F.when(F.col("field") == f, F.lit(v)) for f, v in values.items()])
+
+    def unit(rows: DataFrame, key: str, to: str) -> DataFrame:
+        out = rows.filter(some).join(idfs, ["field", "token"]).select(key, "field", "token", (F.col("tf") * F.col("idf")).alias("w"))
+        norms = out.groupBy(key, "field").agg(F.sqrt(F.sum(F.col("w") * F.col("w"))).alias("norm"))
+        tagged = F.concat(pick(FIELDS), F.lit(":"), "token").alias("token")
+        return out.join(norms, [key, "field"]).select(F.col(key).alias(to), tagged, (F.col("w") / F.col("norm") * pick({f: share[f] ** 0.5 for f in fields})).alias("w"))
+
+    return unit(vectors, "citation_id", "query"), unit(profiles, "author_id", "id")
+
+
+def field_idf(profiles: DataFrame) -> DataFrame:
+    """(field, token, idf) over the profiles of each field; tokens of idf 0 are left out.  The sizes are one row a field."""
+    sizes = profiles.groupBy("field").agg(F.count_distinct("author_id").alias("n"))
+    per = profiles.groupBy("field", "token").agg(F.count("*").alias("df")).join(F.broadcast(sizes), "field")
+    return per.select("field", "token", F.log(F.col("n") / F.col("df")).alias("idf")).filter("idf > 0")
+
+
+def grid(b: Bibliography, s: int = textjoin.S, theta: float = textjoin.THETA) -> dict[tuple[str, str], DataFrame]:
+    """Labels of all works by the four configurations: (set or bag, naive or sampled)."""
+    out = {}
+    for m in ("set", "bag"):
+        works, authors = weights(b, m)
+        out[m, "naive"], out[m, "sampled"] = label_naive(works, authors), label_sampled(works, authors, s, theta)
+    return out
 
 
 def best(scores: DataFrame) -> DataFrame:
@@ -69,17 +93,24 @@ def label_naive(works: DataFrame, authors: DataFrame, form: str = "tokens") -> D
     """
     if form == "tokens":
         return best(textjoin.exact(works, authors, 0.0))
-    pairs = works.select("query").distinct().crossJoin(authors.select("id").distinct())
+    pairs = guarded_cross(works.select("query").distinct(), authors.select("id").distinct())
     scored = pairs.join(textjoin.exact(works, authors, 0.0), ["query", "id"], "left").fillna(0.0, ["score"])
     return best(scored).filter("score > 0")
 
 
-def label_sampled(works: DataFrame, authors: DataFrame, s: int = textjoin.S, theta: float = textjoin.THETA, score: str = "verify") -> DataFrame:
+def label_sampled(works: DataFrame, authors: DataFrame, s: int = textjoin.S, theta: float = textjoin.THETA, score: str = "verify", index: tuple[DataFrame, DataFrame] | None = None) -> DataFrame:
     """Only sampled candidates are examined; 'estimate' labels by the sampled similarity itself."""
-    found = textjoin.candidates(works, authors, s, theta)
+    found = textjoin.candidates(works, authors, s, theta, index=index)
     return best(textjoin.verify(found, works, authors) if score == "verify" else found.withColumnRenamed("est", "score"))
 
 
+def label(works: DataFrame, authors: DataFrame, strategy: str = "sampled", s: int = textjoin.S) -> DataFrame:
+    """Labels by the named strategy, 'naive' or 'sampled': never chosen by size, since the two may differ."""
+    if strategy not in ("naive", "sampled"):
+        raise ValueError(f"unknown strategy {strategy}")
+    return label_sampled(works, authors, s) if strategy == "sampled" else label_naive(works, authors)
+
+
 def detect(b: Bibliography, labels: DataFrame) -> DataFrame:
     """(citation_id, owner, guess, is_false): works labelled with another author than their collection's."""
     held = b.citations.select("citation_id", F.col("collection_id").alias("owner"))
@@ -107,16 +138,15 @@ def own_scores(b: Bibliography, works: DataFrame, authors: DataFrame) -> DataFra
     return out.select(F.col("query").alias("citation_id"), F.col("id").alias("collection_id"), F.coalesce("score", F.lit(0.0)).alias("sim"))
 
 
-def own_scores_loo(b: Bibliography, multiplicity: str = "bag", alpha: float = ALPHA, beta: float = BETA, gamma: float = GAMMA) -> DataFrame:
+def own_scores_loo(b: Bibliography, multiplicity: str = "bag", alpha: float = ALPHA, beta: float = BETA, gamma: float = GAMMA, parts: tuple[DataFrame, DataFrame] | None = None) -> DataFrame:
     """As ``own_scores``, but each work is taken out of the profile that it is compared with.
 
     The profile's weights and norm are corrected by the work's own tokens, in the
-    join; no profile is copied for a work.
+    join; no profile is copied for a work.  ``parts``: vectors and profiles that are known already.
     """
-    vectors = citation_vectors(b, multiplicity)
-    profiles = author_profiles(b, vectors, multiplicity)
-    idfs = profiles.groupBy("field", "token").agg(F.count("*").alias("df")).join(F.broadcast(profiles.groupBy("field").agg(F.count_distinct("author_id").alias("n"))), "field")
-    idfs = idfs.select("field", "token", F.log(F.col("n") / F.col("df")).alias("idf")).filter("idf > 0")
+    vectors = citation_vectors(b, multiplicity) if parts is None else parts[0]
+    profiles = author_profiles(b, vectors, multiplicity) if parts is None else parts[1]
+    idfs = field_idf(profiles)
     prof = profiles.join(idfs, ["field", "token"]).withColumn("before", F.col("tf") * F.col("idf"))
     norms = prof.groupBy("author_id", "field").agg(F.sum(F.col("before") * F.col("before")).alias("all2"))
     held = b.citations.select("citation_id", F.col("collection_id").alias("author_id"))
@@ -131,10 +161,9 @@ def own_scores_loo(b: Bibliography, multiplicity: str = "bag", alpha: float = AL
     return held.join(got, "citation_id", "left").select("citation_id", F.col("author_id").alias("collection_id"), F.coalesce("sim", F.lit(0.0)).alias("sim"))
 
 
-def own_scores_sampled(b: Bibliography, works: DataFrame, authors: DataFrame, s: int = textjoin.S, theta: float = textjoin.THETA) -> DataFrame:
+def own_scores_sampled(b: Bibliography, works: DataFrame, authors: DataFrame, s: int = textjoin.S, theta: float = textjoin.THETA, index: tuple[DataFrame, DataFrame] | None = None) -> DataFrame:
     """As ``own_scores``, but a collection that the sample does not hold for a work counts as similarity 0."""
-    mass = textjoin.token_mass(authors)
-    sample = textjoin.sample_once(authors, mass, s)
+    mass, sample = textjoin.sample_index(authors, s) if index is None else index
     held = b.citations.select(F.col("citation_id").alias("query"), F.col("collection_id").alias("id"))
     probe = works.join(mass, "token").withColumn("weight", F.col("w") * F.col("mass") / float(s)).join(held, "query")
     est = probe.join(sample, ["id", "token"]).groupBy("query", "id").agg(F.sum(F.col("weight") * F.col("c")).alias("est")).filter(F.round("est", 9) >= theta)
@@ -149,14 +178,15 @@ def rank_collection(scores: DataFrame) -> DataFrame:
 
 
 def components(b: Bibliography) -> DataFrame:
-    """(collection_id, citation_id, component): works of a collection that hang together by shared coauthors."""
-    co = strip_owner(b).join(b.citations.select("citation_id", "collection_id"), "citation_id")
-    now = b.citations.select("collection_id", "citation_id", F.col("citation_id").alias("component"))
-    while True:
-        seen = co.join(now.select("citation_id", "component"), "citation_id")
-        least = seen.groupBy("collection_id", "author_id").agg(F.min("component").alias("least"))
-        low = co.join(least, ["collection_id", "author_id"]).groupBy("citation_id").agg(F.min("least").alias("low"))
-        after = now.join(low, "citation_id", "left").select("collection_id", "citation_id", F.least("component", F.coalesce("low", "component")).alias("component")).checkpoint()
-        if after.join(now.withColumnRenamed("component", "old").drop("collection_id"), "citation_id").filter("component <> old").isEmpty():
-            return after
-        now = after
+    """(collection_id, citation_id, component): works of a collection that hang together by shared coauthors.
+
+    The remedy for collections of several people: each component is one person's candidate.
+    A work points at the least work that shares a coauthor in its collection, so that a
+    coauthor of very many works gives one edge a work, and the stars are contracted.
+    """
+    held = b.citations.select("citation_id", "collection_id")
+    co = strip_owner(b).join(held, "citation_id")
+    least = co.groupBy("collection_id", "author_id").agg(F.min("citation_id").alias("least"))
+    edges = co.join(least, ["collection_id", "author_id"]).select(F.col("citation_id").alias("a"), F.col("least").alias("b"))
+    found = star_components(edges).withColumnRenamed("node", "citation_id")
+    return held.join(found, "citation_id", "left").select("collection_id", "citation_id", F.coalesce("component", "citation_id").alias("component"))

@@ -9,6 +9,8 @@ from ..functions import metrics
 from ..functions.text import counted, idf, tfidf, tokenized, words
 from ..model import Bibliography
 from . import textjoin
+from .choose import MOST_PAIRS, guarded_cross
+from .components import components
 from .mixed import strip_owner
 
 
@@ -27,12 +29,28 @@ def blocks(x: DataFrame, y: DataFrame, s: int = textjoin.S, theta: float = textj
     return found.filter("query <> id").select("query", "id")
 
 
-def coauthor_profile(b: Bibliography, shape: str = "bag") -> DataFrame:
+def held_by(b: Bibliography, ids: DataFrame | None = None) -> DataFrame:
+    """(citation_id, id, venue): what is filed under each name, of all or of the given ids only."""
+    held = b.citations.select("citation_id", F.col("collection_id").alias("id"), "venue")
+    return held if ids is None else held.join(ids.select("id"), "id", "left_semi")
+
+
+def ids_of(pairs: DataFrame) -> DataFrame:
+    """(id): the names that pairs (x, y) are about."""
+    return pairs.select(F.explode(F.array("x", "y")).alias("id")).distinct()
+
+
+def coauthor_profile(b: Bibliography, shape: str = "bag", ids: DataFrame | None = None) -> DataFrame:
     """(id, token, tf): coauthors of all works filed under a name, one token a coauthor.
 
     shape 'set' counts a coauthor once, 'bag' once a work, 'words' splits the coauthors' names into words.
+    With ``ids`` only the profiles of these names are made.
     """
-    who = strip_owner(b).join(b.citations.select("citation_id", F.col("collection_id").alias("id")), "citation_id")
+    held = held_by(b, ids).drop("venue")
+    if ids is None:
+        who = strip_owner(b).join(held, "citation_id")
+    else:  # a few names' works: their authors are looked up, not all authors' works
+        who = b.authorship.filter("position > 0").join(held, "citation_id").filter("author_id <> id").select("citation_id", "author_id", "id")
     if shape == "words":
         named = who.select("id", "author_id").distinct().join(b.authors, "author_id")
         return counted(words(named, "id", "name"), "id")
@@ -40,23 +58,26 @@ def coauthor_profile(b: Bibliography, shape: str = "bag") -> DataFrame:
     return counted(tokens, "id", shape)
 
 
-def part_profile(b: Bibliography, part: str) -> DataFrame:
+def part_profile(b: Bibliography, part: str, ids: DataFrame | None = None) -> DataFrame:
     """(id, token, tf): title words or venues of all works filed under a name."""
-    held = b.citations.select("citation_id", F.col("collection_id").alias("id"), "venue")
+    held = held_by(b, ids)
     if part == "title":
         return b.titles.join(held, "citation_id").groupBy("id", "token").agg(F.sum("tf").alias("tf"))
     return held.filter("venue is not null").groupBy("id", F.col("venue").alias("token")).agg(F.count("*").alias("tf"))
 
 
-def measure(pairs: DataFrame, tokens: DataFrame, metric: str) -> DataFrame:
-    """Scores (x, y, score) of pairs of profiles (id, token, tf) by one of the five measures without training."""
+def measure(pairs: DataFrame, tokens: DataFrame, metric: str, idfs: DataFrame | None = None) -> DataFrame:
+    """Scores (x, y, score) of pairs of profiles (id, token, tf) by one of the five measures without training.
+
+    ``idfs`` (token, idf) are those of all profiles, where ``tokens`` are of the pairs' names only.
+    """
     if metric == "jaccard":
         return metrics.jaccard(pairs, tokens)
     if metric == "cosine":
         return metrics.cosine(pairs, tokens)
     if metric == "tfidf":
         # The corpus of the weights is all profiles, only the pairs' vectors are shipped.
-        return metrics.tfidf(pairs, tfidf(tokens, idf(tokens, "id"), "id", scheme="log"))
+        return metrics.tfidf(pairs, tfidf(tokens, idf(tokens, "id") if idfs is None else idfs, "id", scheme="log"))
     return metrics.string_measure(pairs, metrics.as_strings(tokens), None, metric)
 
 
@@ -75,26 +96,37 @@ def measure_names(pairs: DataFrame, x: DataFrame, y: DataFrame, metric: str) ->
     return metrics.tfidf(pairs, tfidf(tx, idfs, "id", scheme="log"), tfidf(ty, idfs, "id", scheme="log"))
 
 
-def naive(x: DataFrame, y: DataFrame, metric: str = "jaccard") -> DataFrame:
-    """Every name of the short list x against every name of y: (x, y, score)."""
-    pairs = y.select(F.col("id").alias("y")).join(F.broadcast(x.select(F.col("query").alias("x")))).filter("x <> y")
+def naive(x: DataFrame, y: DataFrame, metric: str = "jaccard", most: int = MOST_PAIRS) -> DataFrame:
+    """Every name of the short list x against every name of y: (x, y, score).  Products beyond ``most`` pairs are refused."""
+    pairs = guarded_cross(y.select(F.col("id").alias("y")), x.select(F.col("query").alias("x")), most).filter("x <> y")
     return measure_names(pairs, x, y, metric)
 
 
-def two_step(x: DataFrame, y: DataFrame, b: Bibliography, step2: str = "coauthor", metric: str = "jaccard", s: int = textjoin.S, theta: float = textjoin.THETA, tokenizer: str = "word", w_name: float = 0.25, w_coauthor: float = 0.75, found: DataFrame | None = None) -> DataFrame:
-    """(x, y, score) of the names in each block, by name, coauthors, both, title, venue or all three parts."""
+def two_step(x: DataFrame, y: DataFrame, b: Bibliography, step2: str = "coauthor", metric: str = "jaccard", s: int = textjoin.S, theta: float = textjoin.THETA, tokenizer: str = "word", w_name: float = 0.25, w_coauthor: float = 0.75, found: DataFrame | None = None, idfs: DataFrame | None = None) -> DataFrame:
+    """(x, y, score) of the names in each block, by name, coauthors, both, title, venue or all three parts.
+
+    ``found``: blocks (query, id) that are known already, at best as a written table; ``idfs``:
+    (token, idf) of all coauthor profiles.  Step 2 makes the profiles of names in blocks only.
+    """
     pairs = (blocks(x, y, s, theta, tokenizer) if found is None else found).select(F.col("query").alias("x"), F.col("id").alias("y"))
     if step2 == "name":
-        return measure_names(pairs, x, y, metric)
+        ids = pairs.select(F.col("y").alias("id")).distinct()
+        if metric == "tfidf":  # the weights' corpus is all names
+            return measure_names(pairs, x, y, metric)
+        return measure_names(pairs, x, y.join(ids, "id", "left_semi"), metric)
+    ids = ids_of(pairs)
+    by_part = lambda part: measure(pairs, part_profile(b, part, ids), metric, idf(part_profile(b, part), "id") if metric == "tfidf" else None)
     if step2 in ("title", "venue"):
-        return measure(pairs, part_profile(b, step2), metric)
+        return by_part(step2)
     shape = "words" if metric in ("jaro", "jaro_winkler") else "bag"
-    by_coauthor = measure(pairs, coauthor_profile(b, shape), metric)
+    if metric == "tfidf" and idfs is None:
+        idfs = idf(coauthor_profile(b, shape), "id")
+    by_coauthor = measure(pairs, coauthor_profile(b, shape, ids), metric, idfs)
     if step2 == "coauthor":
         return by_coauthor
     if step2 == "hybrid":
         return metrics.blend([(measure_names(pairs, x, y, metric), w_name), (by_coauthor, w_coauthor)])
-    return metrics.blend([(by_coauthor, 0.5), (measure(pairs, part_profile(b, "title"), metric), 0.3), (measure(pairs, part_profile(b, "venue"), metric), 0.2)])
+    return metrics.blend([(by_coauthor, 0.5), (by_part("title"), 0.3), (by_part("venue"), 0.2)])
 
 
 def top_k(scores: DataFrame, k: int = 5) -> DataFrame:
@@ -109,13 +141,5 @@ def beyond(scores: DataFrame, phi: float) -> DataFrame:
 
 
 def consolidate(pairs: DataFrame) -> DataFrame:
-    """(id, canonical): names linked as variants share their least id; minima are passed on until none changes."""
-    pairs = pairs.select("x", "y").checkpoint()
-    both = pairs.select(F.col("x").alias("a"), F.col("y").alias("b")).union(pairs.select(F.col("y"), F.col("x")))
-    now = both.select(F.col("a").alias("id")).distinct().withColumn("canonical", F.col("id"))
-    while True:
-        low = both.join(now, F.col("b") == F.col("id")).groupBy("a").agg(F.min("canonical").alias("low"))
-        after = now.join(low, F.col("id") == F.col("a"), "left").select("id", F.least("canonical", F.coalesce("low", "canonical")).alias("canonical")).checkpoint()
-        if after.join(now.withColumnRenamed("canonical", "old"), "id").filter("canonical <> old").isEmpty():
-            return after
-        now = after
+    """(id, canonical): names linked as variants share their least id."""
+    return components(pairs.select(F.col("x").alias("a"), F.col("y").alias("b"))).select(F.col("node").alias("id"), F.col("component").alias("canonical"))

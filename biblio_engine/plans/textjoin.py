@@ -7,6 +7,8 @@ depends on how many pairs of ids exist.
 
 from __future__ import annotations
 
+from zlib import crc32
+
 from pyspark.sql import Column, DataFrame, Window
 from pyspark.sql import functions as F
 
@@ -38,7 +40,7 @@ def sample_once(right: DataFrame, mass: DataFrame, s: int = S, seed: str = "42",
     """
     share = F.round(F.lit(float(s)) * F.col("w") / F.col("mass"), 9)
     u = {"hash": uniform(F.lit(seed), F.col("id").cast("string"), "token"), "floor": F.lit(0.0)}.get(rounding)
-    u = F.rand(hash(seed) % 2**31) if u is None else u
+    u = F.rand(crc32(seed.encode())) if u is None else u
     return right.join(mass, "token").select("id", "token", F.floor(share + u).alias("c")).filter("c > 0")
 
 
@@ -50,9 +52,15 @@ def estimate(left: DataFrame, sample: DataFrame, mass: DataFrame, s: int = S, th
     return out.filter(F.round("est", 9) >= theta)
 
 
-def candidates(left: DataFrame, right: DataFrame, s: int = S, theta: float = THETA, seed: str = "42", rounding: str = "hash") -> DataFrame:
+def sample_index(right: DataFrame, s: int = S, seed: str = "42", rounding: str = "hash") -> tuple[DataFrame, DataFrame]:
+    """(mass, sample) of the searched side: what queries are answered from; written, it serves many of them."""
     mass = token_mass(right)
-    return estimate(left, sample_once(right, mass, s, seed, rounding), mass, s, theta)
+    return mass, sample_once(right, mass, s, seed, rounding)
+
+
+def candidates(left: DataFrame, right: DataFrame, s: int = S, theta: float = THETA, seed: str = "42", rounding: str = "hash", index: tuple[DataFrame, DataFrame] | None = None) -> DataFrame:
+    mass, sample = sample_index(right, s, seed, rounding) if index is None else index
+    return estimate(left, sample, mass, s, theta)
 
 
 def total_mass(left: DataFrame, mass: DataFrame) -> DataFrame:
@@ -67,13 +75,25 @@ def verify(pairs: DataFrame, left: DataFrame, right: DataFrame) -> DataFrame:
 
 
 BINS = 256
+#: Slices of a part's items that are summed apart, so that a token of very many ids is no task's window.
+SLICES = 1024
 
 
 def _bands(rows: DataFrame, part: str, weight: str) -> DataFrame:
-    """Half-open ranges [lo, hi) of a running share inside each part, and the bins that they touch."""
-    order = Window.partitionBy(part).orderBy("item").rowsBetween(Window.unboundedPreceding, 0)
-    total = F.sum(weight).over(Window.partitionBy(part))
-    out = rows.withColumn("hi", F.sum(weight).over(order) / total).withColumn("lo", F.col("hi") - F.col(weight) / total)
+    """Half-open ranges [lo, hi) of a running share inside each part, and the bins that they touch.
+
+    Items are ordered by slice (a hash), then by themselves; running sums start from the
+    totals of the slices before, which are at most SLICES rows a part.
+    """
+    rows = rows.withColumn("slice", F.floor(uniform(F.lit("slice"), F.col("item").cast("string")) * SLICES))
+    sums = rows.groupBy(part, "slice").agg(F.sum(weight).alias("own"))
+    by = Window.partitionBy(part)
+    before = by.orderBy("slice").rowsBetween(Window.unboundedPreceding, -1)
+    sums = sums.withColumn("from", F.coalesce(F.sum("own").over(before), F.lit(0.0))).withColumn("total", F.sum("own").over(by)).drop("own")
+    upto = Window.partitionBy(part, "slice").orderBy("item").rowsBetween(Window.unboundedPreceding, 0)
+    running = F.col("from") + F.sum(weight).over(upto)
+    out = rows.join(sums, [part, "slice"]).withColumn("hi", F.round(running / F.col("total"), 12))
+    out = out.withColumn("lo", F.round((running - F.col(weight)) / F.col("total"), 12)).drop("slice", "from", "total")
     return out.withColumn("bin", F.explode(F.sequence(F.floor(F.col("lo") * BINS), F.least(F.floor(F.col("hi") * BINS), F.lit(BINS - 1)))))
 
 

@@ -94,23 +94,27 @@ def _numbered(rows: DataFrame, label: str) -> DataFrame:
     return rows.withColumn("author_id", F.xxhash64(F.coalesce(F.col(label), F.lit(""))))
 
 
-def _labelled(rows: DataFrame, key: str, label: Column, text: Column, venue: Column, coauthors: Column) -> Bibliography:
-    """A bibliography from rows that carry a label (the collection), a text (the title) and lists of partners."""
-    base = _numbered(rows.select(F.col(key).cast("long").alias("citation_id"), label.alias("label"), text.alias("text"), venue.alias("venue"), coauthors.alias("partners")), "label")
+def _labelled(rows: DataFrame, key: str, label: Column, text: Column, venue: Column, coauthors: Column | DataFrame) -> Bibliography:
+    """A bibliography from rows that carry a label (the collection), a text (the title) and partners: a list, or a table (citation_id, at, partner)."""
+    listed = isinstance(coauthors, Column)
+    base = rows.select(F.col(key).cast("long").alias("citation_id"), label.alias("label"), text.alias("text"), venue.alias("venue"), *([coauthors.alias("partners")] if listed else []))
+    base = _numbered(base, "label")
+    partners = base.select("citation_id", F.posexplode("partners").alias("at", "partner")) if listed else coauthors
     citations = base.select("citation_id", F.col("author_id").alias("collection_id"), F.col("author_id").alias("owner_id"), "venue", F.lit(None).cast("int").alias("year"))
-    others = _numbered(base.select("citation_id", F.posexplode("partners").alias("at", "partner")), "partner").groupBy("citation_id", "author_id").agg((F.min("at") + 1).alias("position"))
+    others = _numbered(partners, "partner").groupBy("citation_id", "author_id").agg((F.min("at") + 1).alias("position"))
     titles = words(base, "citation_id", "text").groupBy("citation_id", "token").agg(F.count("*").alias("tf"))
-    names = base.select("author_id", F.col("label").alias("name")).unionByName(_numbered(base.select(F.explode("partners").alias("name")), "name").select("author_id", "name")).distinct()
+    names = base.select("author_id", F.col("label").alias("name")).unionByName(_numbered(partners.select(F.col("partner").alias("name")), "name").select("author_id", "name")).distinct()
     owners = base.select("citation_id", "author_id", F.lit(0).alias("position"))
     return Bibliography(checked(citations, CITATIONS), checked(others.unionByName(owners), AUTHORSHIP), checked(titles, TITLES), checked(names, AUTHORS))
 
 
-def document_bib(spark: SparkSession, sf_dir: str) -> Bibliography:
-    """Documents filed under source and language; long words of the first line stand for partners."""
+def document_bib(spark: SparkSession, sf_dir: str, cap: int = 20) -> Bibliography:
+    """Documents filed under source and language; words of the whole text that at most ``cap`` documents hold stand for partners, the first line for the title."""
     docs = load(spark, sf_dir, "documents", ["doc_id", "text", "lang", "source"])
-    first = F.lower(F.substring_index("text", "\n", 1))
-    rare = F.array_distinct(F.filter(F.split(first, r"[^\p{L}\p{N}]+"), lambda w: F.length(w) > 9))
-    return _labelled(docs, "doc_id", F.concat_ws("/", "source", "lang"), F.col("text"), F.col("lang"), rare)
+    held = words(docs, "doc_id", "text").distinct()
+    rare = held.join(held.groupBy("token").agg(F.count("*").alias("df")).filter(F.col("df") <= cap), "token")
+    partners = rare.select(F.col("doc_id").alias("citation_id"), F.lit(0).alias("at"), F.col("token").alias("partner"))
+    return _labelled(docs, "doc_id", F.concat_ws("/", "source", "lang"), F.substring_index("text", "\n", 1), F.col("lang"), partners)
 
 
 def page_bib(spark: SparkSession, sf_dir: str) -> Bibliography:
