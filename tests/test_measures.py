@@ -168,9 +168,8 @@ def test_two_step_without_threshold_is_exhaustive(spark, sf):
 
 
 def test_iterations(spark, sf):
-    from biblio_engine.catalog import _checkpointed, split_case
+    from biblio_engine.catalog import split_case
 
-    _checkpointed(spark)
     chain = spark.createDataFrame([(i, i + 1) for i in range(10)] + [(20, 21)], "x long, y long")
     got = {r.id: r.canonical for r in split.consolidate(chain).collect()}
     assert set(got.values()) == {0, 20} and got[10] == 0
@@ -180,3 +179,60 @@ def test_iterations(spark, sf):
     v = split.name_vectors(c.x, c.y)[0].withColumnRenamed("query", "id")
     can = blocking.canopies(v, 0.1, 0.4)
     assert can.select("id").distinct().count() == v.select("id").distinct().count()
+
+
+def plain_svm(halves, own, train, negatives=3, c=1.0, sweeps=40):
+    """The block machine by loops: examples, kernel values and coefficients one after another."""
+    import math
+
+    import numpy as np
+
+    names, dims = range(len(halves[0])), len(halves[0][0])
+    gamma = 1 / dims
+    k = lambda u, v: math.exp(-gamma * sum((p - q) ** 2 for p, q in zip(u, v, strict=True)))
+    apart = lambda u, v: [abs(p - q) for p, q in zip(u, v, strict=True)]
+    out = [0.0] * len(halves[0])
+    for part in (True, False):
+        full = [i for i in names if train[i] == part and sum(halves[0][i]) and sum(halves[1][i])]
+        examples = [(apart(halves[0][i], halves[1][i]), 1) for i in full]
+        for n in range(negatives):
+            step = (n + 1) * max(1, len(full) // (negatives + 1))
+            examples += [(apart(halves[0][i], halves[1][j]), -1) for i, j in zip(full, full[step % len(full) :] + full[: step % len(full)], strict=True) if i != j]
+        alpha, order = [0.0] * len(examples), np.random.default_rng(5)
+        for _ in range(sweeps):
+            for e in order.permutation(len(examples)):
+                u, y = examples[e]
+                f = sum(a * z * (k(u, v) + 1) for a, (v, z) in zip(alpha, examples, strict=True))
+                alpha[e] = min(max(alpha[e] + (1 - y * f) / (k(u, u) + 1), 0.0), c)
+        for i in names:
+            if train[i] != part:
+                t = apart([p + q for p, q in zip(halves[0][i], halves[1][i], strict=True)], own)
+                out[i] = 1 / (1 + math.exp(-sum(a * z * (k(t, v) + 1) for a, (v, z) in zip(alpha, examples, strict=True))))
+    return out
+
+
+def test_block_machine_against_loops():
+    import numpy as np
+
+    from biblio_engine.plans import learn
+
+    r = np.random.default_rng(9)
+    halves = r.integers(0, 3, (2, 11, 6)) * (r.random((2, 11, 6)) < 0.5)
+    train = learn.in_training(np.arange(100, 111))
+    assert train.sum() == 6
+    got = learn.block_scores(halves.astype(float), halves[:, 2].sum(0).astype(float), train, None, 1.0, "rbf", 3)
+    want = plain_svm(halves.tolist(), halves[:, 2].sum(0).tolist(), train.tolist())
+    assert np.allclose(got, want, atol=1e-9)
+
+
+def test_machines_never_see_the_names_they_score(spark, sf):
+    from biblio_engine.plans import learn
+    from biblio_engine.plans.prepared import Prepared
+
+    p = Prepared(spark, sf)
+    pairs = p.pairs().cache()
+    got = learn.svm_score(p.split().bib, pairs).collect()
+    assert got and all(0 <= r.score <= 1 for r in got) and {(r.x, r.y) for r in got} <= {(r.x, r.y) for r in pairs.collect()}
+    again = learn.svm_score(p.split().bib, pairs).collect()
+    assert sorted(got) == sorted(again)
+    pairs.unpersist()

@@ -79,16 +79,70 @@ def test_views_are_bibliographies(spark, sf):
         assert mixed.weights(b)[0].limit(1).count() == 1, v
 
 
-@pytest.mark.parametrize("name", ["p4_2nc_jaccard", "m9_rank_bag_loo", "d6_bayes", "s7_both", "o27_as_of_join", "w12_idf_of_initials_phys"])
-def test_sql_gives_the_same(spark, sf, name):
+def database(sf):
     db = duckdb.connect()
     for t in tables.TABLES:
         db.execute(f"CREATE VIEW {t} AS SELECT * FROM '{sf}/{t}.parquet'")
-    res = db.execute(catalog.oracles()[name])
+    return db
+
+
+def shown(x):
+    if isinstance(x, float):
+        return round(x, 6) + 0.0
+    return x.isoformat() if hasattr(x, "isoformat") else [shown(y) for y in x] if isinstance(x, list | tuple) else x
+
+
+@pytest.mark.parametrize("name", sorted(catalog.oracles()))
+def test_sql_gives_the_same(spark, sf, name):
+    res = database(sf).execute(catalog.oracles()[name])
     cols = [d[0] for d in res.description]
-    want = sorted(map(str, ({c: round(v, 6) if isinstance(v, float) else v for c, v in zip(cols, r, strict=True)} for r in res.fetchall())))
-    got = sorted(str({c: round(r[c], 6) if isinstance(r[c], float) else r[c] for c in cols}) for r in catalog.queries()[name](spark, sf).collect())
-    assert got == want
+    want = sorted(str([shown(v) for v in r]) for r in res.fetchall())
+    df = catalog.queries()[name](spark, sf)
+    assert sorted(df.columns) == sorted(cols)
+    assert sorted(str([shown(r[c]) for c in cols]) for r in df.collect()) == want
+
+
+def test_no_query_is_empty():
+    db = database("/root/testdata/sf0.01")
+    assert [n for n, q in catalog.oracles().items() if not db.execute(q).fetchone()] == []
+
+
+def test_step_two_reads_blocks_and_their_names_only(spark, sf):
+    from biblio_engine.plans.prepared import Prepared
+
+    p = Prepared(spark, sf)
+    p.two_step().count()
+    text = plan(p.two_step())
+    # From written tables: no orders, no lines, no vectors are derived again.
+    assert "lineitem" not in text and "orders" not in text and "stored-" in text
+    assert text.count("Exchange") < 60
+    whole = split.top_k(split.two_step((c := p.split()).x, c.y, c.bib), 5)
+    assert rows(whole) == rows(split.top_k(p.two_step(), 5))
+    for metric in ("tfidf", "jaro"):
+        assert rows(split.top_k(split.two_step(c.x, c.y, c.bib, metric=metric), 5)) == rows(split.top_k(p.two_step(metric=metric), 5))
+
+
+def test_tables_are_forgotten(spark, sf):
+    from biblio_engine.plans import stored
+
+    path = stored.once(spark, "here", "some", lambda: spark.range(3)).inputFiles()[0].rsplit("/", 1)[0]
+    assert stored.once(spark, "here", "some", lambda: spark.range(5)).count() == 3
+    stored.forget(spark, "here")
+    assert not os.path.exists(path.removeprefix("file://")) and stored.once(spark, "here", "some", lambda: spark.range(5)).count() == 5
+    stored.forget(spark, "here")
+
+
+def test_grid_has_four_configurations(spark, sf):
+    got = mixed.grid(views.planted_bib(spark, sf, "med"))
+    assert sorted(got) == [("bag", "naive"), ("bag", "sampled"), ("set", "naive"), ("set", "sampled")]
+    assert all(df.count() > 0 for df in got.values())
+
+
+def test_bernoulli_is_repeatable(spark, sf):
+    vy = split.name_vectors((c := catalog.split_case(spark, sf, "cs")).x, c.y)[1].coalesce(1).sort("id", "token")
+    mass = textjoin.token_mass(vy)
+    draw = lambda seed: rows(textjoin.sample_once(vy, mass, 4, seed, "bernoulli"))
+    assert draw("a") == draw("a") != draw("b")
 
 
 @pytest.fixture(scope="module")
@@ -164,4 +218,6 @@ def test_planner_and_threshold(spark, sf):
     assert need.filter("s <= 0").isEmpty()
     b = views.planted_bib(spark, sf, "med")
     works, authors = mixed.weights(b)
-    assert choose.label(works, authors).count() > 0
+    assert mixed.label(works, authors).count() > 0
+    with pytest.raises(ValueError):
+        mixed.label(works, authors, "auto")
