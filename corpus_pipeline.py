@@ -22,8 +22,8 @@ def drop_near_duplicates(spark: SparkSession, docs: DataFrame, sf_dir: str) -> D
 
 
 def cut_repeats(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
-    """All documents, without the passages of 400 bytes that occur in several places."""
-    return repeats.without_repeats(docs)
+    """All documents, without the passages of 50 words, or of 400 bytes, that occur in several places."""
+    return repeats.without_repeats(docs, (repeats.PASSAGES, repeats.BYTES))
 
 
 def drop_contaminated(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
