@@ -45,7 +45,7 @@ class ConvNet:
         """Padded ids, positions where windows may start, half-chunk starts among those, half-chunk offsets of the texts."""
         lengths = np.maximum(np.diff(offsets), 1)
         at = np.concatenate([[0], np.cumsum(lengths + self.pad)])
-        out = np.zeros((at[-1], *ids.shape[1:]), np.int64)
+        out = np.zeros((at[-1], *ids.shape[1:]), ids.dtype)
         own = np.repeat(at[:-1] - offsets[:-1], np.diff(offsets)) + np.arange(len(ids))
         out[own] = ids
         begin = np.concatenate([[0], np.cumsum(lengths)])
@@ -159,10 +159,11 @@ class ConvNet:
 
     def score(self, ids: np.ndarray, offsets: np.ndarray, tables: dict | None = None) -> np.ndarray:
         """Probabilities of the texts."""
-        tables = tables or self.tables()
         x, where, starts, seg = self.laid_out(ids, offsets)
         halves = []
-        if x.ndim > 1:  # several ids a position: their embeddings are summed, then convolved
+        if x.ndim == 1:
+            tables = tables or self.tables()
+        else:  # several ids a position: their embeddings are summed, then convolved
             e = self.weights["emb"][x[:, 0]]
             for i in range(1, x.shape[1]):
                 e += self.weights["emb"][x[:, i]]

@@ -2,6 +2,10 @@
 
 from __future__ import annotations
 
+import pickle
+from collections.abc import Callable, Iterator
+
+import pyarrow as pa
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
@@ -29,11 +33,27 @@ def sample_ids(rows: DataFrame, by: str, most: int, salt: str = "fit") -> DataFr
     return rows.join(counts, by).filter(u * F.col("_n") < most).drop("_n")
 
 
-def training_texts(docs: DataFrame, labels: DataFrame, label: str, most: int, max_chars: int, spare: Column | None = None):
-    """Texts and labels of at most about ``most`` training rows of each label but the ``spare`` ones, longest ``max_chars``, as pandas."""
+def training_texts(docs: DataFrame, labels: DataFrame, label: str, most: int, max_chars: int, spare: Column | None = None) -> DataFrame:
+    """doc_id, text and label of at most about ``most`` training rows of each label but the ``spare`` ones, longest ``max_chars``."""
     rows = training_rows(labels, label)
     chosen = sample_ids(rows if spare is None else rows.filter(~spare), "label", most)
     texts = docs.select("doc_id", "text").filter(F.length("text") <= max_chars)
     # The ids are bounded by ``most`` for each of two labels: they are sent to the scan.
-    got = texts.join(F.broadcast(chosen), "doc_id").select("doc_id", "text", "label")
-    return got.toPandas().sort_values(["doc_id", "text"], kind="stable")
+    return texts.join(F.broadcast(chosen), "doc_id").select("doc_id", "text", "label")
+
+
+def fitted(sample: DataFrame, solve: Callable[[pa.Table], object]) -> object | None:
+    """What ``solve`` makes of a bounded sample, ordered by all its columns, in one task: the driver gets the model alone.
+
+    None for an empty sample.  A lost executor costs the task, which is begun anew.
+    """
+    order = [(c, "ascending") for c in sample.columns]
+
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        got = [b for b in batches if b.num_rows]
+        if got:
+            model = pickle.dumps(solve(pa.Table.from_batches(got).sort_by(order)))
+            yield pa.RecordBatch.from_arrays([pa.array([model], pa.binary())], ["model"])
+
+    found = sample.repartition(1).mapInArrow(run, "model binary").collect()
+    return pickle.loads(found[0][0]) if found else None

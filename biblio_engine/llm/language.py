@@ -4,10 +4,12 @@ A text is a TF-IDF vector of hashed byte n-grams (2 and 3 bytes, lower-cased ASC
 everything but letters folded into one blank), normalised to unit length.  Each
 language has several centroids, found by spherical k-means over its training
 vectors; the language of the closest centroid by cosine wins.  A text further from
-every centroid than almost all training texts are is flagged by distance.
+that centroid than almost all training texts of the language are from theirs is flagged
+by distance.
 
-Fitting uses a bounded sample: about ``most`` texts of each language, each of at
-most ``max_chars`` characters.  Scoring reads every text whole.
+The IDF comes from all training texts.  Centroids are found in one task a language from
+a bounded sample: about ``most`` of its texts, each of at most ``max_chars`` characters
+(of a language that has only longer ones, those).  Scoring reads every text whole.
 
 Defined results: null texts and texts without a letter are ``und`` with score 0;
 without training rows everything is ``und``; repeated rows are scored each.
@@ -24,7 +26,7 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from .common import load
-from .labelled import held_out, sample_ids
+from .labelled import held_out
 from .textnp import pieces, small_batches
 
 BITS = 12
@@ -66,7 +68,7 @@ class Model:
     langs: list[str]  #: of each centroid
     centroids: np.ndarray
     idf: np.ndarray
-    least: float  #: cosine below which a text is far from every language
+    least: np.ndarray  #: of each centroid: the cosine below which a text is far from its language
 
     def vectors(self, texts: pa.Array) -> np.ndarray:
         return np.concatenate([self.weigh(counts(data, at)) for _, _, data, at in pieces(texts, 1 << 19)] or [np.zeros((0, DIMS), np.float32)])
@@ -100,23 +102,46 @@ def k_means(v: np.ndarray, k: int, rounds: int = 8) -> np.ndarray:
     return c
 
 
+def idf_of(texts: DataFrame) -> np.ndarray:
+    """Inverse document frequencies over all texts: a row for each task and dimension, summed before the driver sees them."""
+
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        df = np.zeros(DIMS + 1, np.int64)
+        for batch in batches:
+            for _, _, data, at in pieces(batch.column(0), 1 << 19):
+                df[:DIMS] += (counts(data, at) > 0).sum(0)
+            df[DIMS] += batch.num_rows
+        some = np.flatnonzero(df)
+        yield pa.RecordBatch.from_arrays([pa.array(some, pa.int32()), pa.array(df[some], pa.int64())], ["dim", "n"])
+
+    out = np.zeros(DIMS + 1)
+    for dim, n in texts.select("text").mapInArrow(run, "dim int, n long").groupBy("dim").agg(F.sum("n")).collect():  # DIMS + 1 rows at most
+        out[dim] = n
+    return (np.log((1 + out[DIMS]) / (1 + out[:DIMS])) + 0.05).astype(np.float32)
+
+
 def fit(docs: DataFrame, most: int = 600, max_chars: int = 20_000, clusters: int = 3) -> Model:
     small_batches(docs.sparkSession)
-    rows = docs.select("doc_id", "lang").filter("lang is not null and doc_id is not null").filter(~held_out(4, 2))
-    chosen = sample_ids(rows.dropDuplicates(["doc_id"]), "lang", most).select("doc_id")
-    texts = docs.select("doc_id", "lang", "text").filter(F.length("text") <= max_chars).filter("lang is not null and text is not null")
-    # ``most`` ids for each language: a bounded list, sent to the scan.
-    got = texts.join(F.broadcast(chosen), "doc_id").toPandas().sort_values(["lang", "doc_id", "text"], kind="stable")
-    if got.empty:
-        return Model([], np.zeros((0, DIMS), np.float32), np.zeros(DIMS, np.float32), 0.0)
-    c = np.concatenate([counts(data, at).astype(np.float32) for _, _, data, at in pieces(pa.array(got["text"], pa.string()), 1 << 19)])
-    idf = np.log((1 + len(c)) / (1 + (c > 0).sum(0))).astype(np.float32) + np.float32(0.05)
-    model = Model([], np.zeros((0, DIMS), np.float32), idf, 0.0)
-    v, lang = model.weigh(c), got["lang"].to_numpy()
-    parts = {x: k_means(v[lang == x], clusters) for x in sorted(set(lang))}
-    model.langs = [x for x, p in parts.items() for _ in p]
-    model.centroids = np.concatenate(list(parts.values())).astype(np.float32)
-    model.least = float(np.quantile((v @ model.centroids.T).max(1), 0.005) * 0.8)
+    rows = docs.select("doc_id", "lang", "text").filter("lang is not null and text is not null").filter(~held_out(4, 2))
+    rows = rows.withColumn("long", F.length("text") > max_chars)
+    per = rows.groupBy("lang").agg(F.min("long").alias("only_long"), F.count(F.when(~F.col("long"), 1)).alias("short"), F.count("*").alias("n"))
+    # A row for each language, of which the model holds ``clusters`` centroids in every task.
+    u = F.pmod(F.xxhash64(F.lit("fit"), F.coalesce(F.col("doc_id"), F.xxhash64("text"))), F.lit(1 << 30)) / float(1 << 30)
+    some = rows.join(F.broadcast(per), "lang").filter((F.col("long") == F.col("only_long")) & (u * F.when(F.col("only_long"), F.col("n")).otherwise(F.col("short")) < most))
+    model = Model([], np.zeros((0, DIMS), np.float32), idf_of(rows), np.zeros(0))
+
+    def solve(key, t):
+        v = model.weigh(np.concatenate([counts(data, at).astype(np.float32) for _, _, data, at in pieces(t.sort_by([("doc_id", "ascending"), ("text", "ascending")])["text"].combine_chunks(), 1 << 19)]))
+        c = k_means(v, clusters).astype(np.float32)
+        least = float(np.quantile((v @ c.T).max(1), 0.005) * 0.8)
+        return pa.table({"lang": pa.array([key[0].as_py()] * len(c), pa.string()), "nth": pa.array(np.arange(len(c)), pa.int32()), "centroid": pa.array([x.tobytes() for x in c], pa.binary()), "least": pa.array([least] * len(c))})
+
+    found = some.select("doc_id", "lang", "text").groupBy("lang").applyInArrow(solve, "lang string, nth int, centroid binary, least double")
+    found = sorted(found.collect(), key=lambda r: (r.lang, r.nth))
+    if found:
+        model.langs = [r.lang for r in found]
+        model.centroids = np.stack([np.frombuffer(r.centroid, np.float32) for r in found])
+        model.least = np.array([r.least for r in found])
     return model
 
 
@@ -131,7 +156,7 @@ def predict(docs: DataFrame, model: Model, keep: tuple[str, ...]) -> DataFrame:
             ok = batch.column(n - 1).to_numpy(zero_copy_only=False).astype(bool) & (best >= 0)
             names = pa.array([model.langs[i] if k else UND for i, k in zip(best, ok, strict=True)], pa.string())
             score = np.where(ok, score, 0.0)
-            yield pa.RecordBatch.from_arrays([*batch.columns[:-2], names, pa.array(score), pa.array(~ok | (score < model.least))], [*batch.schema.names[:-2], "lang_pred", "score", "rejected"])
+            yield pa.RecordBatch.from_arrays([*batch.columns[:-2], names, pa.array(score), pa.array(~ok | (score < (model.least[best] if model.langs else 0.0)))], [*batch.schema.names[:-2], "lang_pred", "score", "rejected"])
 
     letter = F.coalesce(F.col("text").rlike(r"\p{L}"), F.lit(False))
     slim = docs.select(*keep, F.col("text").alias("_text"), letter.alias("_letter"))

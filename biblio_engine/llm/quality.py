@@ -4,7 +4,7 @@ Every byte is embedded; learned filters run over overlapping chunks that cover t
 whole document; each chunk's responses are max-pooled, and maximum and mean over
 the chunks are combined into one probability.
 
-Fitting uses a bounded sample: at most about ``most`` labelled rows of each label,
+Fitting, in one task, uses a bounded sample: at most about ``most`` labelled rows of each label,
 each of at most ``max_chars`` characters; the two labels are weighed back to their
 shares among all labelled rows by shifting the output's bias.  Scoring reads every
 text whole.
@@ -25,8 +25,8 @@ from pyspark.sql import functions as F
 
 from .common import load
 from .convnet import ConvNet
-from .labelled import held_out, training_texts
-from .textnp import pieces, small_batches
+from .labelled import fitted, held_out, training_rows, training_texts
+from .textnp import flat, pieces, small_batches
 from .toxicity import scored
 
 HALF = 256
@@ -41,20 +41,26 @@ class Model:
         if self.net is not None:
             tables = self.net.tables()
             for a, b, data, offsets in pieces(texts, 1 << 19):
-                out[a:b] = self.net.score(data.astype(np.int64) + 1, offsets, tables)
+                out[a:b] = self.net.score(data.astype(np.int32) + 1, offsets, tables)
         return out
 
 
 def fit(docs: DataFrame, labels: DataFrame, most: int = 1200, max_chars: int = 10_000, epochs: int = 5) -> Model:
     small_batches(docs.sparkSession)
-    got = training_texts(docs, labels, "quality", most, max_chars)
-    y = got["label"].to_numpy(np.float32)
-    if not len(y) or y.min() == y.max():
+
+    def solve(got: pa.Table) -> tuple[ConvNet, float] | None:
+        y = got["label"].to_numpy().astype(np.float32)
+        if y.min() == y.max():
+            return None
+        data, offsets = flat(got["text"].combine_chunks())
+        texts = [data[i:j].astype(np.int32) + 1 for i, j in zip(offsets[:-1], offsets[1:], strict=True)]
+        net = ConvNet(257, embed=8, widths=(5,), filters=12, half=HALF, scale=0.5)
+        return net.fit(texts, y, epochs, rate=0.01), float(y.mean())
+
+    if (found := fitted(training_texts(docs, labels, "quality", most, max_chars), solve)) is None:
         return Model(None)
-    texts = [np.frombuffer(t.encode(), np.uint8).astype(np.int64) + 1 for t in got["text"]]
-    net = ConvNet(257, embed=8, widths=(5,), filters=12, half=HALF, scale=0.5).fit(texts, y, epochs, rate=0.01)
-    share = labels.filter("quality in (0, 1)").filter(~held_out(5, 0)).agg(F.avg(F.col("quality").cast("double"))).first()[0]
-    mine = float(y.mean())
+    net, mine = found
+    share = training_rows(labels, "quality").agg(F.avg(F.col("label").cast("double"))).first()[0]
     net.weights["bias"] += np.float32(np.log(share / (1 - share)) - np.log(mine / (1 - mine)))
     return Model(net)
 

@@ -6,8 +6,8 @@ widths 1 to 3 and max-pooled over overlapping chunks that cover the whole text.
 set aside: all of them are scored over the cluster, and the counts of their scores
 calibrate one decision threshold a language; the score itself sees the text only.
 
-Fitting uses a bounded sample of the others: at most about ``most`` labelled rows of
-each label, each of at most ``max_chars`` characters; the two labels are weighed back
+Fitting, in one task, uses a bounded sample of the others: at most about ``most`` labelled
+rows of each label, each of at most ``max_chars`` characters; the two labels are weighed back
 to their shares among all training rows by shifting the output's bias, so that the
 score does not depend on how much was sampled.  Scoring reads every text whole.
 
@@ -28,7 +28,7 @@ from pyspark.sql import functions as F
 
 from .common import load
 from .convnet import ConvNet
-from .labelled import aside, held_out, training_rows, training_texts
+from .labelled import aside, fitted, held_out, training_rows, training_texts
 from .textnp import pieces, small_batches, table, words
 
 VOCAB = 1 << 15
@@ -47,15 +47,14 @@ class Model:
     def score(self, texts: pa.Array) -> np.ndarray:
         out = np.full(len(texts), 0.5)
         if self.net is not None:
-            tables = self.net.tables()
             for a, b, data, offsets in pieces(texts):
                 h, at = words(data, offsets, CODES, PREFIXES)
-                out[a:b] = self.net.score(word_ids(h), at, tables)
+                out[a:b] = self.net.score(word_ids(h), at)
         return out
 
 
 def word_ids(h: np.ndarray) -> np.ndarray:
-    return (h % np.uint64(VOCAB - 1)).astype(np.int64) + 1
+    return (h % np.uint64(VOCAB - 1)).astype(np.int32) + 1
 
 
 def calibrate(counts: list[tuple[str | None, int, int, int]]) -> dict[str, float]:
@@ -97,18 +96,23 @@ def score_counts(docs: DataFrame, known: DataFrame, model: Model) -> list[tuple[
 
 def fit(docs: DataFrame, labels: DataFrame, most: int = 1500, max_chars: int = 30_000, epochs: int = 5, limits: bool = True) -> Model:
     """The network and, with ``limits``, the decision thresholds."""
-    got = training_texts(docs, labels, "toxic", most, max_chars, aside())
-    y = got["label"].to_numpy(np.float32)
-    if not len(y) or y.min() == y.max():
+    def solve(got: pa.Table) -> tuple[ConvNet, float] | None:
+        y = got["label"].to_numpy().astype(np.float32)
+        if y.min() == y.max():
+            return None
+        texts = []
+        for _, _, data, offsets in pieces(got["text"].combine_chunks()):
+            h, at = words(data, offsets, CODES, PREFIXES)
+            ids = word_ids(h)
+            texts += [ids[i:j] for i, j in zip(at[:-1], at[1:], strict=True)]
+        return ConvNet(VOCAB, half=HALF).fit(texts, y, epochs), float(y.mean())
+
+    small_batches(docs.sparkSession)
+    if (found := fitted(training_texts(docs, labels, "toxic", most, max_chars, aside()), solve)) is None:
         return Model(None, {"": 0.5})
-    texts = []
-    for _, _, data, offsets in pieces(pa.array(got["text"], pa.string())):
-        h, at = words(data, offsets, CODES, PREFIXES)
-        ids = word_ids(h)
-        texts += [ids[i:j] for i, j in zip(at[:-1], at[1:], strict=True)]
-    net = ConvNet(VOCAB, half=HALF).fit(texts, y, epochs)
+    net, mine = found
     known = training_rows(labels, "toxic")
-    share, mine = known.agg(F.avg(F.col("label").cast("double"))).first()[0], float(y.mean())
+    share = known.agg(F.avg(F.col("label").cast("double"))).first()[0]
     net.weights["bias"] += np.float32(np.log(share / (1 - share)) - np.log(mine / (1 - mine)))
     model = Model(net, {"": 0.5})
     if limits:
