@@ -266,25 +266,25 @@ def laid_out(text: np.ndarray, large: Sorted, small: Sorted, depth: int, memory:
 def by_doubling(names: np.ndarray, depth: int) -> tuple[np.ndarray, np.ndarray]:
     """Order of the suffixes of a string in memory, exact to ``depth`` names, and the names that neighbours share."""
     n, k = len(names), 1
-    levels = [np.asarray(names).astype(np.int64)]
+    levels = [np.asarray(names).astype(np.int32)]  # a string in memory has fewer than 2^31 names
     while k <= depth and int(levels[-1].max()) < n - 1:
-        rank = levels[-1]
-        after = np.zeros(n, np.int64)
-        after[: n - k] = rank[k:] + 1
-        key = rank * (n + 1) + after
+        key = levels[-1] * np.int64(n + 1)
+        key[: n - k] += levels[-1][k:] + 1
         order = np.argsort(key)
-        s = key[order]
-        rank = np.empty(n, np.int64)
-        rank[order] = np.cumsum(np.append(0, s[1:] != s[:-1]))
+        key = key[order]
+        rank = np.empty(n, np.int32)
+        rank[order] = np.cumsum(np.append(False, key[1:] != key[:-1]), dtype=np.int32)
         levels.append(rank)
         k *= 2
+        del key, order
     order = np.argsort(levels[-1], kind="stable")
-    shared = np.zeros(n, np.int64)
+    order = order.astype(np.int32)
+    shared = np.zeros(n, np.int32)
     i, j = order[1:], order[:-1]
     for t in range(len(levels) - 1, -1, -1):
-        l = shared[1:]
-        here = np.flatnonzero(np.maximum(i, j) + l < n)
-        same = levels[t][i[here] + l[here]] == levels[t][j[here] + l[here]]
+        so_far = shared[1:]
+        here = np.flatnonzero(np.maximum(i, j) + so_far < n)
+        same = levels[t][i[here] + so_far[here]] == levels[t][j[here] + so_far[here]]
         shared[1 + here[same]] += 1 << t
     return order, shared
 
