@@ -122,6 +122,111 @@ def test_toxicity_keeps_the_label_share_when_sampled(spark):
     assert toxicity.calibrate([("en", 1, 40, 30), ("en", 0, 40, 20), ("en", 0, -100, 500), ("de", 1, 0, 3)])["en"] == pytest.approx(1 / (1 + math.exp(-0.8)))
 
 
+M64 = 2**64 - 1
+
+
+def plain_mixed(h):
+    h ^= h >> 30
+    h = h * 0xBF58476D1CE4E5B9 & M64
+    h ^= h >> 27
+    h = h * 0x94D049BB133111EB & M64
+    return h ^ (h >> 31)
+
+
+def plain_ids(text):
+    """The ids of every word of a text: whole, and by its first 5 and 7 bytes."""
+    out = []
+    for w in re.findall(rb"[A-Za-z\x80-\xff]+", (text or "").encode()):
+        code = [b + 33 if 65 <= b <= 90 else b + 1 for b in w]
+        poly = lambda k: sum(c * pow(0x9E3779B97F4A7C15, i, 2**64) for i, c in enumerate(code[:k])) & M64
+        hashes = [plain_mixed(poly(len(code))), *[plain_mixed(poly(k) + k & M64) for k in (5, 7)]]
+        out.append([h % (toxicity.VOCAB - 1) + 1 for h in hashes])
+    return out
+
+
+def plain_score(net, rows):
+    """The network by loops: rows of ids, one row a position."""
+    p, n = net.weights, max(len(rows), 1)
+    e = [sum(p["emb"][i].astype(float) for i in r) for r in rows]
+    e += [np.zeros(net.embed)] * (n + net.pad - len(e))
+    halves = []
+    for start in range(0, n, net.half):
+        here = []
+        for w in net.widths:
+            y = [sum(e[i + k] @ p[f"w{w}"][k].astype(float) for k in range(w)) for i in range(start, min(start + net.half, n))]
+            here += [max(0.0, max(v[f] for v in y) + p[f"b{w}"][f]) for f in range(net.filters)]
+        halves.append(here)
+    chunks = [[max(a, b) for a, b in zip(halves[i], halves[min(i + 1, len(halves) - 1)], strict=True)] for i in range(max(len(halves) - 1, 1))]
+    feats = [max(c[f] for c in chunks) for f in range(len(chunks[0]))] + [sum(c[f] for c in chunks) / len(chunks) for f in range(len(chunks[0]))]
+    return 1 / (1 + math.exp(-(sum(a * b for a, b in zip(feats, p["out"].astype(float), strict=True)) + float(p["bias"][0]))))
+
+
+def plain_language(model, text):
+    b = [ord(chr(x).lower()) if x < 128 and chr(x).isalpha() else 32 if x < 128 else x for x in (text or "").encode()]
+    c = np.zeros(language.DIMS)
+    for i in range(len(b) - 1):
+        two = b[i] * 257 + b[i + 1]
+        c[(two * 2654435769 & 0xFFFFFFFF) >> 20] += 1
+        if i + 2 < len(b):
+            c[((two * 257 + b[i + 2]) * 2654435769 & 0xFFFFFFFF) >> 20] += 1
+    v = np.log1p(c) * model.idf
+    v = v / max(np.linalg.norm(v), 1e-12)
+    cos = [float(v @ k) for k in model.centroids.astype(float)]
+    best = int(np.argmax(cos))
+    return model.langs[best], cos[best]
+
+
+WHOLE = [*EDGE, (20, "Plain words, then MORE words. " * 60), (21, "über größe straße"), (22, "short"), (23, "x" * 33 + " " + "y " * 70)]
+
+
+def test_scores_are_those_of_plain_loops(spark, sf, make):
+    docs, labels = load(spark, sf, "documents"), load(spark, sf, "labels")
+    rows = [(i, t) for i, t in WHOLE if len(t or "") < 6000] + [(100 + r.doc_id, r.text) for r in docs.orderBy("doc_id").limit(12).collect() if len(r.text) < 4000]
+    want = lambda f: Counter((i, round(f(t), 4)) for i, t in rows)
+    got = lambda df: Counter((r.doc_id, round(r.score, 4)) for r in df.collect())
+
+    def close(a, b):
+        a, b = sorted(a.elements(), key=str), sorted(b.elements(), key=str)
+        return len(a) == len(b) and all(x[0] == y[0] and abs(x[1] - y[1]) < 2e-3 for x, y in zip(a, b, strict=True))
+
+    model = toxicity.fit(docs, labels, epochs=1, limits=False)
+    assert close(got(toxicity.scored(make(rows), model, ("doc_id",))), want(lambda t: plain_score(model.net, plain_ids(t))))
+    model = quality.fit(docs, labels, epochs=1)
+    assert close(got(toxicity.scored(make(rows), model, ("doc_id",))), want(lambda t: plain_score(model.net, [[b + 1] for b in (t or "").encode()])))
+    model = language.fit(docs)
+    letter = lambda t: any(c.isalpha() for c in t or "")
+    found = Counter((r.doc_id, r.lang_pred, round(r.score, 3)) for r in language.predict(make(rows), model, ("doc_id",)).collect())
+    plain = Counter((i, *((p := plain_language(model, t))[0], round(min(max(p[1], 0), 1), 3))) if letter(t) else (i, "und", 0.0) for i, t in rows)
+    assert sum((found - plain).values()) <= 1  # a third digit may round the other way
+
+
+def test_idf_covers_all_training_texts_and_long_ones_are_learned(spark):
+    rows = [(i, "aa bb " * 5, "x") for i in range(30)] + [(i, "cc dd " * 60, "y") for i in range(30, 50)] + [(99, "zz", None)]
+    docs = spark.createDataFrame(rows, "doc_id long, text string, lang string")
+    model = language.fit(docs, most=4, max_chars=100)
+    assert sorted(set(model.langs)) == ["x", "y"] and len(model.least) == len(model.langs)
+    held = docs.filter("crc32(cast(doc_id as string)) % 4 = 2").count()
+    kept = docs.filter("lang is not null").filter("crc32(cast(doc_id as string)) % 4 <> 2")
+    c = np.concatenate([language.counts(*textnp.flat(__import__("pyarrow").array([r.text]))) for r in kept.collect()])
+    assert held and np.allclose(model.idf, np.log((1 + len(c)) / (1 + (c > 0).sum(0))) + 0.05, atol=1e-5)
+    got = {r.doc_id: r.lang_pred for r in language.predict(docs, model, ("doc_id",)).collect()}
+    assert all(got[i] == lang for i, _, lang in rows if lang)
+
+
+def test_quality_of_edge_rows(spark, sf, make):
+    docs, labels = load(spark, sf, "documents"), load(spark, sf, "labels")
+    model = quality.fit(docs, labels)
+    got = toxicity.scored(make(EDGE), model, ("doc_id",)).collect()
+    assert len(got) == len(EDGE) and all(0 <= r.score <= 1 for r in got)
+    by = defaultdict(set)
+    for r in got:
+        by[r.doc_id].add(r.score)
+    assert by[1] == by[2] and len(by[5]) == 1 and by[4] == by[5]
+    for none in (quality.fit(docs, labels.limit(0)), quality.fit(make([]), labels), quality.fit(docs, labels.filter("quality = 1"))):
+        assert {r.score for r in toxicity.scored(make(EDGE), none, ("doc_id",)).collect()} == {0.5}
+    assert toxicity.scored(make([]), model, ("doc_id",)).count() == 0
+
+
 def test_networks_score_as_they_are_trained():
     r = np.random.default_rng(1)
     for half in (None, 3):
@@ -381,6 +486,20 @@ def test_vector_links_in_a_dense_group(spark, monkeypatch, exact, few):
     assert sum(n > 0 for n, _ in want.values()) > 400 and got == want
 
 
+def test_recall_at_two_sizes(spark):
+    """Links that the passes find against all pairs of brute force, on vectors around the threshold."""
+    for n in (800, 4000):
+        r = np.random.default_rng(n)
+        unit = lambda x: x / np.linalg.norm(x, axis=-1, keepdims=True)
+        base = unit(r.normal(size=(n // 4, 64)))
+        v = np.concatenate([base, *[unit(base + s * unit(r.normal(size=base.shape))) for s in (0.2, 0.31, 0.35)]]).astype(np.float32)
+        df = spark.createDataFrame([(i, x.tolist()) for i, x in enumerate(v)], "vec_id long, embedding array<float>")
+        got = {x.vec_id: x.n_links for x in vector_dedup.near_duplicates(df).collect()}
+        w = unit(v.astype(np.float64))
+        want = ((w @ w.T) >= 0.95).sum(1) - 1
+        assert want.sum() > n // 4 and sum(got.values()) / want.sum() >= 0.99
+
+
 # repeats -----------------------------------------------------------------------------------------------------
 
 
