@@ -482,12 +482,10 @@ for size in (16, 64, 256):
 
 
 def _passages(s, d, approximate=False):
-    docs, items = tables.load(s, d, "documents", ["doc_id", "text"]), bench(s, d)
-    ty = text.counted(text.words(docs, "doc_id", "text"), "doc_id")
-    idfs = text.idf(ty, "doc_id")
-    vy = text.tfidf(ty, idfs, "doc_id").withColumnRenamed("doc_id", "id")
-    vx = text.tfidf(text.counted(text.words(items, "item_id", "text"), "item_id"), idfs, "item_id").withColumnRenamed("item_id", "query")
-    return _six(textjoin.candidates(vx, vy), "est") if approximate else _six(textjoin.exact(vx, vy, 0.2), "score")
+    p = Prepared(s, d)
+    vx, vy = p.passages()
+    # The items' tokens bound the probe: of the documents only entries of those tokens are joined.
+    return _six(textjoin.candidates(vx, vy, index=p.passage_index()), "est") if approximate else _six(textjoin.exact(vx, vy, 0.2), "score")
 
 
 PASSAGES = q.words("documents", "doc_id", "text", "dt0") + q.counted("dt0", "doc_id", "dt") + q.idf("dt", "doc_id", "di") + q.tfidf("dt", "doc_id", "di", "dv") + q.words("benchmark", "item_id", "text", "bt0") + q.counted("bt0", "item_id", "bt") + q.tfidf("bt", "item_id", "di", "bv") + [("vx", "SELECT item_id AS query, token, w FROM bv"), ("vy", "SELECT doc_id AS id, token, w FROM dv")]
@@ -495,6 +493,9 @@ add("w16_passage_join", _passages, q.ctes(PASSAGES, q.exact(0.2), final="SELECT
 add("w16_passage_sampled", lambda s, d: _passages(s, d, True), q.ctes(PASSAGES, q.sampled(), final="SELECT query, id, round(est, 6) AS est FROM est"))
 
 
+add("w16_near_copies", lambda s, d: _six(textjoin.self_join(Prepared(s, d).passages()[1], 0.8), "score"), q.ctes(PASSAGES, q.exact(0.8, "(SELECT id AS query, token, w FROM vy)", "vy"), final="SELECT query, id, round(score, 6) AS score FROM ex WHERE query < id"))
+
+
 def _titles(s, d):
     p = tables.segment_pages(tables.load(s, d, "pages"))
     tf = text.counted(text.words(p, "page_id", "title"), "page_id")

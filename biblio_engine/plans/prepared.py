@@ -12,9 +12,10 @@ from dataclasses import dataclass
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from ..functions.text import idf
+from ..functions.text import counted, idf, tfidf, words
 from ..model import Bibliography
 from ..sources import views
+from ..sources.tables import load
 from . import fixtures, mixed, split, textjoin
 from .stored import once
 
@@ -135,3 +136,21 @@ class Prepared:
         if model == "naive":
             return mixed.own_scores(b, works, authors)
         return mixed.own_scores_sampled(b, works, authors, index=self.fused_index(kind, filed, m))
+
+    def passages(self) -> tuple[DataFrame, DataFrame]:
+        """Unit vectors of the benchmark's items (query) and of the documents (id), weighed over the documents."""
+        made: list[DataFrame] = []
+
+        def side(i: int) -> DataFrame:
+            if not made:
+                counts = self.table("passages/counts", lambda: counted(words(load(self.spark, self.sf_dir, "documents", ["doc_id", "text"]), "doc_id", "text"), "doc_id"))
+                idfs = self.table("passages/idf", lambda: idf(counts, "doc_id"))
+                items = counted(words(load(self.spark, self.sf_dir, "benchmark"), "item_id", "text"), "item_id")
+                made.extend([tfidf(items, idfs, "item_id").withColumnRenamed("item_id", "query"), tfidf(counts, idfs, "doc_id").withColumnRenamed("doc_id", "id")])
+            return made[i]
+
+        return self.table("passages/x", lambda: side(0)), self.table("passages/y", lambda: side(1))
+
+    def passage_index(self) -> tuple[DataFrame, DataFrame]:
+        """(mass, sample) of the documents."""
+        return self._index("passages", self.passages()[1])

@@ -74,6 +74,26 @@ def verify(pairs: DataFrame, left: DataFrame, right: DataFrame) -> DataFrame:
     return wide.join(right.select("id", "token", "w"), ["id", "token"]).groupBy("query", "id").agg(F.sum(F.col("wq") * F.col("w")).alias("score"))
 
 
+def prefixes(vectors: DataFrame, theta: float) -> DataFrame:
+    """(id, token): of each unit vector (id, token, w) the rarest tokens, without those whose weights together stay below theta.
+
+    Two vectors of dot product theta share a token of both prefixes: were their rarest common
+    token beyond one's prefix, all of them were, and those weigh less than theta there.
+    """
+    df = vectors.groupBy("token").agg(F.count("*").alias("df"))
+    common_first = Window.partitionBy("id").orderBy(F.desc("df"), "token").rowsBetween(Window.unboundedPreceding, 0)
+    upto = F.sum(F.col("w") * F.col("w")).over(common_first)
+    return vectors.join(df, "token").withColumn("upto", upto).filter(F.round("upto", 9) >= theta * theta - 1e-9).select("id", "token")
+
+
+def self_join(vectors: DataFrame, theta: float) -> DataFrame:
+    """(query, id, score), query < id: all pairs of vectors of dot product >= theta; common words never meet in one key."""
+    rare = prefixes(vectors, theta)
+    left = rare.withColumnRenamed("id", "query")
+    pairs = left.join(rare, "token").filter("query < id").select("query", "id").distinct()
+    return verify(pairs, vectors.withColumnRenamed("id", "query"), vectors).filter(F.round("score", 9) >= theta)
+
+
 BINS = 256
 #: Slices of a part's items that are summed apart, so that a token of very many ids is no task's window.
 SLICES = 1024
