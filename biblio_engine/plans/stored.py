@@ -34,9 +34,19 @@ def write(df: DataFrame) -> DataFrame:
     return df.sparkSession.read.schema(df.schema).parquet(path)
 
 
+def _file(spark: SparkSession, path: str):
+    """A path and its file system, by Hadoop."""
+    p = spark._jvm.org.apache.hadoop.fs.Path(path)
+    return p.getFileSystem(spark._jsc.hadoopConfiguration()), p
+
+
 def once(spark: SparkSession, sf_dir: str, name: str, build: Callable[[], DataFrame]) -> DataFrame:
-    """The table of this name, written at its first use."""
+    """The table of this name, written at its first use, and again if its folder has been emptied since."""
     key = (spark.sparkContext.applicationId, sf_dir, name)
+    if key in _written:
+        fs, done = _file(spark, f"{_written[key][0]}/_SUCCESS")
+        if not fs.exists(done):
+            del _written[key]
     if key not in _written:
         df = build()
         path = f"{shared_folder(spark)}/stored-{uuid.uuid4().hex}"
@@ -48,7 +58,7 @@ def once(spark: SparkSession, sf_dir: str, name: str, build: Callable[[], DataFr
 
 def forget(spark: SparkSession, sf_dir: str | None = None) -> None:
     """Deletes the tables of an input folder, or all of this application."""
-    app, jvm = spark.sparkContext.applicationId, spark._jvm
+    app = spark.sparkContext.applicationId
     for key in [k for k in _written if k[0] == app and sf_dir in (None, k[1])]:
-        path = jvm.org.apache.hadoop.fs.Path(_written.pop(key)[0])
-        path.getFileSystem(spark._jsc.hadoopConfiguration()).delete(path, True)
+        fs, path = _file(spark, _written.pop(key)[0])
+        fs.delete(path, True)

@@ -36,11 +36,12 @@ def sample_once(right: DataFrame, mass: DataFrame, s: int = S, seed: str = "42",
     """(id, token, c): one scan gives every weight an integer number of draws of mean s * w / mass.
 
     rounding 'hash': a hashed uniform decides on the fraction (repeatable anywhere),
-    'bernoulli': a random one, 'floor': none (biased low).
+    'bernoulli': Spark's own seeded hash, cheaper than md5, 'floor': none (biased low).
     """
     share = F.round(F.lit(float(s)) * F.col("w") / F.col("mass"), 9)
     u = {"hash": uniform(F.lit(seed), F.col("id").cast("string"), "token"), "floor": F.lit(0.0)}.get(rounding)
-    u = F.rand(crc32(seed.encode())) if u is None else u
+    if u is None:  # of the entry itself and not of its place, so that any layout of the rows draws the same
+        u = F.pmod(F.xxhash64(F.lit(crc32(seed.encode())), "id", "token"), F.lit(1 << 53)) / float(1 << 53)
     return right.join(mass, "token").select("id", "token", F.floor(share + u).alias("c")).filter("c > 0")
 
 

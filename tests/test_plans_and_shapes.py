@@ -1,6 +1,7 @@
 """Physical plans, directions of results, SQL on the smallest tables, streams against batches."""
 
 import os
+import shutil
 
 import duckdb
 import pytest
@@ -128,7 +129,12 @@ def test_tables_are_forgotten(spark, sf):
     path = stored.once(spark, "here", "some", lambda: spark.range(3)).inputFiles()[0].rsplit("/", 1)[0]
     assert stored.once(spark, "here", "some", lambda: spark.range(5)).count() == 3
     stored.forget(spark, "here")
-    assert not os.path.exists(path.removeprefix("file://")) and stored.once(spark, "here", "some", lambda: spark.range(5)).count() == 5
+    assert not os.path.exists(path.removeprefix("file://"))
+    again = stored.once(spark, "here", "some", lambda: spark.range(5))
+    assert again.count() == 5
+    # Somebody else empties the shared folder: the table is made anew.
+    shutil.rmtree(again.inputFiles()[0].rsplit("/", 1)[0].removeprefix("file://"))
+    assert stored.once(spark, "here", "some", lambda: spark.range(7)).count() == 7
     stored.forget(spark, "here")
 
 
@@ -139,10 +145,11 @@ def test_grid_has_four_configurations(spark, sf):
 
 
 def test_bernoulli_is_repeatable(spark, sf):
-    vy = split.name_vectors((c := catalog.split_case(spark, sf, "cs")).x, c.y)[1].coalesce(1).sort("id", "token")
+    vy = split.name_vectors((c := catalog.split_case(spark, sf, "cs")).x, c.y)[1]
     mass = textjoin.token_mass(vy)
     draw = lambda seed: rows(textjoin.sample_once(vy, mass, 4, seed, "bernoulli"))
     assert draw("a") == draw("a") != draw("b")
+    assert rows(textjoin.sample_once(vy.repartition(7), mass, 4, "a", "bernoulli")) == draw("a")
 
 
 @pytest.fixture(scope="module")
