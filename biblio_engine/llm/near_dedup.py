@@ -17,7 +17,10 @@ With 20 bands of 3 rows a pair of similarity 0.8 meets in no band with chance
 
 Defined results: texts without words have size 0 and are linked with nothing; a
 null id is in no component (null) and is kept; rows of one id and different texts
-are separate; repeated rows share their component; empty tables give no rows.
+are separate, each in the group of its own text (``group_id``), though groups whose
+least id is the same show the same component_id; repeated rows share their component;
+empty tables give no rows.  Where ids repeat, numbers above the largest id stand for
+their other texts, so that 2^62 bounds such ids.
 """
 
 from __future__ import annotations
@@ -101,15 +104,28 @@ def alike(pairs: DataFrame, reps: DataFrame) -> DataFrame:
 
 def texts_of(nodes: DataFrame, docs: DataFrame, reps: DataFrame) -> Table:
     """rep, minima, text of the given representatives: the one time that texts are shuffled."""
-    wanted = Table(reps.join(nodes, "rep", "left_semi").select("rep", "text_key", "minima"))
-    slim = docs.select(F.col("doc_id").alias("rep"), F.xxhash64("text").alias("text_key"), "text")
-    # Joined by rep alone, so that texts already lie where their repeated rows are dropped.
-    both = slim.withColumnRenamed("text_key", "own_key").join(wanted.df, "rep").filter("own_key = text_key")
-    out = Table(both.dropDuplicates(["rep"]).select("rep", "minima", "text"))
+    wanted = Table(reps.join(nodes, "rep", "left_semi").select("rep", "doc_id", "text_key", "minima"))
+    slim = docs.select("doc_id", F.xxhash64("text").alias("text_key"), "text")
+    # Repeated rows are dropped by the keys of the join, where the texts already lie.
+    both = slim.join(wanted.df, ["doc_id", "text_key"])
+    out = Table(both.dropDuplicates(["doc_id", "text_key"]).select("rep", "minima", "text"))
     wanted.drop()
     return out
 
 
+def told_apart(reps: DataFrame) -> tuple[DataFrame, bool]:
+    """Representatives with a number ``rep`` of their own, and whether it differs from their doc_id anywhere.
+
+    Of several texts that one id stands for, the one of the least digest keeps the id as its number.
+    """
+    if reps.groupBy("doc_id").count().filter("count > 1").isEmpty():
+        return reps.withColumn("rep", F.col("doc_id")), False
+    first = reps.groupBy("doc_id").agg(F.min(F.struct("d1", "d2")).alias("first"))
+    above = reps.agg(F.max("doc_id").alias("above"))  # one row
+    own = F.when(F.struct("d1", "d2") == F.col("first"), F.col("doc_id")).otherwise(F.col("above") + 1 + F.monotonically_increasing_id())
+    return Table(reps.join(first, "doc_id").crossJoin(F.broadcast(above)).withColumn("rep", own).drop("first", "above")).df, True
+
+
 def confirmed(pairs: DataFrame, texts: Table, width: int) -> DataFrame:
     """The pairs whose full sets have 100 * intersection >= PERCENT * union."""
     side = lambda c: texts.df.select(F.col("rep").alias(c), F.col("text").alias(f"t{c}"))
@@ -219,10 +235,11 @@ def leftover(comp: DataFrame, texts: Table, clusters: DataFrame, width: int) ->
 
 
 def near_duplicates(docs: DataFrame, width: int = 5) -> DataFrame:
-    """One row a document: doc_id, text_key, n_shingles, component_id, kept."""
+    """One row a document: doc_id, text_key, n_shingles, component_id, kept, group_id (null without words or id)."""
     every = Table(sketches(docs, width))
     least = F.min(F.struct("doc_id", "text_key", "minima"))
-    reps = Table(every.df.filter("n_shingles > 0 and doc_id is not null").groupBy("d1", "d2").agg(least.alias("least")).select("d1", "d2", F.col("least.doc_id").alias("rep"), "least.text_key", "least.minima")).df
+    reps = Table(every.df.filter("n_shingles > 0 and doc_id is not null").groupBy("d1", "d2").agg(least.alias("least")).select("d1", "d2", "least.doc_id", "least.text_key", "least.minima")).df
+    reps, repeated = told_apart(reps)
     slim = Table(every.df.drop("minima")).df
     every.drop()
     keyed = buckets(reps)
@@ -241,27 +258,36 @@ def near_duplicates(docs: DataFrame, width: int = 5) -> DataFrame:
     if not more.isEmpty():
         found = comp.df.select(F.col("node").alias("a"), F.col("component").alias("b"))
         comp = Table(components(found.unionByName(more)))
-    owner = reps.select("d1", "d2", "rep").join(comp.df, F.col("rep") == F.col("node"), "left")
-    owner = Table(owner.select("d1", "d2", F.coalesce("component", "rep").alias("component_id"))).df
-    full = slim.filter("n_shingles > 0 and doc_id is not null").join(owner, ["d1", "d2"])
-    bare = slim.filter("n_shingles = 0 or doc_id is null").withColumn("component_id", F.col("doc_id"))
-    out = full.select("doc_id", "text_key", "n_shingles", "component_id").unionByName(bare.select("doc_id", "text_key", "n_shingles", "component_id"))
+    owner = reps.select("d1", "d2", "doc_id", "rep").join(comp.df, F.col("rep") == F.col("node"), "left")
+    owner = Table(owner.select("d1", "d2", "doc_id", F.coalesce("component", "rep").alias("group_id"))).df
+    if repeated:  # the least id is not the least number
+        owner = Table(owner.join(owner.groupBy("group_id").agg(F.min("doc_id").alias("component_id")), "group_id")).df
+    else:
+        owner = owner.withColumn("component_id", F.col("group_id"))
+    columns = ["doc_id", "text_key", "n_shingles", "component_id", "group_id"]
+    full = slim.filter("n_shingles > 0 and doc_id is not null").join(owner.drop("doc_id"), ["d1", "d2"])
+    bare = slim.filter("n_shingles = 0 or doc_id is null").withColumns({"component_id": F.col("doc_id"), "group_id": F.lit(None).cast("long")})
+    out = full.select(*columns).unionByName(bare.select(*columns))
     return out.withColumn("kept", F.coalesce(F.col("doc_id") == F.col("component_id"), F.lit(True)))
 
 
 def deduplicate(docs: DataFrame, width: int = 5) -> DataFrame:
-    """The documents with one row of each group, all columns kept."""
+    """The documents with one row of each group, all columns kept; of a group whose least id repeats, the text of the least key."""
     found = Table(near_duplicates(docs, width)).df
     gone = found.filter("not kept").select("doc_id", "text_key").distinct()
     key = F.xxhash64(docs["text"])
     left = docs.join(gone, (docs["doc_id"] == gone["doc_id"]) & (key == gone["text_key"]), "left_anti")
-    again = found.filter("kept and doc_id is not null").groupBy("doc_id", "text_key").count().filter("count > 1").select("doc_id", "text_key")
-    again = Table(again).df
+    stay = found.filter("kept and doc_id is not null")
+    again = Table(stay.groupBy("doc_id").count().filter("count > 1").select("doc_id")).df
     if again.isEmpty():
         return left
-    hit = (left["doc_id"] == again["doc_id"]) & (F.xxhash64(left["text"]) == again["text_key"])
-    once = left.join(again, hit, "left_semi").dropDuplicates(["doc_id", "text"])
-    return left.join(again, hit, "left_anti").unionByName(once)
+    # Texts without words are in no group: there each text is one of its own.
+    wordless = F.when(F.col("group_id").isNull(), F.col("text_key"))
+    one = stay.join(again, "doc_id", "left_semi").groupBy("doc_id", "group_id", wordless.alias("wordless")).agg(F.min("text_key").alias("text_key"))
+    one = Table(one.select("doc_id", "text_key")).df
+    hit = (left["doc_id"] == one["doc_id"]) & (F.xxhash64(left["text"]) == one["text_key"])
+    once = left.join(one, hit, "left_semi").dropDuplicates(["doc_id", "text"])
+    return left.join(again, left["doc_id"].eqNullSafe(again["doc_id"]), "left_anti").unionByName(once)
 
 
 def query(spark, sf_dir: str) -> DataFrame:

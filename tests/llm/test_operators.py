@@ -422,6 +422,24 @@ def test_deduplicate_keeps_one_of_each(make):
     assert near_dedup.near_duplicates(make([])).count() == 0
 
 
+def test_texts_of_one_id_keep_their_own_links(make):
+    """Several texts under each id: every text is in the group of its own text, as if its id were its own."""
+    base = [t for _, t in copies(3, 8, 6, 3)]
+    docs = [(i // 3, t) for i, t in enumerate(base)] + [(0, base[0]), (5, None), (5, ""), (None, base[1])]
+    alone = exact_components(list(enumerate(base)), 4)
+    least = {}
+    for i, (_, c) in alone.items():
+        least[c] = min(least.get(c, i // 3), i // 3)
+    rows = [r for r in near_dedup.near_duplicates(make(docs), 4).collect() if r.doc_id is not None and r.n_shingles]
+    assert Counter((r.doc_id, r.component_id) for r in rows) == Counter([(i // 3, least[alone[i][1]]) for i in alone] + [(0, least[alone[0][1]])])
+    assert len({r.group_id for r in rows}) == len(least)
+    left = near_dedup.deduplicate(make(docs), 4).select("doc_id", "text").collect()
+    place = {t: alone[i][1] for i, t in enumerate(base)}
+    stayed = Counter(place[r.text] for r in left if r.doc_id is not None and r.text)
+    assert stayed == Counter(least.keys())
+    assert sorted((r.doc_id is None, bool(r.text)) for r in left if r.doc_id is None or not r.text) == [(False, False), (False, False), (True, True)]
+
+
 @pytest.mark.parametrize("few", [0, components.FEW])
 def test_components_against_union_find(spark, few):
     r = random.Random(7)
