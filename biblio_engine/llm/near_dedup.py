@@ -39,8 +39,8 @@ from .textnp import distinct, mixed, pieces, shingles, small_batches, table, wor
 
 BANDS, ROWS = 20, 3
 PERCENT = 80
-#: A pair of similarity 0.8 has a signature below this in one case of a million.
-SIGNATURE = 0.55
+#: A pair of similarity 0.8 has a signature below this with chance 5e-8 (below 0.55: 3e-6, and one was met).
+SIGNATURE = 0.5
 #: Texts, and bytes of texts, that a side of a tile is planned for.
 TILE, TILE_BYTES = 512, 4 << 20
 CODES = table("blank")
